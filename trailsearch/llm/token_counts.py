@@ -4,13 +4,14 @@ Offline proof: every vocabulary string that is one pre-token and merges into its
 wherever it stands as a pre-token. Such pre-tokens are counted at once; only the rest are merged.
 
 Null texts count as empty (no bytes, no tokens), repeated rows are counted each, extra columns are ignored, an empty
-table gives an empty result. Texts are never cut; a worker's memory of pieces is bounded.
+table gives an empty result. Texts are never cut.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,14 +24,23 @@ SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
 def counter(name: str):
-    """A function text -> tokens."""
+    """A function texts -> tokens of each."""
     model, whole = bpe.vocabulary(name), bpe.whole_tokens(name)
 
-    def cost(piece: str) -> int:
-        return sum(1 if p in whole else len(model.merge(p.encode())) for p in model.pre_tokens(piece))
+    def many(pieces: list[str]) -> list[int]:
+        words, per = bpe.pre_tokens_of(pieces, model)
+        rest = [i for i, w in enumerate(words) if w not in whole]
+        counts = np.ones(len(words), np.int64)
+        if rest:
+            counts[rest] = model.merge_many([words[i].encode() for i in rest])[1]
+        if per is not None:
+            total = np.concatenate(([0], np.cumsum(counts)))
+            end = np.cumsum(per)
+            counts = total[end] - total[end - per]
+        return counts.tolist()
 
-    first, later = bpe.Memory(cost), bpe.Memory(lambda piece: cost(" " + piece))
-    return lambda text: sum(bpe.over(text, model, first, later, lambda _: 1))
+    memory: dict = {}
+    return lambda texts: [sum(x) for x in bpe.each_text(texts, model, many, lambda _: 1, memory)]
 
 
 def token_counts(docs: DataFrame, limit: int = LIMIT, vocabulary: str = bpe.VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -40,7 +50,7 @@ def token_counts(docs: DataFrame, limit: int = LIMIT, vocabulary: str = bpe.VOCA
         count = counter(vocabulary)
         for batch in batches:
             texts = [x or "" for x in batch.column(1).to_pylist()]
-            tokens = list(map(count, texts))
+            tokens = count(texts)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array([len(x.encode()) for x in texts], pa.int64()), pa.array(tokens, pa.int64()), pa.array([n > limit for n in tokens], pa.bool_())],
                 names=["doc_id", "n_bytes", "n_tokens", "over_limit"],

@@ -14,6 +14,7 @@ from __future__ import annotations
 import functools
 import hashlib
 import mmap
+from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterable, Iterator
 from pathlib import Path
@@ -29,8 +30,8 @@ from .common import table
 
 #: Words of the lexicon: a fixed bound on its size (about 1 MB); the counts behind it cover all documents.
 LEXICON_WORDS = 32_768
-#: Distinct words that a task keeps before it passes partial counts on.
-PARTIAL = 200_000
+#: Words that a task's summary of frequent words keeps.
+PARTIAL = 150_000
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -92,14 +93,15 @@ class Lexicon:
     """Reads a compiled lexicon from a buffer (a memory map) in place."""
 
     def __init__(self, buffer):
-        self.buffer = buffer
-        self.root, *sizes = np.frombuffer(buffer, np.int32, 8).tolist()
-        at, parts = 32, []
+        whole = memoryview(buffer).cast("i")
+        self.root, *sizes = whole[:8].tolist()
+        at, parts = 8, []
         for n in sizes:
-            parts.append(np.frombuffer(buffer, np.int32, n, at))
-            at += 4 * n
+            parts.append(whole[at : at + n])
+            at += n
         self.final, self.first, self.label, self.target, self.gain, self.at, self.ids = parts
         self.n_states, self.n_words = sizes[0], sizes[5] - 1
+        self.arcs = None
 
     @classmethod
     def open(cls, path: str) -> Lexicon:
@@ -108,33 +110,61 @@ class Lexicon:
 
     def get(self, word: bytes) -> list[int] | None:
         """The word's ids, or None if the lexicon lacks it."""
-        state, number = self.root, 0
+        state, number, first, label = self.root, 0, self.first, self.label
         for b in word:
-            lo, hi = self.first[state], self.first[state + 1]
-            k = lo + int(np.searchsorted(self.label[lo:hi], b))
-            if k == hi or self.label[k] != b:
+            hi = first[state + 1]
+            k = bisect_left(label, b, first[state], hi)
+            if k == hi or label[k] != b:
                 return None
-            state, number = self.target[k], number + int(self.gain[k])
+            state, number = self.target[k], number + self.gain[k]
         return self.ids[self.at[number] : self.at[number + 1]].tolist() if self.final[state] else None
 
-
-def word_counts(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, text_col: str = "text") -> DataFrame:
-    """Pieces between blanks of all documents and their counts (word, n): counted in each task first, then summed."""
+    def numbers(self, words: list[bytes]) -> np.ndarray:
+        """The numbers of many words, -1 for those it lacks: all walk the automaton together, letter by letter."""
+        if self.arcs is None:
+            first, label, target, gain, final = (np.frombuffer(x, np.int32) for x in (self.first, self.label, self.target, self.gain, self.final))
+            self.arcs = np.repeat(np.arange(len(first) - 1), np.diff(first)) << 8 | label, target, gain, final
+        arc, target, gain, final = self.arcs
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        data = np.frombuffer(b"".join(words), np.uint8).astype(np.int64)
+        begin = np.cumsum(sizes) - sizes
+        state, number = np.full(len(words), self.root, np.int64), np.zeros(len(words), np.int64)
+        live, step = np.arange(len(words)), 0
+        while len(live):
+            ended = sizes[live] == step
+            number[live[ended & (final[state[live]] == 0)]] = -1
+            live = live[~ended]
+            if not len(live):
+                break
+            key = state[live] << 8 | data[begin[live] + step]
+            k = np.minimum(np.searchsorted(arc, key), len(arc) - 1)
+            hit = arc[k] == key
+            number[live[~hit]] = -1
+            live, k = live[hit], k[hit]
+            number[live] += gain[k]
+            state[live] = target[k]
+            step += 1
+        return number
+
+
+def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """Pieces between blanks of all documents and lower bounds of their counts (word, n), by frequent-items summaries.
+
+    A task keeps at most `PARTIAL` words; when there are more, as much is taken off every count as drops half of them.
+    So each count is short by at most 2 / PARTIAL of the words that the task has read, and no frequent word is missed.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
-
-        def rows():
-            return pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], names=["word", "n"])
-
         for batch in batches:
             for text in batch.column(0).to_pylist():
                 if text:
                     seen.update(text.split(" "))
                     if len(seen) > PARTIAL:
-                        yield rows()
-                        seen.clear()
-        yield rows()
+                        off = int(np.median(np.fromiter(seen.values(), np.int64, len(seen))))
+                        seen = Counter({w: n - off for w, n in seen.items() if n > off})
+        top = seen.most_common(LEXICON_WORDS)
+        yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], names=["word", "n"])
 
     return docs.select(F.col(text_col).cast("string").alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
@@ -146,24 +176,40 @@ def frequent_words(docs: DataFrame, k: int = LEXICON_WORDS) -> list[str]:
 
 
 def encoder(name: str, lexicon: Lexicon | None):
-    """Two memories of pieces (first of a run, behind a blank): piece -> (ids, ids as text, decoded bytes)."""
-    model, whole = bpe.vocabulary(name), bpe.whole_tokens(name)
-
-    def ids_of(piece: str) -> list[int]:
-        found = lexicon.get(piece.encode()) if lexicon else None
-        if found is not None:
-            return found
-        out: list[int] = []
-        for p in model.pre_tokens(piece):
-            i = whole.get(p)
-            out += model.merge(p.encode()) if i is None else [i]
-        return out
-
-    return model, bpe.Memory(ids_of), bpe.Memory(lambda piece: ids_of(" " + piece))
-
-
-def encode(text: str, model: bpe.ByteBPE, first: bpe.Memory, later: bpe.Memory) -> list[int]:
-    return [i for ids in bpe.over(text, model, first, later, lambda s: [model.special[s]]) for i in ids]
+    """A function pieces -> ids in a row and ids per piece: the lexicon's words by the automaton, the rest merged."""
+    model = bpe.vocabulary(name)
+
+    def many(pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        raw = [p.encode() for p in pieces]
+        number = lexicon.numbers(raw) if lexicon and lexicon.n_words else np.full(len(raw), -1)
+        rest = np.flatnonzero(number < 0)
+        words, per = bpe.pre_tokens_of([pieces[i] for i in rest.tolist()], model)
+        ids, counts = model.merge_many([w.encode() for w in words])
+        if per is not None:
+            total, end = np.concatenate(([0], np.cumsum(counts))), np.cumsum(per)
+            counts = total[end] - total[end - per]
+        at = np.zeros(len(pieces), np.int64)  # where each piece's ids lie in both tables, one behind the other
+        n = np.zeros(len(pieces), np.int64)
+        n[rest], at[rest] = counts, np.cumsum(counts) - counts
+        known = np.flatnonzero(number >= 0)
+        if len(known):
+            first, stored = np.frombuffer(lexicon.at, np.int32), np.frombuffer(lexicon.ids, np.int32)
+            at[known] = len(ids) + first[number[known]]
+            n[known] = first[number[known] + 1] - first[number[known]]
+            ids = np.concatenate((ids, stored))
+        place = np.repeat(at - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        return ids[place], n
+
+    return model, many
+
+
+def encode_many(texts: list[str], model: bpe.ByteBPE, many, memory: dict | None = None) -> list[list[int]]:
+    def lists(pieces: list[str]) -> list[list[int]]:
+        ids, n = many(pieces)
+        ids, end = ids.tolist(), np.cumsum(n).tolist()
+        return [ids[b - k : b] for b, k in zip(end, n.tolist(), strict=True)]
+
+    return [[i for x in got for i in x] for got in bpe.each_text(texts, model, lists, lambda s: [model.special[s]], {} if memory is None else memory)]
 
 
 def lexicon_file(spark: SparkSession, words: list[str], vocabulary: str) -> str:
@@ -188,11 +234,13 @@ def encode_documents(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, words: l
     name = lexicon_file(docs.sparkSession, frequent_words(docs.select(F.col(text_col).alias("text"))) if words is None else words, vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        state = encoder(vocabulary, mapped(name))
+        model, many = encoder(vocabulary, mapped(name))
+        memory: dict = {}
         for batch in batches:
-            for i, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = encode(text or "", *state)
-                yield pa.RecordBatch.from_arrays([pa.array([i], pa.int64()), pa.array([ids], pa.list_(pa.int32())), pa.array([state[0].decode(ids)])], names=["doc_id", "ids", "decoded"])
+            texts = [t or "" for t in batch.column(1).to_pylist()]
+            for a, b in bpe.groups(texts):
+                ids = encode_many(texts[a:b], model, many, memory)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(ids, pa.list_(pa.int32())), pa.array(map(model.decode, ids), pa.string())], names=["doc_id", "ids", "decoded"])
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>, decoded string")
 
@@ -202,17 +250,20 @@ def digests(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, words: list[str]
     name = lexicon_file(docs.sparkSession, frequent_words(docs) if words is None else words, vocabulary)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, first, later = encoder(vocabulary, mapped(name))
+        model, many = encoder(vocabulary, mapped(name))
+        digits = [str(i) for i in range(max(model.bytes_of) + 1)].__getitem__
         bytes_of = model.bytes_of.__getitem__
 
-        def shown(ids: list[int]) -> tuple[int, str, bytes]:
-            return len(ids), ",".join(map(str, ids)), b"".join(map(bytes_of, ids))
+        def shown(pieces: list[str]) -> list[tuple[int, str, bytes]]:
+            ids, n = many(pieces)
+            ids, end, n = ids.tolist(), np.cumsum(n).tolist(), n.tolist()
+            text, raw = list(map(digits, ids)), list(map(bytes_of, ids))
+            return [(k, ",".join(text[e - k : e]), b"".join(raw[e - k : e])) for e, k in zip(end, n, strict=True)]
 
-        head, tail = bpe.Memory(lambda p: shown(first.make(p))), bpe.Memory(lambda p: shown(later.make(p)))
+        memory: dict = {}
         for batch in batches:
             n, a, b = [], [], []
-            for text in batch.column(1).to_pylist():
-                got = bpe.over(text, model, head, tail, lambda s: shown([model.special[s]])) if text else []
+            for got in bpe.each_text([t or "" for t in batch.column(1).to_pylist()], model, shown, lambda s: (1, str(model.special[s]), s.encode()), memory):
                 counts, ids, raw = zip(*got, strict=True) if got else ((), (), ())
                 n.append(sum(counts))
                 a.append(hashlib.sha256(",".join(ids).encode()).hexdigest())
