@@ -124,7 +124,7 @@ def _settled(groups: DataFrame, within: bool) -> DataFrame:
 
 def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
     """(gram, doc, pack, part): the units that an asked-for group's windows cover."""
-    per_doc = asked.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list(F.struct("pack", "gram")).alias("asked"))
+    per_doc = asked.groupBy(F.col("doc").alias("deal")).agg(F.collect_list(F.struct("pack", "gram")).alias("asked"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -145,7 +145,7 @@ def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(gram[sent:end]), pa.array(out_doc, pa.int64()), pa.array(pack[sent:end]), pa.array(parts, pa.binary())], names=["gram", "doc", "pack", "part"])
                     sent, out_doc, parts, size = end, [], [], 0
 
-    return texts.join(per_doc, "doc_id").select("doc_id", "text", "asked").mapInArrow(run, "gram long, doc long, pack long, part binary")
+    return texts.join(per_doc, "deal").select("doc_id", "text", "asked").mapInArrow(run, "gram long, doc long, pack long, part binary")
 
 
 #: Bytes of content that a kernel gets at a time; the groups of one gram stay together.
@@ -191,11 +191,12 @@ def _compared(content: DataFrame, kind: Kind) -> DataFrame:
 def repeats(docs: DataFrame, kind: Kind) -> tuple[DataFrame, DataFrame]:
     """(texts, spans): the texts dealt by doc_id, and for each document with repeats the packed runs of windows."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    dealt = texts.repartition("doc_id")
+    # a key that is never null: else the joins below filter the texts differently and cannot share one exchange
+    dealt = texts.withColumn("deal", F.coalesce("doc_id", F.lit(-(1 << 63)).cast("long"))).repartition("deal")
     settled = _settled(_groups(texts, kind), kind.within)
     compared = _compared(_content(dealt, settled.where("gram IS NOT NULL"), kind), kind)
     runs = settled.where("gram IS NULL").select("doc", "pack").unionByName(compared)
-    return dealt, runs.groupBy(F.col("doc").alias("doc_id")).agg(F.collect_list("pack").alias("runs"))
+    return dealt, runs.groupBy(F.col("doc").alias("deal")).agg(F.collect_list("pack").alias("runs"))
 
 
 def removed(n: int, runs: np.ndarray, window: int) -> np.ndarray:
@@ -213,4 +214,4 @@ def applied(dealt: DataFrame, spans: DataFrame, keep: Callable, schema: str) ->
             yield keep(batch.column(0), K.utf8(batch.column(1)), [flat[at[i] : at[i + 1]] for i in range(batch.num_rows)])
 
     empty = F.array().cast("array<bigint>")
-    return dealt.join(spans, "doc_id", "left").select("doc_id", "text", F.coalesce("runs", empty).alias("runs")).mapInArrow(run, schema)
+    return dealt.join(spans, "deal", "left").select("doc_id", "text", F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("runs")), empty).alias("runs")).mapInArrow(run, schema)
