@@ -92,7 +92,7 @@ KIND = routing.Kind(WINDOW, GRAM, _units, _cutter, _kernel, within=False)
 def drop_repeats(docs: DataFrame) -> DataFrame:
     """The operator: documents (doc_id, text with the kept words joined by one blank, n_words, n_removed)."""
 
-    def keep(ids, texts, runs):
+    def keep(ids, texts, runs, carried):
         n, out, text = [], [], []
         for t, r in zip(texts, runs, strict=True):
             w = t.split()
@@ -106,7 +106,7 @@ def drop_repeats(docs: DataFrame) -> DataFrame:
 
 
 def op3_factor_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    def keep(ids, texts, runs):
+    def keep(ids, texts, runs, carried):
         n, out, digest = [], [], []
         for t, r in zip(texts, runs, strict=True):
             w = t.split()

@@ -145,7 +145,7 @@ def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(gram[sent:end]), pa.array(out_doc, pa.int64()), pa.array(pack[sent:end]), pa.array(parts, pa.binary())], names=["gram", "doc", "pack", "part"])
                     sent, out_doc, parts, size = end, [], [], 0
 
-    return texts.join(per_doc, "deal").select("doc_id", "text", "asked").mapInArrow(run, "gram long, doc long, pack long, part binary")
+    return texts.join(per_doc, "deal").select("doc_id", "text", "asked", "carried").mapInArrow(run, "gram long, doc long, pack long, part binary")
 
 
 #: Bytes of content that a kernel gets at a time; the groups of one gram stay together.
@@ -188,9 +188,12 @@ def _compared(content: DataFrame, kind: Kind) -> DataFrame:
     return content.repartition("gram").mapInArrow(run, "doc long, pack long")
 
 
-def repeats(docs: DataFrame, kind: Kind) -> tuple[DataFrame, DataFrame]:
-    """(texts, spans): the texts dealt by doc_id, and for each document with repeats the packed runs of windows."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+def repeats(docs: DataFrame, kind: Kind, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
+    """(texts, spans): the texts dealt by doc_id, and for each document with repeats the packed runs of windows.
+
+    carry: columns that travel with the texts, in one struct, so that the exchange can still be shared.
+    """
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*carry, F.lit(0).alias("_")).alias("carried"))
     # a key that is never null: else the joins below filter the texts differently and cannot share one exchange
     dealt = texts.withColumn("deal", F.coalesce("doc_id", F.lit(-(1 << 63)).cast("long"))).repartition("deal")
     settled = _settled(_groups(texts, kind), kind.within)
@@ -205,13 +208,13 @@ def removed(n: int, runs: np.ndarray, window: int) -> np.ndarray:
 
 
 def applied(dealt: DataFrame, spans: DataFrame, keep: Callable, schema: str) -> DataFrame:
-    """keep(ids, texts, runs) -> RecordBatch, for batches of documents with their runs (None: no repeat)."""
+    """keep(ids, texts, runs, carried) -> RecordBatch, for batches of documents with their runs of repeated windows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lists = batch.column(2)
             flat, at = lists.flatten().to_numpy(zero_copy_only=False), lists.offsets.to_numpy() - lists.offsets[0].as_py()
-            yield keep(batch.column(0), K.utf8(batch.column(1)), [flat[at[i] : at[i + 1]] for i in range(batch.num_rows)])
+            yield keep(batch.column(0), K.utf8(batch.column(1)), [flat[at[i] : at[i + 1]] for i in range(batch.num_rows)], batch.column(3))
 
     empty = F.array().cast("array<bigint>")
-    return dealt.join(spans, "deal", "left").select("doc_id", "text", F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("runs")), empty).alias("runs")).mapInArrow(run, schema)
+    return dealt.join(spans, "deal", "left").select("doc_id", "text", F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("runs")), empty).alias("runs"), "carried").mapInArrow(run, schema)

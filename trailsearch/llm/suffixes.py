@@ -18,7 +18,7 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructType
 
 from . import routing
 from . import textkit as K
@@ -131,18 +131,21 @@ def _kept(text: bytes, runs: np.ndarray) -> tuple[bytes, int, int]:
     return np.frombuffer(text, np.uint8)[~gone].tobytes(), int(gone.sum()), spans
 
 
-def drop_repeats(docs: DataFrame) -> DataFrame:
-    """The operator: (doc_id, text without repeated bytes, n_removed); fragments of cut characters are dropped."""
+def drop_repeats(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """The operator: (doc_id, text without repeated bytes, n_removed, columns to keep); fragments of characters go."""
 
-    def keep(ids, texts, runs):
+    def cut(ids, texts, runs, carried):
         got = [_kept(t, r) for t, r in zip(texts, runs, strict=True)]
-        return pa.RecordBatch.from_arrays([ids, pa.array([b.decode("utf-8", "ignore") for b, _, _ in got]), pa.array([n for _, n, _ in got], pa.int64())], names=["doc_id", "text", "n_removed"])
+        return pa.RecordBatch.from_arrays([ids, pa.array([b.decode("utf-8", "ignore") for b, _, _ in got], pa.string()), pa.array([n for _, n, _ in got], pa.int64()), *[carried.field(i) for i in range(len(keep))]], names=["doc_id", "text", "n_removed", *keep])
 
-    return routing.applied(*routing.repeats(docs, KIND), keep, "doc_id long, text string, n_removed long")
+    schema = StructType().add("doc_id", LongType()).add("text", StringType()).add("n_removed", LongType())
+    for c in keep:
+        schema.add(c, docs.schema[c].dataType)
+    return routing.applied(*routing.repeats(docs, KIND, keep), cut, schema)
 
 
 def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    def keep(ids, texts, runs):
+    def keep(ids, texts, runs, carried):
         got = [_kept(t, r) for t, r in zip(texts, runs, strict=True)]
         return pa.RecordBatch.from_arrays(
             [ids, pa.array([len(t) for t in texts], pa.int64()), pa.array([n for _, n, _ in got], pa.int64()), pa.array([s for _, _, s in got], pa.int64()), pa.array([hashlib.sha256(b).hexdigest() for b, _, _ in got])],
