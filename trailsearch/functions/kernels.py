@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import numpy as np
 
+#: Means closer than this are equally cheap.
+TIE = 1e-12
 #: Fewer sequences than this are cut point by point; more are cut in step with each other.
 IN_STEP = 12
 
@@ -110,7 +112,7 @@ def aligned_windows(counts: np.ndarray, gap: np.ndarray, q: int) -> tuple[np.nda
     right = c[1:][c[1:] - q >= 0] - q
     x = np.concatenate((left, right))
     x = x[np.argsort(x, kind="stable")]
-    return x, (np.interp(x + q, c, f) - np.interp(x, c, f)) / q
+    return x, np.maximum(0.0, np.interp(x + q, c, f) - np.interp(x, c, f)) / q
 
 
 def box_norms(counts: np.ndarray, gap: np.ndarray, q: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -127,7 +129,7 @@ def box_norms(counts: np.ndarray, gap: np.ndarray, q: int) -> tuple[np.ndarray,
         if a == b:
             value[j] = np.inf
             continue
-        k = a + int(np.argmin(mean[a:b]))
+        k = a + int(np.argmax(mean[a:b] <= mean[a:b].min() + TIE))
         value[j], start[j], end[j] = mean[k], x[k] + 1, x[k] + q
     return value, start, end
 

@@ -113,6 +113,7 @@ def merge_intervals(spans: DataFrame, keys: list[str]) -> DataFrame:
     """Overlapping or touching (start, end) runs of equal keys become one: gaps and islands."""
     by = Window.partitionBy(*keys).orderBy("start", "end")
     reach = F.max("end").over(by.rowsBetween(Window.unboundedPreceding, -1))
+    spans = spans.dropDuplicates([*keys, "start", "end"])  # equal rows would tie in the order
     marked = spans.withColumn("new", F.when(reach.isNull() | (F.col("start") > reach + 1), 1).otherwise(0)).withColumn("island", F.sum("new").over(by.rowsBetween(Window.unboundedPreceding, 0)))
     return marked.groupBy(*keys, "island").agg(F.min("start").alias("start"), F.max("end").alias("end")).drop("island")
 

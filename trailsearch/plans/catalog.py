@@ -463,7 +463,7 @@ def fractal_pruning(spark, sf_dir):
     """Pruning rates of both bounds over the threshold grid on synthetic trails (mean over 20 queries)."""
     points = files.fractal(spark, 160)
     q = workload.draw_queries(points, 20, 42, 56, 128)
-    rates = metrics.pruning_rates(workload.pair_table(points, cut.cut(points), q, cut.cut(q)), workload.EPS_GRID)
+    rates = metrics.pruning_rates(workload.pair_table(points, q, cut.cut(points), cut.cut(q)), workload.EPS_GRID)
     return rates.groupBy("eps").agg(r6(F.avg("pr_gap"), "pr_gap"), r6(F.avg("pr_norm"), "pr_norm"), F.sum("missed").alias("missed"))
 
 

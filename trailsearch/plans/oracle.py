@@ -100,7 +100,7 @@ def stretches(long_points: str = "box_p", out: str = "stretch", src: str = "gaps
   FROM {src} g JOIN {long_points} p ON p.seq_id = g.lid AND p.run = g.mbr_no),
 {out}_m AS (SELECT seq_id AS lid, count(*) AS m FROM {long_points} GROUP BY seq_id),
 {out}_a AS (SELECT sid, sbox, lid, k, start AS a FROM {src} UNION SELECT sid, sbox, lid, k, start + n - k FROM {src}),
-{out} AS (SELECT s.sid, s.sbox, s.lid, s.k, s.a, s.a + s.k - 1 AS b, (e.f - coalesce(z.f, 0)) / s.k AS v
+{out} AS (SELECT s.sid, s.sbox, s.lid, s.k, s.a, s.a + s.k - 1 AS b, greatest(0::DOUBLE, e.f - coalesce(z.f, 0)) / s.k AS v
   FROM {out}_a s JOIN {out}_m m USING (lid) JOIN {out}_f e ON e.sid = s.sid AND e.sbox = s.sbox AND e.lid = s.lid AND e.pos = s.a + s.k - 1
   LEFT JOIN {out}_f z ON z.sid = s.sid AND z.sbox = s.sbox AND z.lid = s.lid AND z.pos = s.a - 1 WHERE s.a >= 1 AND s.a + s.k - 1 <= m.m)"""
 
@@ -123,7 +123,7 @@ def slides(q: str = "q", p: str = "points", out: str = "slide") -> str:
 
 def islands(src: str, keys: str, out: str = "runs") -> str:
     """Merged runs of (keys, a, b)."""
-    return f"""{out}_n AS (SELECT *, CASE WHEN a > coalesce(max(b) OVER (PARTITION BY {keys} ORDER BY a, b ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), -1) + 1 THEN 1 ELSE 0 END AS nw FROM {src}),
+    return f"""{out}_n AS (SELECT *, CASE WHEN a > coalesce(max(b) OVER (PARTITION BY {keys} ORDER BY a, b ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), -1) + 1 THEN 1 ELSE 0 END AS nw FROM (SELECT DISTINCT {keys}, a, b FROM {src})),
 {out}_i AS (SELECT *, sum(nw) OVER (PARTITION BY {keys} ORDER BY a, b ROWS UNBOUNDED PRECEDING) AS isl FROM {out}_n),
 {out} AS (SELECT {keys}, min(a) AS a, max(b) AS b FROM {out}_i GROUP BY {keys}, isl)"""
 

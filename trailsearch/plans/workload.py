@@ -30,7 +30,7 @@ def eps_table(df: DataFrame, eps_list: list[float]) -> DataFrame:
     return df.sparkSession.createDataFrame([(e,) for e in eps_list], "eps double")
 
 
-def pair_table(points: DataFrame, boxes: DataFrame, queries: DataFrame, query_boxes: DataFrame) -> DataFrame:
+def pair_table(points: DataFrame, queries: DataFrame, boxes: DataFrame, query_boxes: DataFrame) -> DataFrame:
     """(query_id, seq_id, qlen, slen, bound_gap, bound_norm, dist) of all pairs: what all measures of selection need."""
     b = bounds.sequence_bounds(boxes, query_boxes)
     return b.join(distance.sequence_distance(points, queries), ["query_id", "seq_id"])
@@ -58,7 +58,7 @@ def pad_sweep(points: DataFrame, queries: DataFrame, pads: list[float], eps: flo
     out = None
     for pad in pads:
         boxes, q = cut.cut(points, pad, max_points), cut.cut(queries, pad, max_points)
-        rate = pruning_rates(pair_table(points, boxes, queries, q), [eps]).groupBy("eps").agg(F.avg("pr_norm").alias("pr_norm"))
+        rate = pruning_rates(pair_table(points, queries, boxes, q), [eps]).groupBy("eps").agg(F.avg("pr_norm").alias("pr_norm"))
         row = average_cost(boxes, pad).crossJoin(rate).select(F.lit(pad).alias("pad"), "boxes", "avg_cost", "pr_norm")  # one row each
         out = row if out is None else out.unionByName(row)
     return out
