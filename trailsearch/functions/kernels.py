@@ -124,16 +124,39 @@ def box_norms(counts: np.ndarray, gap: np.ndarray, q: int) -> tuple[np.ndarray,
     c = np.concatenate(([0], np.cumsum(counts)))
     x, mean = aligned_windows(counts, gap, q)
     value, start, end = gap.astype(float).copy(), c[:-1] + 1, c[1:].copy()
-    for j in np.flatnonzero(counts < q):
-        a, b = np.searchsorted(x, c[j + 1] - q), np.searchsorted(x, c[j], side="right")
-        if a == b:
-            value[j] = np.inf
-            continue
-        k = a + int(np.argmax(mean[a:b] <= mean[a:b].min() + TIE))
-        value[j], start[j], end[j] = mean[k], x[k] + 1, x[k] + q
+    short = np.flatnonzero(counts < q)
+    if not len(short):
+        return value, start, end
+    if not len(x):
+        value[short] = np.inf
+        return value, start, end
+    for part in np.array_split(short, max(1, len(short) * len(x) // 1_000_000)):  # bounded tables for long sequences
+        around = (x <= c[part][:, None]) & (x + q >= c[part + 1][:, None])
+        means = np.where(around, mean, np.inf)
+        least = means.min(1)
+        k = (means <= least[:, None] + TIE).argmax(1)
+        value[part] = np.where(np.isfinite(least), means[np.arange(len(part)), k], np.inf)
+        start[part], end[part] = x[k] + 1, x[k] + q
     return value, start, end
 
 
+def least_norms(counts: np.ndarray, gap: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """For each of many query boxes (rows of gap, point counts q) the cheapest aligned stretch's mean; inf if none fits."""
+    c = np.concatenate(([0], np.cumsum(counts))).astype(float)
+    f = np.concatenate((np.zeros((len(gap), 1)), np.cumsum(gap * counts, axis=1)), 1)
+    row = np.arange(len(gap))[:, None]
+
+    def total(x: np.ndarray) -> np.ndarray:  # running sums at x, linear inside a box
+        k = np.clip(np.searchsorted(c, x, side="right") - 1, 0, len(counts) - 1)
+        return f[row, k] + (x - c[k]) * gap[row, k]
+
+    left = c[None, :-1] + q[:, None]
+    from_left = np.where(left <= c[-1], total(np.minimum(left, c[-1])) - f[:, :-1], np.inf)
+    right = c[None, 1:] - q[:, None]
+    from_right = np.where(right >= 0, f[:, 1:] - total(np.maximum(right, 0)), np.inf)
+    return np.maximum(0.0, np.minimum(from_left.min(1), from_right.min(1))) / q
+
+
 def box_norms_greedy(counts: np.ndarray, gap: np.ndarray, q: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The same by growth: always take in the neighbour with the smaller gap (ties: the left) until q points take part."""
     c = np.concatenate(([0], np.cumsum(counts)))

@@ -93,16 +93,12 @@ def sequence_bounds(boxes: DataFrame, query_boxes: DataFrame, candidates: DataFr
 
     def kernel(q, query, seq_id, s):
         short, long, _ = _pair(query, s, swap)
-        least, norm = np.inf, np.inf
-        for n, lo, hi in zip(short.n.tolist(), short.lo, short.hi, strict=True):
-            gap = K.gaps(long.lo, long.hi, lo, hi)
-            least = min(least, float(gap.min()))
-            if mode == "greedy":
-                norm = min(norm, float(K.box_norms_greedy(long.n, gap, n)[0].min()))
-            else:
-                mean = K.aligned_windows(long.n, gap, n)[1]
-                norm = min(norm, float(mean.min()) if len(mean) else np.inf)
-        return [(q, seq_id, query.points, s.points, least, norm)]
+        gap = K.gaps(long.lo[None], long.hi[None], short.lo[:, None], short.hi[:, None])
+        if mode == "greedy":
+            norm = min(float(K.box_norms_greedy(long.n, g, n)[0].min()) for g, n in zip(gap, short.n.tolist(), strict=True))
+        else:
+            norm = float(K.least_norms(long.n, gap, short.n).min())
+        return [(q, seq_id, query.points, s.points, float(gap.min()), norm)]
 
     return _over(boxes, query_boxes, kernel, "query_id string, seq_id string, qlen long, slen long, bound_gap double, bound_norm double", candidates)
 
@@ -137,8 +133,9 @@ def intervals(boxes: DataFrame, query_boxes: DataFrame, eps_list: list[float], c
     def kernel(q, query, seq_id, s):
         short, long, side = _pair(query, s, True)
         spans: list[tuple[float, int, int]] = []
-        for n, lo, hi in zip(short.n.tolist(), short.lo, short.hi, strict=True):
-            gap = K.gaps(long.lo, long.hi, lo, hi)
+        every = K.gaps(long.lo[None], long.hi[None], short.lo[:, None], short.hi[:, None])
+        near = K.least_norms(long.n, every, short.n) <= max(eps_list) + 1e-9
+        for n, gap in zip(short.n[near].tolist(), every[near], strict=True):
             value, start, end = K.box_norms(long.n, gap, n)
             spans += zip(value.tolist(), start.tolist(), end.tolist(), strict=True)
             if involve != "argmin":
