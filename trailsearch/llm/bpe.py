@@ -261,7 +261,7 @@ def each_text(texts: list[str], bpe: ByteBPE, many, special, memory: dict) -> It
                 heads.update(x[:1])
                 tails.update(x)  # a first piece may be needed in the middle too
             split.append(cut)
-        first = list(heads)
+        first = list(heads - {""})
         first = dict(zip(first, many(first), strict=True))
         if len(memory) > REMEMBERED:
             memory.clear()
@@ -272,14 +272,14 @@ def each_text(texts: list[str], bpe: ByteBPE, many, special, memory: dict) -> It
         for cut in split:
             if len(cut) == 1 and cut[0]:
                 out = list(map(get, cut[0]))
-                out[0] = first[cut[0][0]]
+                out[:1] = [first[cut[0][0]]] if cut[0][0] else []
             else:
                 out = []
                 for k, x in enumerate(cut):
                     if k % 2:
                         out.append(special(x))
                     elif x:
-                        out.append(first[x[0]])
+                        out += [first[x[0]]] if x[0] else []  # nothing stands before a leading blank
                         out.extend(map(get, x[1:]))
             yield out
 
