@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from . import textkit as K
 from .common import table
 
-SAMPLE, BUCKETS, GRADES = 12_000, 1 << 16, 3
+SAMPLE, BUCKETS, GRADES = 16_000, 1 << 16, 3
 SCHEMA = "doc_id long, expected_grade double, p_not_toxic double, tail_prob double, selected boolean"
 DENSE = 5
 _bytes = np.arange(256, dtype=np.uint8)
@@ -75,7 +75,20 @@ class OrdinalModel:
         return 1 / (1 + np.exp(np.clip(self.thresholds[None, :] - s[:, None], -60, 60)))
 
 
-def fit(rows: np.ndarray, buckets: np.ndarray, dense: np.ndarray, grade: np.ndarray, steps: int = 400, sparsity: float = 6e-4, rate: float = 0.1) -> OrdinalModel:
+def telling(rows: np.ndarray, buckets: np.ndarray, grade: np.ndarray, least: float = 4.0) -> np.ndarray:
+    """Marks buckets whose presence goes with a grade beyond chance, for some threshold: others only carry noise."""
+    n, df = len(grade), np.bincount(buckets, minlength=BUCKETS)
+    spread = np.sqrt(np.maximum(df * (1 - df / n), 1e-9))
+    out = np.zeros(BUCKETS, bool)
+    for k in range(GRADES - 1):
+        above = (grade > k).astype(float)
+        centred = above - above.mean()
+        z = np.bincount(buckets, weights=centred[rows], minlength=BUCKETS) / (spread * max(1e-9, float(above.std())))
+        out |= (np.abs(z) >= least) & (df >= 3)
+    return out
+
+
+def fit(rows: np.ndarray, buckets: np.ndarray, dense: np.ndarray, grade: np.ndarray, steps: int = 1000, sparsity: float = 3e-4, rate: float = 0.1) -> OrdinalModel:
     """Proximal gradient steps with per-weight rates on the mean log-likelihood; an absolute-value penalty on weights.
 
     Thresholds stay ordered: the first is free, gaps are exponentials.
@@ -84,7 +97,8 @@ def fit(rows: np.ndarray, buckets: np.ndarray, dense: np.ndarray, grade: np.ndar
     t = np.array([-1.0] + [np.log(2.0)] * (GRADES - 2))
     if not n:
         return OrdinalModel(w, v, np.log(np.arange(1, GRADES) / (GRADES - np.arange(1, GRADES))))
-    known = np.bincount(buckets, minlength=BUCKETS) >= 3
+    known = telling(rows, buckets, grade)
+    rows, buckets = rows[known[buckets]], buckets[known[buckets]]
     gw, gv, gt = np.full(BUCKETS, 1e-8), np.full(DENSE, 1e-8), np.full(GRADES - 1, 1e-8)
     for _ in range(steps):
         cut = np.concatenate(([t[0]], t[0] + np.cumsum(np.exp(t[1:]))))
@@ -98,7 +112,7 @@ def fit(rows: np.ndarray, buckets: np.ndarray, dense: np.ndarray, grade: np.ndar
         np.add.at(dcut, grade, d * lo * (1 - lo))
         dcut = dcut[1:-1]
         dt = np.array([dcut.sum(), *(dcut[k:].sum() * np.exp(t[k]) for k in range(1, GRADES - 1))])
-        g = np.bincount(buckets, weights=ds[rows], minlength=BUCKETS) * known
+        g = np.bincount(buckets, weights=ds[rows], minlength=BUCKETS)
         h = dense.T @ ds
         for x, grad, past in ((w, g, gw), (v, h, gv), (t, dt, gt)):
             past += grad * grad
