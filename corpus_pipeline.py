@@ -17,11 +17,20 @@ from trailsearch.llm import language, latent, neardup, suffixes, transducer
 from trailsearch.llm.common import shared_dir, table
 
 
+def packed(docs: DataFrame) -> DataFrame:
+    """doc_id, text, and all other columns in one struct, so that no name can clash on the way."""
+    return docs.select("doc_id", "text", F.struct(*[c for c in docs.columns if c not in ("doc_id", "text")], F.lit(0).alias("_")).alias("others"))
+
+
+def unpacked(rows: DataFrame, columns: list[str]) -> DataFrame:
+    return rows.select(*[c if c in ("doc_id", "text") else F.col(f"others.`{c}`").alias(c) for c in columns])
+
+
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents whose language is not recognised (no letters, or far from every profile). Null ids go too."""
     rows = docs.where("doc_id IS NOT NULL")
-    said = language.predict(rows, language.learn(rows), keep=tuple(c for c in docs.columns if c != "doc_id"))
-    return said.where((F.col("lang_pred") != "und") & (F.col("score") >= language.LEAST_SCORE)).select(*docs.columns)
+    said = language.predict(packed(rows), language.learn(rows), keep=("text", "others"))
+    return unpacked(said.where((F.col("lang_pred") != "und") & (F.col("score") >= language.LEAST_SCORE)), docs.columns)
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,8 +41,9 @@ def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Removes every byte of a passage that starts earlier in the corpus; texts that were repeats as a whole go."""
-    kept = suffixes.drop_repeats(docs, keep=tuple(c for c in docs.columns if c not in ("doc_id", "text")))
-    return kept.where((F.length("text") > 0) | (F.col("n_removed") == 0)).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+    kept = suffixes.drop_repeats(packed(docs), keep=("others",))
+    out = unpacked(kept.where((F.length("text") > 0) | (F.col("n_removed") == 0)), docs.columns)
+    return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
