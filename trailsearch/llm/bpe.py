@@ -231,7 +231,7 @@ def whole_tokens(name: str = VOCABULARY) -> dict[str, int]:
     return vocabulary(name).whole()
 
 
-def groups(texts: list[str], limit: int = 1 << 22) -> Iterator[tuple[int, int]]:
+def groups(texts: list[str], limit: int = 1 << 21) -> Iterator[tuple[int, int]]:
     """Ranges of whole texts of about `limit` characters."""
     first, size = 0, 0
     for i, t in enumerate(texts):
@@ -244,7 +244,7 @@ def groups(texts: list[str], limit: int = 1 << 22) -> Iterator[tuple[int, int]]:
 
 
 #: Pieces that a task remembers from one group of texts to the next; beyond that it starts anew.
-REMEMBERED = 300_000
+REMEMBERED = 160_000
 
 
 def each_text(texts: list[str], bpe: ByteBPE, many, special, memory: dict) -> Iterator[list]:

@@ -31,3 +31,25 @@ def checkpointed(df: DataFrame) -> DataFrame:
 
 def string_of(column: str):
     return F.coalesce(F.col(column), F.lit(""))
+
+
+def trimmed(run):
+    """The kernel, giving its memory back to the machine at its end: Python workers live on for the next stage's tasks."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            import ctypes
+            import gc
+
+            import pyarrow
+
+            gc.collect()
+            pyarrow.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (OSError, AttributeError):  # another C library keeps its own rules
+                pass
+
+    return wrapped

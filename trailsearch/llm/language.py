@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import table
+from .common import table, trimmed
 
 RANKS, ORDERS = 300, 3
 #: A document is rejected by the pipeline if even its nearest language leaves less than this of the distance's range.
@@ -114,7 +114,7 @@ def learn(docs: DataFrame, ranks: int = RANKS, orders: int = ORDERS) -> dict[str
                 yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes), pa.string()), pa.array(codes.astype(np.int64)), pa.array(counts)], names=["lang", "gram", "n"])
 
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
-    sums = known.select("lang", "text").mapInArrow(run, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    sums = known.select("lang", "text").mapInArrow(trimmed(run), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
     out: dict = {}
     for lang, gram, _ in sorted(map(tuple, sums.withColumn("rank", rank).where(F.col("rank") <= ranks).select("lang", "gram", "rank").collect()), key=lambda r: (r[0], r[2])):
@@ -160,7 +160,7 @@ def predict(docs: DataFrame, profiles: dict[str, np.ndarray], ranks: int = RANKS
     from pyspark.sql.types import DoubleType, StringType, StructType
 
     schema = StructType([rows.schema[c] for c in names]).add("lang_pred", StringType()).add("score", DoubleType())
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(trimmed(run), schema)
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit as K
-from .common import checkpointed, table
+from .common import checkpointed, table, trimmed
 from .graph import components
 
 SHINGLE, SIMILARITY = 5, 0.8
@@ -92,7 +92,7 @@ def signatures(docs: DataFrame, depth: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = K.utf8(batch.column(1))
-            for a, b in K.chunks(texts, 1 << 20):
+            for a, b in K.chunks(texts):
                 s, at = shingle_sets(texts[a:b])
                 full = np.flatnonzero(np.diff(at) > 0)
                 keys = prefix_keys(s, np.concatenate((at[full], [len(s)])), depth) if len(full) else np.zeros((0, TREES), np.uint64)
@@ -101,7 +101,7 @@ def signatures(docs: DataFrame, depth: int) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32()), pa.array(keys.ravel().view(np.int64)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(set_hash(s, at).view(np.int64)), pa.array(np.diff(at)), lists], names=["doc_id", "node", "n", "keys"])
 
-    return docs.mapInArrow(run, "doc_id long, node long, n long, keys array<long>")
+    return docs.mapInArrow(trimmed(run), "doc_id long, node long, n long, keys array<long>")
 
 
 def _sets(docs: DataFrame) -> DataFrame:
@@ -111,13 +111,13 @@ def _sets(docs: DataFrame) -> DataFrame:
         for batch in batches:
             texts = K.utf8(batch.column(1))
             want = batch.column(2).to_numpy()
-            for a, b in K.chunks(texts, 1 << 20):
+            for a, b in K.chunks(texts):
                 s, at = shingle_sets(texts[a:b])
                 ok = np.flatnonzero(set_hash(s, at).view(np.int64) == want[a:b])
                 take = pa.array(ok + a)
                 yield pa.RecordBatch.from_arrays([*[batch.column(i).take(take) for i in (2, 3, 4, 5)], pa.array([s[at[i] : at[i + 1]].tobytes() for i in ok], pa.binary())], names=["node", "comp", "blocks", "copies", "shingles"])
 
-    return docs.mapInArrow(run, "node long, comp long, blocks long, copies long, shingles binary")
+    return docs.mapInArrow(trimmed(run), "node long, comp long, blocks long, copies long, shingles binary")
 
 
 def intersections(sets: list[np.ndarray]) -> np.ndarray:
@@ -207,7 +207,7 @@ def _tiles(sets: DataFrame, similarity: float) -> DataFrame:
         if held:
             yield settle()
 
-    return dealt.repartition("comp", "i", "j").sortWithinPartitions("comp", "i", "j").mapInArrow(run, "node long, other long, texts long, docs long")
+    return dealt.repartition("comp", "i", "j").sortWithinPartitions("comp", "i", "j").mapInArrow(trimmed(run), "node long, other long, texts long, docs long")
 
 
 def jaccard_classes(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:

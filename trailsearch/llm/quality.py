@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit as K
-from .common import table
+from .common import table, trimmed
 
 SAMPLE, BUCKETS, GRADES = 16_000, 1 << 16, 3
 SCHEMA = "doc_id long, expected_grade double, p_not_toxic double, tail_prob double, selected boolean"
@@ -140,7 +140,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> OrdinalMo
             yield pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(dense.tolist(), pa.list_(pa.float64()))], names=["grade", "buckets", "dense"])
 
     known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(picked), "doc_id").select("grade", "text")
-    got = known.mapInArrow(run, "grade int, buckets array<int>, dense array<double>").toArrow()
+    got = known.mapInArrow(trimmed(run), "grade int, buckets array<int>, dense array<double>").toArrow()
     grade = got.column("grade").to_numpy().astype(np.int64)
     sizes = np.array([len(x) for x in got.column("buckets")], np.int64) if len(grade) else np.zeros(0, np.int64)
     buckets = got.column("buckets").combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.int64) if len(grade) else np.zeros(0, np.int64)
@@ -156,7 +156,7 @@ def score(docs: DataFrame, model: OrdinalModel, least: float = 0.5) -> DataFrame
             tails = model.tails(*features(K.utf8(batch.column(1))))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(tails.sum(1)), pa.array(tails[:, 0]), pa.array(tails[:, -1]), pa.array(tails[:, -1] >= least)], names=["doc_id", "expected_grade", "p_not_toxic", "tail_prob", "selected"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(trimmed(run), SCHEMA)
 
 
 def op1_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkit as K
+from .common import trimmed
 
 #: (first window, windows, gram or 0) in one long each: 15 bits hold the number of windows.
 _COUNT_BITS = 15
@@ -87,7 +88,7 @@ def _groups(docs: DataFrame, kind: Kind) -> DataFrame:
             again = np.flatnonzero(again)
             yield _arrow(route=np.concatenate((fp[keep], K.mix(doc[again].astype(np.uint64)).view(np.int64))), seg=pa.array(np.concatenate((seg[keep], again)), mask=np.arange(len(keep) + len(again)) >= len(keep)), doc=np.concatenate((doc[keep], doc[again])), pack=np.concatenate((pack[keep], pack[again])))
 
-    return docs.where("doc_id IS NOT NULL").select("doc_id", "text").mapInArrow(run, "route long, seg long, doc long, pack long")
+    return docs.where("doc_id IS NOT NULL").select("doc_id", "text").mapInArrow(trimmed(run), "route long, seg long, doc long, pack long")
 
 
 def _settled(groups: DataFrame, within: bool) -> DataFrame:
@@ -119,7 +120,7 @@ def _settled(groups: DataFrame, within: bool) -> DataFrame:
         for batch in pa.Table.from_arrays([pa.array(np.concatenate((doc[r], doc[a]))), pa.array(np.concatenate((pack[r], pack[a]))), gram], names=["doc", "pack", "gram"]).to_batches(max_chunksize=20_000):
             yield batch
 
-    return groups.repartition("route").mapInArrow(run, "doc long, pack long, gram long")
+    return groups.repartition("route").mapInArrow(trimmed(run), "doc long, pack long, gram long")
 
 
 def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
@@ -145,11 +146,11 @@ def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(gram[sent:end]), pa.array(out_doc, pa.int64()), pa.array(pack[sent:end]), pa.array(parts, pa.binary())], names=["gram", "doc", "pack", "part"])
                     sent, out_doc, parts, size = end, [], [], 0
 
-    return texts.join(per_doc, "deal").select("doc_id", "text", "asked", "carried").mapInArrow(run, "gram long, doc long, pack long, part binary")
+    return texts.join(per_doc, "deal").select("doc_id", "text", "asked", "carried").mapInArrow(trimmed(run), "gram long, doc long, pack long, part binary")
 
 
 #: Bytes of content that a kernel gets at a time; the groups of one gram stay together.
-BLOCK = 1 << 20
+BLOCK = 1 << 19
 
 
 def _compared(content: DataFrame, kind: Kind) -> DataFrame:
@@ -185,7 +186,7 @@ def _compared(content: DataFrame, kind: Kind) -> DataFrame:
                 yield _arrow(doc=doc[lo:hi][part[first]], pack=start << _COUNT_BITS | n)
             a = b
 
-    return content.repartition("gram").mapInArrow(run, "doc long, pack long")
+    return content.repartition("gram").mapInArrow(trimmed(run), "doc long, pack long")
 
 
 def repeats(docs: DataFrame, kind: Kind, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
@@ -217,4 +218,4 @@ def applied(dealt: DataFrame, spans: DataFrame, keep: Callable, schema: str) ->
             yield keep(batch.column(0), K.utf8(batch.column(1)), [flat[at[i] : at[i + 1]] for i in range(batch.num_rows)], batch.column(3))
 
     empty = F.array().cast("array<bigint>")
-    return dealt.join(spans, "deal", "left").select("doc_id", "text", F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("runs")), empty).alias("runs"), "carried").mapInArrow(run, schema)
+    return dealt.join(spans, "deal", "left").select("doc_id", "text", F.coalesce(F.when(F.col("doc_id").isNotNull(), F.col("runs")), empty).alias("runs"), "carried").mapInArrow(trimmed(run), schema)

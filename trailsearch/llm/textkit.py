@@ -54,7 +54,7 @@ def slices(h: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     return mix((h[end] - h[start]) * down[start] + (end - start).astype(np.uint64) * _U(0xA24BAED4963EE407))
 
 
-def chunks(texts: list[bytes], limit: int = 1 << 20) -> Iterator[tuple[int, int]]:
+def chunks(texts: list[bytes], limit: int = 1 << 19) -> Iterator[tuple[int, int]]:
     """Ranges of whole texts of about `limit` bytes."""
     first, size = 0, 0
     for i, t in enumerate(texts):
@@ -114,7 +114,6 @@ def anchors(units: np.ndarray, first: np.ndarray, window: int, gram: int) -> tup
     sizes = np.diff(first)
     if len(units) < window or not (sizes >= window).any():
         return none, none, none, none.astype(np.uint64), none.astype(np.uint64)
-    assert len(units) < 1 << 24 or True
     h = prefix(units)
     at = np.arange(len(units) - gram + 1)
     fp = slices(h, at, at + gram)

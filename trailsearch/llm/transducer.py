@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import table
+from .common import table, trimmed
 
 #: Words of the lexicon: a fixed bound on its size (about 1 MB); the counts behind it cover all documents.
 LEXICON_WORDS = 32_768
@@ -166,7 +166,7 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
         top = seen.most_common(LEXICON_WORDS)
         yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], names=["word", "n"])
 
-    return docs.select(F.col(text_col).cast("string").alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select(F.col(text_col).cast("string").alias("text")).mapInArrow(trimmed(run), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
 def frequent_words(docs: DataFrame, k: int = LEXICON_WORDS) -> list[str]:
@@ -242,7 +242,7 @@ def encode_documents(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, words: l
                 ids = encode_many(texts[a:b], model, many, memory)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(ids, pa.list_(pa.int32())), pa.array(map(model.decode, ids), pa.string())], names=["doc_id", "ids", "decoded"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>, decoded string")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(trimmed(run), "doc_id long, ids array<int>, decoded string")
 
 
 def digests(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, words: list[str] | None = None) -> DataFrame:
@@ -270,7 +270,7 @@ def digests(docs: DataFrame, vocabulary: str = bpe.VOCABULARY, words: list[str]
                 b.append(hashlib.sha256(b"".join(raw).decode("utf-8", "replace").encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a), pa.array(b)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(trimmed(run), SCHEMA)
 
 
 def op9_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
