@@ -6,7 +6,7 @@
    frequency, gives singular vectors and values of the TF-IDF passages.
 3. A second pass folds overlapping passages of three lengths into the latent space (scaled by the singular values,
    so that frequent words do not drown the rest) and takes those near a benchmark item by cosine as candidates.
-4. Candidates are checked: longest common subsequence of words with the item, and presence of the item's answer, which
+4. Candidates are checked: shared weight of rare words, longest common subsequence of words with the item, and presence of the item's answer, which
    is its rarest words (the tables give no separate answers).
 
 Items longer than a passage are looked for in parts. The benchmark is taken in blocks of bounded size. Null and empty
@@ -24,12 +24,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit as K
-from .common import table
+from .common import table, trimmed
 
 TERMS, RANK = 4096, 64
 BLOCK, LENGTHS, PASSAGE = 8, (16, 32, 64), 32
 COSINE, COMMON, ANSWER = 0.42, 0.6, 0.5
 ANSWER_WORDS = 6
+#: Share of an item's inverse-frequency weight that a candidate passage must hold before it is aligned with the item.
+MASS = 0.3
 #: Items that are held at once; a larger benchmark is worked through in blocks of about this many.
 ITEMS = 10_000
 _blank = np.array([not (chr(b).isalnum() if b < 128 else True) for b in range(256)])
@@ -68,7 +70,7 @@ def corpus_range(docs: DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
     columns = ", ".join(f"y{j} double" for j in range(RANK))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        w, total, df, n = random_matrix(), np.zeros((TERMS, RANK)), np.zeros(TERMS, np.int64), 0
+        w, total, df, n = np.ascontiguousarray(random_matrix().T), np.zeros((RANK, TERMS)), np.zeros(TERMS, np.int64), 0
         for batch in batches:
             texts = K.utf8(batch.column(0))
             for a, b in K.chunks(texts, 1 << 19):
@@ -79,17 +81,20 @@ def corpus_range(docs: DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
                 start, _ = blocks(first, PASSAGE)
                 n += len(start)
                 passage = np.repeat(np.arange(len(start)), np.diff(np.concatenate((start, [len(t)]))))
-                y = np.add.reduceat(w[t], start, axis=0)
                 order = np.argsort(t.astype(np.uint16), kind="stable")
-                t, passage = t[order], passage[order]
-                new = np.flatnonzero(np.concatenate(([True], t[1:] != t[:-1])))
-                total[t[new]] += np.add.reduceat(y[passage], new, axis=0)
+                by_term, of = t[order], passage[order]
+                new = np.flatnonzero(np.concatenate(([True], by_term[1:] != by_term[:-1])))
+                held = by_term[new]
+                for j in range(RANK):  # one axis at a time: the gathered numbers stay in the cache
+                    y = np.add.reduceat(w[j][t], start)
+                    total[j, held] += np.add.reduceat(y[of], new)
+                t, passage = by_term, of
                 fresh = np.concatenate(([True], (t[1:] != t[:-1]) | (passage[1:] != passage[:-1])))
                 df += np.bincount(t[fresh], minlength=TERMS)
         if n:
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(-1, TERMS)), pa.array(np.concatenate(([n], df))), *[pa.array(np.concatenate(([0.0], total[:, j]))) for j in range(RANK)]], names=["term", "df", *(f"y{j}" for j in range(RANK))])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(-1, TERMS)), pa.array(np.concatenate(([n], df))), *[pa.array(np.concatenate(([0.0], total[j]))) for j in range(RANK)]], names=["term", "df", *(f"y{j}" for j in range(RANK))])
 
-    sums = docs.select(F.col("text").cast("string")).mapInArrow(run, f"term long, df long, {columns}").groupBy("term").agg(*[F.sum(c).alias(c) for c in ("df", *(f"y{j}" for j in range(RANK)))])
+    sums = docs.select(F.col("text").cast("string")).mapInArrow(trimmed(run), f"term long, df long, {columns}").groupBy("term").agg(*[F.sum(c).alias(c) for c in ("df", *(f"y{j}" for j in range(RANK)))])
     got = sums.toArrow()  # TERMS + 1 rows at most
     at = got.column("term").to_numpy()
     df, y = np.zeros(TERMS + 1, np.int64), np.zeros((TERMS + 1, RANK))
@@ -148,9 +153,15 @@ class Items:
             self.answer.append(set(rare[:ANSWER_WORDS]))
             for lo in range(0, len(words), LENGTHS[-1]):
                 t = terms(h[a + lo : min(b, a + lo + LENGTHS[-1])])
-                z = fold[t].sum(0)
-                parts[next(n for n in LENGTHS if n >= len(t))].append((k, z / max(1e-12, float(np.linalg.norm(z)))))
-        self.parts = {n: (np.array([k for k, _ in x]), np.array([z for _, z in x], np.float32).T) for n, x in parts.items() if x}
+                z, own = fold[t].sum(0), np.unique(t)
+                parts[next(n for n in LENGTHS if n >= len(t))].append((k, z / max(1e-12, float(np.linalg.norm(z))), own, idf[own] / idf[own].sum()))
+        self.parts = {}
+        for n, x in parts.items():
+            if x:
+                weight = np.zeros((len(x), TERMS), np.float32)
+                for i, (_, _, own, share) in enumerate(x):
+                    weight[i, own] = share
+                self.parts[n] = np.array([k for k, *_ in x]), np.array([z for _, z, *_ in x], np.float32).T, weight
 
     def check(self, k: int, region: list[int]) -> tuple[float, float]:
         """Shares of the item's words in the common subsequence and of its answer in the region."""
@@ -159,25 +170,32 @@ class Items:
 
 
 def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float) -> tuple[np.ndarray, list]:
-    """All words, and (text, first word, end, item, cosine) of passages near an item."""
+    """fold: one row per latent axis. All words, and (text, first word, end, item, cosine) of passages near an item."""
     h, first = word_ids(texts)
     if not len(h):
         return h, []
     start, text = blocks(first, BLOCK)
-    total = np.zeros((len(start) + 1, fold.shape[1]), np.float64)
-    np.cumsum(np.add.reduceat(fold[terms(h)], start, axis=0), axis=0, out=total[1:])
+    t, total = terms(h), np.zeros((len(fold), len(start) + 1))
+    for j, axis in enumerate(fold):
+        np.cumsum(np.add.reduceat(axis[t], start), out=total[j, 1:])
     edge = np.searchsorted(text, np.arange(len(texts) + 1))  # first block of each text
     place = np.arange(len(start)) - edge[text]
     found = []
-    for n, (item, direction) in items.parts.items():
+    ends = np.concatenate((start, [len(h)]))
+    for n, (item, direction, weight) in items.parts.items():
         lo = np.flatnonzero(place % (n // BLOCK // 2) == 0)
         hi = np.minimum(lo + n // BLOCK, edge[text[lo] + 1])
-        z = (total[hi] - total[lo]).astype(np.float32)
-        z /= np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-12)
-        cosine = z @ direction
+        z = (total[:, hi] - total[:, lo]).astype(np.float32)
+        z /= np.maximum(np.linalg.norm(z, axis=0), 1e-12)
+        cosine = z.T @ direction
         row, column = np.nonzero(cosine >= least)
-        ends = np.concatenate((start, [len(h)]))
-        found += zip(text[lo[row]].tolist(), start[lo[row]].tolist(), ends[hi[row]].tolist(), item[column].tolist(), cosine[row, column].tolist(), strict=True)
+        for part in np.array_split(np.arange(len(row)), max(1, len(row) * n // 500_000)):  # bounded tables
+            at = start[lo[row[part]], None] + np.arange(n)
+            inside = at < ends[hi[row[part]], None]
+            mass = (weight[column[part][:, None], t[np.minimum(at, len(t) - 1)]] * inside).sum(1)
+            good = part[mass >= MASS]
+            row_, column_ = row[good], column[good]
+            found += zip(text[lo[row_]].tolist(), start[lo[row_]].tolist(), ends[hi[row_]].tolist(), item[column_].tolist(), cosine[row_, column_].tolist(), strict=True)
     return h, [(t, a, b, k, c, int(first[t]), int(first[t + 1])) for t, a, b, k, c in found]
 
 
@@ -185,6 +203,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, co
     """(doc_id, item_id, cosine, lcs_share, answer_share) of all documents that hold a benchmark item or a paraphrase."""
     n, df, y = corpus_range(docs)
     idf, fold = latent_space(n, df, y)
+    axes = np.ascontiguousarray(fold.T, np.float32)
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("item_id IS NOT NULL AND text IS NOT NULL")
     rounds = max(1, -(-items.count() // ITEMS))
     schema = "doc_id long, item_id long, cosine double, lcs_share double, answer_share double"
@@ -197,7 +216,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, co
             for batch in batches:
                 ids, texts, best = batch.column(0).to_pylist(), K.utf8(batch.column(1)), {}
                 for a, b in K.chunks(texts, 1 << 19):
-                    h, near = candidates(texts[a:b], held, fold, cosine)
+                    h, near = candidates(texts[a:b], held, axes, cosine)
                     for t, lo, hi, k, c, begin, end in near:
                         size = len(held.words[k])
                         share, told = held.check(k, h[max(begin, lo - size // 2) : min(end, hi + size // 2)].tolist())
@@ -207,7 +226,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, co
                 rows = [(*key, c, share, told) for key, (share, told, c) in best.items()]
                 yield pa.RecordBatch.from_arrays([pa.array(x, y) for x, y in zip(zip(*rows, strict=True) if rows else [[]] * 5, (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()), strict=True)], names=["doc_id", "item_id", "cosine", "lcs_share", "answer_share"])
 
-        part = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+        part = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(trimmed(run), schema)
         out = part if out is None else out.unionByName(part)
     return out.groupBy("doc_id", "item_id").agg(*[F.max(c).alias(c) for c in ("cosine", "lcs_share", "answer_share")])
 
