@@ -27,7 +27,7 @@ def range_search(points: DataFrame | None, index: DataFrame, queries: DataFrame,
     index: flat boxes (`index.build` or `index.flat`). Only boxes of candidates are fetched for the second bound, and only
     points of its survivors for the exact distance.
     """
-    query_boxes = cut.cut(queries, pad, max_points)
+    query_boxes = cut.cut(queries, pad, max_points).cache()  # small, and read by each phase
     first = phase_gap(index, query_boxes, eps, dims)
     out = phase_norm(ix.unflat(index, dims), query_boxes, first, eps).select("query_id", "seq_id", "bound_gap", "bound_norm")
     if verify:
@@ -38,7 +38,7 @@ def range_search(points: DataFrame | None, index: DataFrame, queries: DataFrame,
 
 def solution_intervals(index: DataFrame, queries: DataFrame, eps: float, dims: int = 3, involve: str = "argmin", pad: float = cut.PAD, max_points: int = cut.MAX_POINTS) -> DataFrame:
     """The estimated stretches of all answers."""
-    query_boxes = cut.cut(queries, pad, max_points)
+    query_boxes = cut.cut(queries, pad, max_points).cache()  # small, and read by each phase
     return bounds.intervals(ix.unflat(index, dims), query_boxes, [eps], phase_gap(index, query_boxes, eps, dims), involve)
 
 
