@@ -170,9 +170,23 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def frequent_words(docs: DataFrame, k: int = LEXICON_WORDS) -> list[str]:
-    """The k most frequent pieces without inner blanks (ties by the word), each as it stands behind a blank."""
-    top = word_counts(docs).where((F.length("word") > 0) & ~F.col("word").rlike(r"\s") & (F.col("n") > 1)).orderBy(F.desc("n"), "word").limit(k)
-    return [" " + r["word"] for r in top.collect()]
+    """The most frequent pieces without inner blanks, at most k, each as it stands behind a blank.
+
+    A histogram of the counts' logarithms gives the least count that at most k words reach, so no more than k rows come
+    to the driver, whatever the number of partitions.
+    """
+    level = F.floor(F.log2("n") * 8).cast("long")
+    counts = word_counts(docs).where((F.length("word") > 0) & ~F.col("word").rlike(r"\s") & (F.col("n") > 1)).withColumn("level", level).persist()
+    try:
+        total, least = 0, None
+        for x, n in sorted(map(tuple, counts.groupBy("level").count().collect()), reverse=True):
+            total += n
+            if total > k:
+                break
+            least = x
+        return [] if least is None else [" " + r["word"] for r in counts.where(F.col("level") >= least).select("word").collect()]
+    finally:
+        counts.unpersist()
 
 
 def encoder(name: str, lexicon: Lexicon | None):
