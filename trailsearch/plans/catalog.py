@@ -13,6 +13,7 @@ from ..functions import features
 from ..functions.columns import point_distance
 from ..operators import bounds, cut, distance
 from ..sources import curves, files, views
+from ..streaming import cutter
 from . import index as ix
 from . import metrics, oracle as o, search, workload
 
@@ -495,3 +496,33 @@ def rtree_levels(spark, sf_dir):
 def pad_sweep(spark, sf_dir):
     points = views.ev_walk(spark, sf_dir)
     return workload.pad_sweep(points, workload.draw_queries(points, 5), [0.05, 0.1, 0.2, 0.3, 0.5, 1.0], 0.2)
+
+
+@query(SQL["partition_events"])
+def stream_cut(spark, sf_dir):
+    """The walk view arriving in four stretches of all sequences, cut by the stateful stream; then all sequences close."""
+    points, base = views.ev_walk(spark, sf_dir), files.work_dir(spark, "stream")
+    ends = points.groupBy("seq_id").agg(F.max("pos").alias("m"))
+    top = ends.agg(F.max("m")).first()[0] or 0
+    schema = "seq_id string, pos long, vec array<double>"
+    closing = ends.select("seq_id", (F.col("m") + 1).alias("pos"), F.lit(None).cast("array<double>").alias("vec"))
+    parts = [points.where((F.col("pos") > top * k / 4) & (F.col("pos") <= top * (k + 1) / 4)) for k in range(4)]
+    for part in (*parts, closing):  # each run takes what is new and goes on with the state that the last one left
+        part.write.mode("append").parquet(f"{base}/in")
+        stream = spark.readStream.schema(schema).parquet(f"{base}/in")
+        cutter.cut_stream(stream).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start().awaitTermination()
+    return _boxes(spark.read.parquet(f"{base}/out"))
+
+
+@query()
+def reduced_dimensions(spark, sf_dir):
+    """(dims, pairs, answers, kept, missed): bounds on few Haar coefficients against distances of whole embeddings."""
+    e = views.emb(spark, sf_dir)
+    q = workload.draw_queries(e, 5, 42, 5, 20)
+    exact, out = distance.sequence_distance(e, q), None
+    for dims in (1, 3, 8, 64):
+        less, few = (features.haar(x, dims) for x in (e, q))
+        b = bounds.sequence_bounds(cut.cut(less, 0.3), cut.cut(few, 0.3)).join(exact, ["query_id", "seq_id"])
+        row = b.agg(F.lit(dims).alias("dims"), F.count("*").alias("pairs"), F.sum((F.col("dist") <= 0.6).cast("int")).alias("answers"), F.sum((F.col("bound_norm") <= 0.6).cast("int")).alias("kept"), F.sum((F.col("bound_norm") > F.col("dist") + 1e-9).cast("int")).alias("missed"))
+        out = row if out is None else out.unionByName(row)
+    return out

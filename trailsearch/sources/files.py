@@ -57,3 +57,13 @@ def fractal(spark: SparkSession, count: int = 1600, min_len: int = 56, max_len:
                 yield pa.RecordBatch.from_arrays([pa.array([f"f{i}"] * len(x)), pa.array(np.arange(1, len(x) + 1)), pa.ListArray.from_arrays(at, pa.array(x.ravel()))], names=["seq_id", "pos", "vec"])
 
     return spark.range(count).mapInArrow(run, "seq_id string, pos long, vec array<double>")
+
+
+def work_dir(spark: SparkSession, name: str) -> str:
+    """A new folder that all executors share: under the cluster's checkpoint folder; a temporary one only where none is set."""
+    import os
+    import tempfile
+    import uuid
+
+    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/trailsearch-work-{os.getuid()}"
+    return f"{base}/{name}-{uuid.uuid4().hex}"
