@@ -57,6 +57,33 @@ def test_repeated_words(spark, docs, empty, texts):
     assert factoring.drop_repeats(empty).count() == 0
 
 
+def words_without_repeats(rows):
+    """(n_words, n_removed, text) by id, from all rows in the order of their ids."""
+    seen, out = {}, {}
+    for i, t in sorted(rows):
+        w = t.encode().split()
+        flags = np.array([seen.setdefault(tuple(w[k : k + 50]), i) < i for k in range(len(w) - 49)] + [False] * min(49, len(w)), bool)
+        gone = covered(flags[: len(w)], 50)[: len(w)]
+        out[i] = len(w), int(gone.sum()), b" ".join(x for x, g in zip(w, gone, strict=True) if not g).decode()
+    return out
+
+
+def in_partitions(spark, *parts):
+    """Documents whose rows lie in partitions, hence Arrow batches, of their own."""
+    return spark.createDataFrame(spark.sparkContext.parallelize([list(p) for p in parts], len(parts)).flatMap(lambda p: p), "doc_id long, text string")
+
+
+def test_repeats_inside_a_copy_in_another_batch(spark):
+    rnd = random.Random(21)
+    lines, twice, part = prose(rnd, 10) + " ", prose(rnd, 220), prose(rnd, 240)
+    small = [(1, lines * 100), (2, prose(rnd, 30) + " " + twice), (3, prose(rnd, 20) + " " + part[60:-60] + " " + prose(rnd, 20))]
+    large = [(11, lines * 100), (12, twice + " " + prose(rnd, 40) + " " + twice), (13, part + " " + prose(rnd, 9) + " " + part)]
+    want = words_without_repeats(small + large)
+    assert want[11][1] == 1000 and want[12][1] == 440
+    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["text"]) for r in factoring.drop_repeats(in_partitions(spark, large, small)).collect()}
+    assert got == want
+
+
 def test_factors_cross_no_gap():
     words = [bytes([97 + i % 26, 97 + i // 26]) for i in range(60)]
     index = {hash(tuple(words[k : k + 5])): (words[:30], k) for k in range(26)}

@@ -4,9 +4,10 @@ Used by the two substring operators; they differ in units (words or bytes), wind
 
 1. Each document's windows are grouped by the gram they select (`textkit.anchors`). Equal windows select equal grams,
    so every repeat is seen in the gram's block. Within an Arrow batch, groups with equal content are settled at once
-   (all but the first are repeats), so a copied passage costs a row per batch, not per document.
-2. One exchange by gram. Groups of one gram with equal content: all but the first are repeats. If a gram still has
-   groups of different content, the first of each content is asked for.
+   (all but the first are repeats), so a copied passage costs a row per batch, not per document. Where repeats within a
+   document do not count, all groups of the first document go on, since a smaller one may lie in another batch.
+2. One exchange by gram. Groups of one gram with equal content are settled likewise. If a gram still has groups of
+   different content, those that are not settled are asked for.
 3. The asked-for content is cut from the texts and sent to its gram's block, where the kernel (factoring, suffix
    sorting) finds the windows that start earlier elsewhere.
 
@@ -79,10 +80,8 @@ def _groups(docs: DataFrame, kind: Kind) -> DataFrame:
             if not kind.within:  # a repeat counts only against a smaller document; equal ids stay with the first
                 start = np.maximum.accumulate(np.where(~again, np.arange(len(doc)), 0))
                 same = doc == doc[start] if len(doc) else again
-                keep, again = ~again | ~same, again & ~same
-                keep &= ~again
-            else:
-                keep = ~again
+                again &= ~same
+            keep = ~again
             pack = lo << _COUNT_BITS | count
             keep = np.flatnonzero(keep)
             again = np.flatnonzero(again)
