@@ -84,6 +84,19 @@ def test_repeats_inside_a_copy_in_another_batch(spark):
     assert got == want
 
 
+def test_repeated_rows_are_no_repeats_of_themselves(spark):
+    rnd = random.Random(22)
+    own, inside, shared = prose(rnd, 90), prose(rnd, 60), prose(rnd, 50)
+    rows = [(3, shared), (5, own), (6, inside + " " + prose(rnd, 9) + " " + inside), (7, shared + " " + prose(rnd, 40))]
+    want = {3: (shared, 0), 5: (own, 0)}
+    for i, t, gone in ((6, rows[2][1], len(inside)), (7, rows[3][1], len(shared))):
+        at = t.rindex(inside) if i == 6 else 0
+        want[i] = t[:at] + t[at + gone :], gone
+    for parts in ([rows + rows], [rows, rows], [rows[::-1], rows, rows[2:]]):
+        got = suffixes.drop_repeats(in_partitions(spark, *parts)).collect()
+        assert len(got) == sum(map(len, parts)) and all(want[r["doc_id"]] == (r["text"], r["n_removed"]) for r in got)
+
+
 def test_factors_cross_no_gap():
     words = [bytes([97 + i % 26, 97 + i // 26]) for i in range(60)]
     index = {hash(tuple(words[k : k + 5])): (words[:30], k) for k in range(26)}

@@ -55,6 +55,18 @@ def _firsts(*keys: np.ndarray) -> np.ndarray:
     return new
 
 
+def _judged(key: np.ndarray, seg: np.ndarray, doc: np.ndarray, pack: np.ndarray, within: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Order by content (key, seg), document and place, with each place once (repeated rows give it again), and which
+    of it repeat the first of their content."""
+    order = np.lexsort((pack, doc, seg, key))
+    order = order[_firsts(key[order], seg[order], doc[order], pack[order])] if len(order) else order
+    again = ~_firsts(key[order], seg[order])
+    if not within:  # a repeat counts only against a smaller document
+        head = np.maximum.accumulate(np.where(again, 0, np.arange(len(order))))
+        again &= doc[order] != doc[order][head]
+    return order, again
+
+
 def _arrow(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(x) for x in columns.values()], names=list(columns))
 
@@ -74,16 +86,10 @@ def _groups(docs: DataFrame, kind: Kind) -> DataFrame:
             if not found:
                 continue
             doc, lo, count, fp, seg = (np.concatenate(x) for x in zip(*found, strict=True))
-            order = np.lexsort((lo, doc, seg, fp))
-            doc, lo, count, fp, seg = doc[order], lo[order], count[order], fp[order], seg[order]
-            again = ~_firsts(fp, seg)
-            if not kind.within:  # a repeat counts only against a smaller document; equal ids stay with the first
-                start = np.maximum.accumulate(np.where(~again, np.arange(len(doc)), 0))
-                same = doc == doc[start] if len(doc) else again
-                again &= ~same
-            keep = ~again
             pack = lo << _COUNT_BITS | count
-            keep = np.flatnonzero(keep)
+            order, again = _judged(fp, seg, doc, pack, kind.within)
+            doc, pack, fp, seg = doc[order], pack[order], fp[order], seg[order]
+            keep = np.flatnonzero(~again)
             again = np.flatnonzero(again)
             yield _arrow(route=np.concatenate((fp[keep], K.mix(doc[again].astype(np.uint64)).view(np.int64))), seg=pa.array(np.concatenate((seg[keep], again)), mask=np.arange(len(keep) + len(again)) >= len(keep)), doc=np.concatenate((doc[keep], doc[again])), pack=np.concatenate((pack[keep], pack[again])))
 
@@ -106,13 +112,11 @@ def _settled(groups: DataFrame, within: bool) -> DataFrame:
         fp, seg, doc, pack = (np.concatenate(x) for x in zip(*parts, strict=True))
         if not len(fp):
             return
-        order = np.lexsort((pack, doc, seg, fp))
+        order, repeat = _judged(fp, seg, doc, pack, within)
         fp, seg, doc, pack = fp[order], seg[order], doc[order], pack[order]
-        new_fp, new = _firsts(fp), _firsts(fp, seg)
+        new_fp = _firsts(fp)
         group = np.cumsum(new_fp) - 1
-        kinds = np.bincount(group, weights=new).astype(np.int64)
-        head = np.maximum.accumulate(np.where(new, np.arange(len(fp)), 0))
-        repeat = ~new if within else doc != doc[head]
+        kinds = np.bincount(group, weights=_firsts(fp, seg)).astype(np.int64)
         ask = (kinds[group] > 1) & ~repeat
         r, a = np.flatnonzero(repeat), np.flatnonzero(ask)
         gram = pa.array(np.concatenate((fp[r], fp[a])), mask=np.arange(len(r) + len(a)) < len(r))
