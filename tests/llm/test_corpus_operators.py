@@ -97,6 +97,26 @@ def test_repeated_rows_are_no_repeats_of_themselves(spark):
         assert len(got) == sum(map(len, parts)) and all(want[r["doc_id"]] == (r["text"], r["n_removed"]) for r in got)
 
 
+@pytest.mark.parametrize("kind", [suffixes.KIND, factoring.KIND])
+def test_a_hot_gram_is_dealt_by_window(spark, docs, monkeypatch, kind):
+    rnd = random.Random(23)
+    phrase = prose(rnd, 30)
+    tails = [prose(rnd, 60) for _ in range(40)]
+    rows = [(1000 + i, tails[i % 40][i % 5 :] + " " + phrase + " " + tails[i * 7 % 40] + " " + prose(rnd, i % 3)) for i in range(160)]
+    d = docs.select("doc_id", "text").unionByName(in_partitions(spark, rows[::2], rows[1::2], rows[:9])).cache()
+
+    def spans(groups):
+        monkeypatch.setattr(routing, "HOT", groups)
+        dealt, runs = routing.repeats(d, kind)
+        settled = routing._settled(routing._groups(dealt, kind), kind.within).where("gram IS NOT NULL AND NOT hot")
+        most = settled.groupBy("gram").count().agg(F.max("count")).first()[0] or 0
+        return most, {r["deal"]: set(np.flatnonzero(textkit.covered(100_000, np.array(r["runs"]) >> 15, np.array(r["runs"]) & 32767, 1)).tolist()) for r in runs.collect()}
+
+    (before, want), (after, got), (alone, every) = spans(10**9), spans(12), spans(0)
+    assert before > 20 and after <= 12 and alone == 0
+    assert got == want and every == want
+
+
 def test_factors_cross_no_gap():
     words = [bytes([97 + i % 26, 97 + i // 26]) for i in range(60)]
     index = {hash(tuple(words[k : k + 5])): (words[:30], k) for k in range(26)}

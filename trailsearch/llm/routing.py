@@ -9,7 +9,9 @@ Used by the two substring operators; they differ in units (words or bytes), wind
 2. One exchange by gram. Groups of one gram with equal content are settled likewise. If a gram still has groups of
    different content, those that are not settled are asked for.
 3. The asked-for content is cut from the texts and sent to its gram's block, where the kernel (factoring, suffix
-   sorting) finds the windows that start earlier elsewhere.
+   sorting) finds the windows that start earlier elsewhere. A block ends in memory, so the groups of a gram that more
+   than HOT groups ask for (a phrase amid ever different text) are dealt by the hash of each window instead: equal
+   windows of an Arrow batch are settled at once, the others meet by hash, and different ones spread over all tasks.
 
 Only hashes and positions of about 2 / (window - gram) of the units travel, and texts once (the exchange of texts is
 reused by the last step). Every step is recomputed from its inputs if an executor is lost.
@@ -97,7 +99,8 @@ def _groups(docs: DataFrame, kind: Kind) -> DataFrame:
 
 
 def _settled(groups: DataFrame, within: bool) -> DataFrame:
-    """(doc, pack, gram): gram null for groups that repeat; else the group's content is to be compared in that block."""
+    """(doc, pack, gram, hot): gram null for groups that repeat; else the group's content is to be compared in that block,
+    or window by window where hot."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = []
@@ -105,7 +108,7 @@ def _settled(groups: DataFrame, within: bool) -> DataFrame:
             known = batch.column(1).is_null()
             done, rest = batch.filter(known), batch.filter(pc.invert(known))
             if done.num_rows:
-                yield pa.RecordBatch.from_arrays([done.column(2), done.column(3), pa.nulls(done.num_rows, pa.int64())], names=["doc", "pack", "gram"])
+                yield pa.RecordBatch.from_arrays([done.column(2), done.column(3), pa.nulls(done.num_rows, pa.int64())], names=["doc", "pack", "gram"]).append_column("hot", pa.array(np.zeros(done.num_rows, bool)))
             parts.append([rest.column(i).to_numpy(zero_copy_only=False) for i in range(4)])
         if not parts:
             return
@@ -118,78 +121,147 @@ def _settled(groups: DataFrame, within: bool) -> DataFrame:
         group = np.cumsum(new_fp) - 1
         kinds = np.bincount(group, weights=_firsts(fp, seg)).astype(np.int64)
         ask = (kinds[group] > 1) & ~repeat
+        hot = np.bincount(group, weights=ask)[group] > HOT
         r, a = np.flatnonzero(repeat), np.flatnonzero(ask)
         gram = pa.array(np.concatenate((fp[r], fp[a])), mask=np.arange(len(r) + len(a)) < len(r))
-        for batch in pa.Table.from_arrays([pa.array(np.concatenate((doc[r], doc[a]))), pa.array(np.concatenate((pack[r], pack[a]))), gram], names=["doc", "pack", "gram"]).to_batches(max_chunksize=20_000):
+        for batch in pa.Table.from_arrays([pa.array(np.concatenate((doc[r], doc[a]))), pa.array(np.concatenate((pack[r], pack[a]))), gram, pa.array(np.concatenate((hot[r], hot[a])))], names=["doc", "pack", "gram", "hot"]).to_batches(max_chunksize=20_000):
             yield batch
 
-    return groups.repartition("route").mapInArrow(trimmed(run), "doc long, pack long, gram long")
+    return groups.repartition("route").mapInArrow(trimmed(run), "doc long, pack long, gram long, hot boolean")
 
 
 def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
-    """(gram, doc, pack, part): the units that an asked-for group's windows cover."""
-    per_doc = asked.groupBy(F.col("doc").alias("deal")).agg(F.collect_list(F.struct("pack", "gram")).alias("asked"))
+    """(gram, seg, doc, pack, part): the units that an asked-for group's windows cover (part), or, for hot grams, single
+    windows (gram: the window's hash, seg: the gram); rows without both are runs that are known to repeat."""
+    per_doc = asked.groupBy(F.col("doc").alias("deal")).agg(F.collect_list(F.struct("pack", "gram", "hot")).alias("asked"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), K.utf8(batch.column(1))
             lists = batch.column(2)
             flat, at = lists.flatten(), lists.offsets.to_numpy() - lists.offsets[0].as_py()
-            pack, gram = (flat.field(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-            out_doc, parts, size, sent = [], [], 0, 0
+            pack, gram, hot = (flat.field(i).to_numpy(zero_copy_only=False) for i in (0, 1, 2))
+            doc_of = np.repeat(np.array(ids, np.int64), np.diff(at))
+            parts, size, sent = [], 0, 0
             for i, (doc, text) in enumerate(zip(ids, texts, strict=True)):
                 cut = kind.cutter(text)
                 for p in pack[at[i] : at[i + 1]].tolist():
                     lo, n = p >> _COUNT_BITS, p & (1 << _COUNT_BITS) - 1
                     parts.append(cut(lo, lo + n + kind.window - 1))
                     size += len(parts[-1])
-                    out_doc.append(doc)
                 if size > 1 << 22 or i + 1 == len(ids):
                     end = sent + len(parts)
-                    yield pa.RecordBatch.from_arrays([pa.array(gram[sent:end]), pa.array(out_doc, pa.int64()), pa.array(pack[sent:end]), pa.array(parts, pa.binary())], names=["gram", "doc", "pack", "part"])
-                    sent, out_doc, parts, size = end, [], [], 0
+                    whole, single = np.flatnonzero(~hot[sent:end]), np.flatnonzero(hot[sent:end])
+                    if len(single):
+                        k = sent + single
+                        hot_parts = [parts[j] for j in single]
+                        for a, b in K.chunks(hot_parts):
+                            yield from _windows(hot_parts[a:b], gram[k[a:b]], doc_of[k[a:b]], pack[k[a:b]], kind)
+                    k = sent + whole
+                    yield pa.RecordBatch.from_arrays([pa.array(gram[k]), pa.nulls(len(k), pa.int64()), pa.array(doc_of[k]), pa.array(pack[k]), pa.array([parts[j] for j in whole], pa.binary())], names=["gram", "seg", "doc", "pack", "part"])
+                    sent, parts, size = end, [], 0
+
+    return texts.join(per_doc, "deal").select("doc_id", "text", "asked", "carried").mapInArrow(trimmed(run), "gram long, seg long, doc long, pack long, part binary")
+
+
+def _windows(parts: list[bytes], gram: np.ndarray, doc: np.ndarray, pack: np.ndarray, kind: Kind) -> Iterator[pa.RecordBatch]:
+    """The windows of hot groups one by one, each content once; the others, which repeat it, as runs."""
+    units, first = kind.units(parts)
+    count = pack & (1 << _COUNT_BITS) - 1
+    place = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
+    begin = np.repeat(first[:-1], count) + place
+    key = K.slices(K.prefix(units), begin, begin + kind.window).view(np.int64)
+    gram, doc, start = np.repeat(gram, count), np.repeat(doc, count), np.repeat(pack >> _COUNT_BITS, count) + place
+    order, again = _judged(key, gram, doc, start, kind.within)
+    sent, known = order[~again], _runs(doc[order[again]], start[order[again]])
+    n = len(known[0])
+    for route, seg, doc_, pack_ in ((key[sent], pa.array(gram[sent]), doc[sent], start[sent] << _COUNT_BITS | 1), (K.mix(known[0].astype(np.uint64)).view(np.int64), pa.nulls(n, pa.int64()), *known)):
+        for batch in pa.Table.from_arrays([pa.array(route), seg, pa.array(doc_), pa.array(pack_), pa.nulls(len(route), pa.binary())], names=["gram", "seg", "doc", "pack", "part"]).to_batches(max_chunksize=50_000):
+            yield batch
+
 
-    return texts.join(per_doc, "deal").select("doc_id", "text", "asked", "carried").mapInArrow(trimmed(run), "gram long, doc long, pack long, part binary")
+def _runs(doc: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Single windows as (doc, pack) of runs."""
+    order = np.lexsort((start, doc))
+    doc, start = doc[order], start[order]
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (start[1:] != start[:-1] + 1)
+    new |= np.arange(len(doc)) % ((1 << _COUNT_BITS) - 1) == 0  # a run's length fits its bits
+    first = np.flatnonzero(new)
+    return doc[first], start[first] << _COUNT_BITS | np.diff(np.concatenate((first, [len(doc)])))
 
 
-#: Bytes of content that a kernel gets at a time; the groups of one gram stay together.
+#: Bytes of content that a kernel gets at a time; the groups of one gram (HOT at most) stay together.
 BLOCK = 1 << 19
+#: Groups of one gram that are compared in one block; with more, their windows are dealt by hash.
+HOT = 2_000
 
 
 def _compared(content: DataFrame, kind: Kind) -> DataFrame:
     """(doc, pack): runs of windows that the kernel found to start earlier elsewhere."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches), schema=pa.schema([("gram", pa.int64()), ("doc", pa.int64()), ("pack", pa.int64()), ("part", pa.binary())]))
-        if not table.num_rows:
-            return
-        gram, doc, pack = (table.column(i).to_numpy() for i in range(3))
+    def blocks(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        gram, doc, pack = (table.column(i).to_numpy() for i in (0, 2, 3))
         order = np.lexsort((pack, doc, gram))
         gram, doc, pack = gram[order], doc[order], pack[order]
-        parts = table.column(3).combine_chunks().take(pa.array(order))
-        sizes = pc.binary_length(parts).to_numpy()
+        parts = table.column(4).combine_chunks().take(pa.array(order))
         edge = np.concatenate((np.flatnonzero(_firsts(gram)), [len(gram)]))
-        total = np.concatenate(([0], np.cumsum(sizes)))
+        total = np.concatenate(([0], np.cumsum(pc.binary_length(parts).to_numpy())))
         a = 0
         while a < len(edge) - 1:
-            b = max(a + 1, int(np.searchsorted(total[edge], total[edge[a]] + BLOCK)))
-            b = min(b, len(edge) - 1)
+            b = min(max(a + 1, int(np.searchsorted(total[edge], total[edge[a]] + BLOCK))), len(edge) - 1)
             lo, hi = edge[a], edge[b]
-            count = pack[lo:hi] & (1 << _COUNT_BITS) - 1
-            repeat = kind.kernel(parts.slice(lo, hi - lo).to_pylist(), gram[lo:hi], doc[lo:hi], pack[lo:hi] >> _COUNT_BITS, count)
-            # flags of all windows in a row -> runs within each part
-            part = np.repeat(np.arange(hi - lo), count)
-            place = np.arange(len(part)) - np.repeat(np.cumsum(count) - count, count)
-            hit = np.flatnonzero(repeat)
-            if len(hit):
-                new = np.flatnonzero(np.concatenate(([True], (hit[1:] != hit[:-1] + 1) | (part[hit[1:]] != part[hit[:-1]]))))
-                n = np.diff(np.concatenate((new, [len(hit)])))
-                first = hit[new]
-                start = (pack[lo:hi] >> _COUNT_BITS)[part[first]] + place[first]
-                yield _arrow(doc=doc[lo:hi][part[first]], pack=start << _COUNT_BITS | n)
+            yield block(parts.slice(lo, hi - lo).to_pylist(), gram[lo:hi], doc[lo:hi], pack[lo:hi])
             a = b
 
-    return content.repartition("gram").mapInArrow(trimmed(run), "doc long, pack long")
+    def block(parts: list[bytes], gram: np.ndarray, doc: np.ndarray, pack: np.ndarray) -> pa.RecordBatch:
+        count = pack & (1 << _COUNT_BITS) - 1
+        repeat = kind.kernel(parts, gram, doc, pack >> _COUNT_BITS, count)
+        # flags of all windows in a row -> runs within each part
+        part = np.repeat(np.arange(len(doc)), count)
+        place = np.arange(len(part)) - np.repeat(np.cumsum(count) - count, count)
+        hit = np.flatnonzero(repeat)
+        new = np.flatnonzero(_firsts(hit - np.arange(len(hit)), part[hit])) if len(hit) else hit
+        first = hit[new]
+        start = (pack >> _COUNT_BITS)[part[first]] + place[first]
+        return _arrow(doc=doc[part[first]], pack=start << _COUNT_BITS | np.diff(np.concatenate((new, [len(hit)]))))
+
+    def singles(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        key, gram, doc, pack = (table.column(i).to_numpy() for i in range(4))
+        order, again = _judged(key, gram, doc, pack, kind.within)
+        doc, pack = _runs(doc[order[again]], pack[order[again]] >> _COUNT_BITS)
+        yield _arrow(doc=doc, pack=pack)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for batch in batches:  # in the order of grams: a block ends where a gram ends
+            known = pc.and_(batch.column(1).is_null(), batch.column(4).is_null())
+            done, batch = batch.filter(known), batch.filter(pc.invert(known))
+            if done.num_rows:
+                yield done.select(["doc", "pack"])
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            size += batch.nbytes
+            if size < BLOCK:
+                continue
+            table = pa.Table.from_batches(held)
+            gram = table.column(0).to_numpy()
+            cut = int(np.searchsorted(gram, gram[-1]))
+            if cut:
+                yield from compared(table.slice(0, cut))
+                held = table.slice(cut).combine_chunks().to_batches()
+                size = sum(b.nbytes for b in held)
+        if held:
+            yield from compared(pa.Table.from_batches(held))
+
+    def compared(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        alone = table.column(1).is_valid()
+        for part, judge in ((table.filter(pc.invert(alone)), blocks), (table.filter(alone), singles)):
+            if part.num_rows:
+                yield from judge(part)
+
+    return content.repartition("gram").sortWithinPartitions("gram").mapInArrow(trimmed(run), "doc long, pack long")
 
 
 def repeats(docs: DataFrame, kind: Kind, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
