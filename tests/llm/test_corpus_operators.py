@@ -221,6 +221,47 @@ def test_leaks(spark, docs, empty):
     assert latent.find_leaks(empty, b).count() == 0 and latent.find_leaks(d, b.where("false")).count() == 0
 
 
+def test_loose_paraphrases_against_brute_force():
+    rnd = random.Random(31)
+    words = [f"{a}{b}{c}" for a in "bcdfglmnprst" for b in ("a", "ei", "o", "u") for c in ("b", "dan", "fo", "gil", "ka", "lum", "mer", "not", "pis", "ra", "sut", "te")]
+
+    def drawn(n):  # words of about equal weight
+        return " ".join(rnd.choice(words) for _ in range(n))
+
+    sizes = [14, 15, 16, 17, 18, 20, 24, 31, 33, 34, 36, 40, 47, 59, 64]
+    items = [drawn(n) for n in sizes]
+    rows = [(i, drawn(200)) for i in range(60)]
+    for k, item in enumerate(items):
+        for j in range(12):
+            w = item.split()
+            for x in rnd.sample(range(len(w)), len(w) * 4 // 10 if j else 0):
+                w[x] = drawn(1)
+            rows.append((1000 + 100 * k + j, drawn(rnd.randint(0, 70)) + " " + " ".join(w) + " " + drawn(60)))
+    plain, first = latent.word_ids([drawn(200).encode() for _ in range(600)])  # the corpus that the axes come from
+    start, _ = latent.blocks(first, latent.PASSAGE)
+    counts = np.zeros((len(start), latent.TERMS))
+    np.add.at(counts, (np.repeat(np.arange(len(start)), np.diff(np.append(start, len(plain)))), latent.terms(plain)), 1)
+    idf, fold = latent.latent_space(len(start), (counts > 0).sum(0), counts.T @ (counts @ latent.random_matrix()))
+    held = latent.Items(list(range(len(items))), [t.encode() for t in items], idf, fold)
+    want = set()
+    for i, t in rows:
+        h = latent.word_ids([t.encode()])[0].tolist()
+        for k, m in enumerate(sizes):
+            p = next(n for n in latent.LENGTHS if n >= m)
+            for s in range(0, len(h), p // 2):
+                share, told = held.check(k, h[max(0, s - m // 2) : s + p + m // 2])
+                if share >= latent.COMMON and told >= latent.ANSWER:
+                    want.add((i, k))
+    h, near = latent.candidates([t.encode() for _, t in rows], held, np.ascontiguousarray(fold.T, np.float32), latent.COSINE)
+    got = set()
+    for i, lo, hi, k, _, begin, end in near:
+        share, told = held.check(k, h[max(begin, lo - sizes[k] // 2) : min(end, hi + sizes[k] // 2)].tolist())
+        if share >= latent.COMMON and told >= latent.ANSWER:
+            got.add((rows[i][0], k))
+    assert {(1000 + 100 * k, k) for k in range(len(items))} <= want and len(want) > 100
+    assert (len(got & want), len(got - want)) == (len(want), 0)
+
+
 def test_common_subsequence():
     rnd = random.Random(3)
     for _ in range(100):

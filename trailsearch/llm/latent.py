@@ -5,7 +5,9 @@
 2. On the driver (matrices of fixed size) the single-pass Nystroem form of C'C, weighted by inverse document
    frequency, gives singular vectors and values of the TF-IDF passages.
 3. A second pass folds overlapping passages of three lengths into the latent space (scaled by the singular values,
-   so that frequent words do not drown the rest) and takes those near a benchmark item by cosine as candidates.
+   so that frequent words do not drown the rest) and takes those near a benchmark item by cosine as candidates. As
+   a short item can share its passage with many foreign words, passages around enough of an item's rarest words are
+   candidates too, whatever their cosine: so all passages of the grid that pass the checks are found.
 4. Candidates are checked: shared weight of rare words, longest common subsequence of words with the item, and presence of the item's answer, which
    is its rarest words (the tables give no separate answers).
 
@@ -30,7 +32,7 @@ TERMS, RANK = 4096, 64
 BLOCK, LENGTHS, PASSAGE = 8, (16, 32, 64), 32
 COSINE, COMMON, ANSWER = 0.42, 0.6, 0.5
 ANSWER_WORDS = 6
-#: Share of an item's inverse-frequency weight that a candidate passage must hold before it is aligned with the item.
+#: Share of an item's inverse-frequency weight that a candidate by cosine must hold before it is aligned with the item.
 MASS = 0.3
 #: Items that are held at once; a larger benchmark is worked through in blocks of about this many.
 ITEMS = 10_000
@@ -162,17 +164,50 @@ class Items:
                 for i, (_, _, own, share) in enumerate(x):
                     weight[i, own] = share
                 self.parts[n] = np.array([k for k, *_ in x]), np.array([z for _, z, *_ in x], np.float32).T, weight
-
-    def check(self, k: int, region: list[int]) -> tuple[float, float]:
-        """Shares of the item's words in the common subsequence and of its answer in the region."""
-        share = common_subsequence(region, self.bits[k], len(self.words[k])) / len(self.words[k])
-        return share, len(self.answer[k].intersection(region)) / len(self.answer[k])
-
-
-def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float) -> tuple[np.ndarray, list]:
+        pairs = sorted((x, k) for k, held in enumerate(self.answer) for x in held)
+        self.rare, self.rare_first = np.unique(np.array([x for x, _ in pairs], np.uint64), return_index=True)
+        self.rare_first, self.rare_item = np.append(self.rare_first, len(pairs)), np.array([k for _, k in pairs], np.int64)
+
+    def check(self, k: int, region: list[int], answer: float = 0.0) -> tuple[float, float]:
+        """Shares of the item's words in the common subsequence (0 without enough of the answer) and of its answer in
+        the region."""
+        told = len(self.answer[k].intersection(region)) / len(self.answer[k])
+        return common_subsequence(region, self.bits[k], len(self.words[k])) / len(self.words[k]) if told >= answer else 0.0, told
+
+
+def around_rare_words(h: np.ndarray, first: np.ndarray, items: Items, answer: float) -> tuple[np.ndarray, ...]:
+    """(text, item, passage length, first word in the text) of all passages that, with what is checked around them, may
+    hold the share `answer` of an item's rarest words."""
+    at = np.searchsorted(items.rare, h)
+    hit = np.flatnonzero(items.rare[np.minimum(at, len(items.rare) - 1)] == h)
+    lo, n = items.rare_first[at[hit]], np.diff(items.rare_first)[at[hit]]
+    item = items.rare_item[np.repeat(lo, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)]
+    place = np.repeat(hit, n)
+    order = np.lexsort((place, item))
+    item, place = item[order], place[order]
+    text = np.searchsorted(first, place, side="right") - 1
+    size = np.array([len(w) for w in items.words])
+    need = np.array([next((c for c in range(1, len(a)) if c / len(a) >= answer), len(a)) for a in items.answer])
+    length = np.array(LENGTHS)[np.minimum(np.searchsorted(LENGTHS, size), len(LENGTHS) - 1)]
+    last = np.arange(len(item)) + need[item] - 1
+    good = np.flatnonzero(last < len(item))
+    last = last[good]
+    near = (item[last] == item[good]) & (text[last] == text[good]) & (place[last] - place[good] < (length + size // 2 * 2)[item[good]])
+    good, last = good[near], last[near]
+    item, text = item[good], text[good]
+    begin, half, n = first[text], (size // 2)[item], length[item]
+    low = np.maximum(0, (place[last] - begin - n - half) // (n // 2) + 1)
+    high = np.minimum((place[good] - begin + half) // (n // 2), (first[text + 1] - begin - 1) // (n // 2))
+    many = np.maximum(0, high - low + 1)
+    step = np.repeat(low, many) + np.arange(int(many.sum())) - np.repeat(np.cumsum(many) - many, many)
+    text, item, step = np.unique(np.array([np.repeat(text, many), np.repeat(item, many), step]), axis=1)
+    return text, item, length[item], step * (length[item] // 2)
+
+
+def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float, answer: float = ANSWER) -> tuple[np.ndarray, list]:
     """fold: one row per latent axis. All words, and (text, first word, end, item, cosine) of passages near an item."""
     h, first = word_ids(texts)
-    if not len(h):
+    if not len(h) or not items.ids:
         return h, []
     start, text = blocks(first, BLOCK)
     t, total = terms(h), np.zeros((len(fold), len(start) + 1))
@@ -181,12 +216,18 @@ def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float)
     edge = np.searchsorted(text, np.arange(len(texts) + 1))  # first block of each text
     place = np.arange(len(start)) - edge[text]
     found = []
+    rare_text, rare_item, rare_length, rare_start = around_rare_words(h, first, items, answer)
     ends = np.concatenate((start, [len(h)]))
     for n, (item, direction, weight) in items.parts.items():
         lo = np.flatnonzero(place % (n // BLOCK // 2) == 0)
         hi = np.minimum(lo + n // BLOCK, edge[text[lo] + 1])
         z = (total[:, hi] - total[:, lo]).astype(np.float32)
         z /= np.maximum(np.linalg.norm(z, axis=0), 1e-12)
+        of = np.flatnonzero(rare_length == n)
+        near = edge[rare_text[of]] + rare_start[of] // BLOCK
+        column = np.searchsorted(item, rare_item[of])  # an item's first part
+        c = np.einsum("ij,ij->j", z[:, np.searchsorted(lo, near)], direction[:, column])
+        found += zip(rare_text[of].tolist(), start[near].tolist(), ends[np.minimum(near + n // BLOCK, edge[rare_text[of] + 1])].tolist(), rare_item[of].tolist(), c.tolist(), strict=True)
         cosine = z.T @ direction
         row, column = np.nonzero(cosine >= least)
         for part in np.array_split(np.arange(len(row)), max(1, len(row) * n // 500_000)):  # bounded tables
@@ -196,7 +237,8 @@ def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float)
             good = part[mass >= MASS]
             row_, column_ = row[good], column[good]
             found += zip(text[lo[row_]].tolist(), start[lo[row_]].tolist(), ends[hi[row_]].tolist(), item[column_].tolist(), cosine[row_, column_].tolist(), strict=True)
-    return h, [(t, a, b, k, c, int(first[t]), int(first[t + 1])) for t, a, b, k, c in found]
+    once = {(t, a, b, k): c for t, a, b, k, c in found}
+    return h, [(t, a, b, k, c, int(first[t]), int(first[t + 1])) for (t, a, b, k), c in once.items()]
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, common: float = COMMON, answer: float = ANSWER) -> DataFrame:
@@ -216,10 +258,10 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, co
             for batch in batches:
                 ids, texts, best = batch.column(0).to_pylist(), K.utf8(batch.column(1)), {}
                 for a, b in K.chunks(texts, 1 << 19):
-                    h, near = candidates(texts[a:b], held, axes, cosine)
+                    h, near = candidates(texts[a:b], held, axes, cosine, answer)
                     for t, lo, hi, k, c, begin, end in near:
                         size = len(held.words[k])
-                        share, told = held.check(k, h[max(begin, lo - size // 2) : min(end, hi + size // 2)].tolist())
+                        share, told = held.check(k, h[max(begin, lo - size // 2) : min(end, hi + size // 2)].tolist(), answer)
                         key = ids[a + t], held.ids[k]
                         if share >= common and told >= answer and (share, told, c) > best.get(key, ()):
                             best[key] = share, told, c
