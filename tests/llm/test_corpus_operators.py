@@ -97,32 +97,107 @@ def test_repeated_rows_are_no_repeats_of_themselves(spark):
         assert len(got) == sum(map(len, parts)) and all(want[r["doc_id"]] == (r["text"], r["n_removed"]) for r in got)
 
 
+def covered_places(docs, kind):
+    return {r["deal"]: set(np.flatnonzero(textkit.covered(100_000, np.array(r["runs"]) >> 15, np.array(r["runs"]) & 32767, 1)).tolist()) for r in routing.repeats(docs, kind)[1].collect()}
+
+
 @pytest.mark.parametrize("kind", [suffixes.KIND, factoring.KIND])
-def test_a_hot_gram_is_dealt_by_window(spark, docs, monkeypatch, kind):
+def test_a_hot_gram_is_split_by_longer_grams(spark, docs, monkeypatch, kind):
     rnd = random.Random(23)
     phrase = prose(rnd, 30)
     tails = [prose(rnd, 60) for _ in range(40)]
     rows = [(1000 + i, tails[i % 40][i % 5 :] + " " + phrase + " " + tails[i * 7 % 40] + " " + prose(rnd, i % 3)) for i in range(160)]
     d = docs.select("doc_id", "text").unionByName(in_partitions(spark, rows[::2], rows[1::2], rows[:9])).cache()
 
-    def spans(groups):
-        monkeypatch.setattr(routing, "HOT", groups)
-        dealt, runs = routing.repeats(d, kind)
-        settled = routing._settled(routing._groups(dealt, kind), kind.within).where("gram IS NOT NULL AND NOT hot")
-        most = settled.groupBy("gram").count().agg(F.max("count")).first()[0] or 0
-        return most, {r["deal"]: set(np.flatnonzero(textkit.covered(100_000, np.array(r["runs"]) >> 15, np.array(r["runs"]) & 32767, 1)).tolist()) for r in runs.collect()}
+    def levels(bounds):
+        monkeypatch.setattr(routing, "HOT", bounds)
+        asked = routing._asked(routing._groups(d, kind)).where("gram IS NOT NULL")
+        return {r["level"]: r["n"] for r in asked.groupBy("level").agg(F.count("*").alias("n")).collect()}, covered_places(d, kind)
 
-    (before, want), (after, got), (alone, every) = spans(10**9), spans(12), spans(0)
-    assert before > 20 and after <= 12 and alone == 0
+    (plain, want), (second, got), (third, every) = levels((10**6, 10**7)), levels((4, 10**7)), levels((2, 4))
+    assert set(plain) == {0} and second[1] > 50 and third[2] > 50
     assert got == want and every == want
 
 
+@pytest.mark.parametrize("kind", [suffixes.KIND, factoring.KIND])
+def test_any_layout_gives_the_same(spark, docs, kind):
+    """One partition, many, and batches of a single row; the blocks of documents differ, the result does not."""
+    whole = covered_places(docs.coalesce(1), kind)
+    assert sum(map(len, whole.values())) > 100
+    for n in (2, 40):
+        assert covered_places(docs.repartition(n, "text"), kind) == whole
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1")
+    try:
+        assert covered_places(docs.repartition(2, "text"), kind) == whole
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def thue_morse(n, letters):
+    """Strings whose sums of letter * base**place agree modulo 2**64 for any base, from 1,024 letters on."""
+    x = [0]
+    while len(x) < n:
+        x += [1 - i for i in x]
+    return "".join(letters[i] for i in x[:n]), "".join(letters[1 - i] for i in x[:n])
+
+
+@pytest.mark.parametrize("n", [1024, 2048, 4096])
+def test_colliding_words_and_texts_stay_apart(spark, n):
+    rnd = random.Random(n)
+    a, b = thue_morse(n, "ab")
+    left, right = prose(rnd, 30), prose(rnd, 30)
+    rows = [(1, f"{left} {a} {right}"), (2, f"{left} {b} {right}"), (3, a), (4, b), (5, f"{left} {a} {right}")]
+    for parts in ([rows], [rows[:1], rows[1:2], rows[2:]]):
+        d = in_partitions(spark, *parts)
+        got = {r["doc_id"]: r["n_removed"] for r in factoring.drop_repeats(d).collect()}
+        assert got == {1: 0, 2: 0, 3: 0, 4: 0, 5: 61}
+        links = {r["doc_id"]: (r["class_id"], r["n_links"], r["n_copies"]) for r in neardup.jaccard_classes(d).collect()}
+        assert links == {1: (1, 2, 2), 2: (1, 2, 1), 3: (3, 0, 1), 4: (4, 0, 1), 5: (1, 2, 2)}  # 52 of 62 shingles agree
+        seen, want = set(), {}
+        for i, t in rows:
+            flags = np.zeros(len(t), bool)
+            for k in range(len(t) - 99):
+                flags[k] = t[k : k + 100] in seen
+                seen.add(t[k : k + 100])
+            want[i] = "".join(x for x, g in zip(t, covered(flags, 100), strict=True) if not g)
+        assert {r["doc_id"]: r["text"] for r in suffixes.drop_repeats(d).collect()} == want
+    starts = textkit.word_hashes(*(lambda x, o: (x, *textkit.words(x, o)[:2]))(*textkit.joined([a.encode(), b.encode()])))
+    assert starts[0] != starts[1]
+
+
+def test_very_long_texts_in_slices(spark):
+    """Texts of over 5 MB: a fresh one, one that repeats parts of it and of itself, and one letter over and over."""
+    rng, word = np.random.default_rng(9), [prose(random.Random(i), 1) + str(i) for i in range(4000)]
+    own = [word[i] for i in rng.integers(0, 4000, 720_000)]
+    again = own[100_000:100_300] + [word[i] for i in rng.integers(0, 4000, 700_000)] + own[600_000:600_060]
+    again += again[400_000:400_200]
+    rows = [(1, " ".join(own)), (2, " ".join(again)), (3, "x" * 5_400_000), (4, "x" * 5_300_000)]
+    assert all(len(t) > 5_000_000 for _, t in rows)
+    d = in_partitions(spark, rows[:1], rows[1:3], rows[3:])
+    got = {r["doc_id"]: r["n_removed"] for r in factoring.drop_repeats(d).collect()}
+    assert got == {1: 0, 2: 360, 3: 0, 4: 0}
+    got = {r["doc_id"]: r["n_removed"] for r in suffixes.drop_repeats(d).collect()}
+    first, last, twice = (len(" ".join(x)) for x in (again[:300], own[600_000:600_060], again[400_000:400_200]))
+    assert got[1] == 0 and got[3] == 5_399_999 and got[4] == 5_300_000
+    # a repeat may go on by the blanks beside it and by equal letters beyond
+    assert first + last + twice <= got[2] <= first + last + twice + 40
+    for kind, n in ((suffixes.KIND, 99), (factoring.KIND, 49)):
+        pieces = list(kind.sliced(rows[0][1].encode(), routing.LOCAL, n))
+        assert len(pieces) > 1 and max(len(t) for _, t in pieces) < routing.LOCAL + 2_000
+        units = [kind.units([t])[0] for _, t in pieces]
+        whole = np.concatenate([u[: len(u) - n] for u in units[:-1]] + [units[-1]])
+        assert np.array_equal(whole, kind.units([rows[0][1].encode()])[0])
+
+
 def test_factors_cross_no_gap():
     words = [bytes([97 + i % 26, 97 + i // 26]) for i in range(60)]
-    index = {hash(tuple(words[k : k + 5])): (words[:30], k) for k in range(26)}
+    index = {}
+    for k in range(26):
+        index[hash(tuple(words[k : k + 5]))] = [(words[40:], 3), (words[:30], k)]  # the first one only shares the hash
     text = [b"zz", *words[3:20], b"yy", *words[10:30]]
     seeds = [hash(tuple(text[k : k + 5])) for k in range(len(text) - 4)]
-    assert factoring.factor(text, seeds, index, 5) == [(1, 17), (19, 20)]
+    factors, fresh = factoring.factor(text, list(range(len(seeds))), seeds, index, 5)
+    assert factors == [(1, 17), (19, 20)] and [k for _, k in fresh] == [0, *range(14, 19)]
 
 
 @pytest.mark.parametrize("letters", [1, 2, 3, 256])
@@ -145,7 +220,7 @@ def test_equal_windows_select_equal_anchors():
     part = rng.integers(1, 1 << 60, 40).astype(np.uint64)
     a = np.concatenate((rng.integers(1, 1 << 60, 33).astype(np.uint64), part, rng.integers(1, 1 << 60, 20).astype(np.uint64)))
     b = np.concatenate((rng.integers(1, 1 << 60, 11).astype(np.uint64), part))
-    text, lo, count, fp, _ = textkit.anchors(np.concatenate((a, b)), np.array([0, len(a), len(a) + len(b)]), 20, 8)
+    text, lo, count, fp = textkit.anchors(np.concatenate((a, b)), np.array([0, len(a), len(a) + len(b)]), 20, 8)
     of = {(int(t), int(s)): int(g) for t, l, n, g in zip(text, lo, count, fp, strict=True) for s in range(l, l + n)}
     assert len(of) == len(a) + len(b) - 38
     assert all(of[0, 33 + k] == of[1, 11 + k] for k in range(21))
@@ -196,6 +271,53 @@ def test_prefix_depth():
     assert neardup.depth_for(0.5) == neardup.LONGEST and neardup.depth_for(1.0) == 1
 
 
+def test_prefixes_are_shortened_until_the_recall_is_reached():
+    assert neardup.shortened([]) == (5, neardup.shortened([])[1])  # nothing to go by: the bound for single pairs
+    assert neardup.shortened([(8, 1.0, 10**6)])[0] == 8  # all alike: the longest prefixes find them
+    some = [neardup.shortened([(8, 0.95, 10_000), (8, 0.8, n)])[0] for n in (0, 40, 900, 10_000)]
+    assert some == sorted(some, reverse=True) and some[0] > some[-1] == 5
+    assert all(neardup.shortened([(8, 0.9, 1000), (6, 0.82, n)])[1] >= 0.9999 for n in (0, 10, 1000))
+
+
+def test_tries_find_all_groups(spark, monkeypatch):
+    """Groups by sorted labels, cut into stretches, against groups by equal prefixes."""
+    rng = np.random.default_rng(4)
+    base = rng.integers(0, 256, (30, neardup.TREES * neardup.LONGEST)).astype(np.uint8)
+    label = base[rng.integers(0, 30, 400)]
+    change = rng.random(label.shape) < 0.12
+    label = np.where(change, rng.integers(0, 256, label.shape), label).astype(np.uint8)
+    rows = [(i.to_bytes(16, "big"), x.tobytes()) for i, x in enumerate(label)]
+    nodes = spark.createDataFrame(rows, "node binary, labels binary").repartition(3)
+    x = label.reshape(400, neardup.TREES, neardup.LONGEST)
+    alike = np.array([[(a == b).mean() for b in label] for a in label])
+    for group in (512, 5):
+        monkeypatch.setattr(neardup, "GROUP", group)
+        links, depth, reached = neardup.candidates(nodes)
+        assert depth <= 8 and reached >= neardup.RECALL - 1e-9
+        root = {r["node"]: r["root"] for r in graph.components(links).collect()}
+        named = [bytes(root.get(n, n)) for n, _ in rows]
+        for i in range(400):
+            for j in range(i):
+                together = (x[i, :, :depth] == x[j, :, :depth]).all(1).any()
+                if together and alike[i, j] >= neardup.SIMILARITY - neardup.SLACK:
+                    assert named[i] == named[j]
+        assert group < 512 or len(set(named)) >= 30  # loose matches do not grow together
+
+
+def test_measured_recall_of_the_forest(spark):
+    """Pairs planted at similarities from the threshold on: all are candidates."""
+    rnd, rows = random.Random(77), []
+    for i in range(300):
+        w = prose(rnd, 104).split()
+        v = list(w)
+        for k in rnd.sample(range(len(v)), rnd.randint(1, 2)):
+            v[k] = f"v{i}w{k}"
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(v))]
+    got = {r["doc_id"]: (r["class_id"], r["n_links"], r["n_text_links"]) for r in neardup.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = jaccard_truth([t for _, t in rows])
+    assert sum(x[1] for x in want.values()) > 400 and got == want
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, 200), (200, 300), (7, 7)]
     got = {r["node"]: r["root"] for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()}

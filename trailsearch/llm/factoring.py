@@ -1,14 +1,15 @@
 """Substring dedup by relative Lempel-Ziv parsing over words.
 
-Reference blocks are indexed by content (see `routing`): the block of a gram holds all passages that have it. In
-each block, documents come in the order of their ids, and each passage is factored greedily against what smaller
-documents have put into the block: seed by the index of 50-word windows, extend word by word, go on behind the
-factor. Factors of at least a window's length are duplicate spans; windows that cross a factor's boundary are looked
-up one by one, so no window is missed. Passages add their new windows to the index once their document is done.
+Reference blocks (see `routing`) hold whole documents, and, across blocks, the passages that have a gram in common. In
+each block, documents come in the order of their ids, and each is factored greedily against what smaller documents have
+put into the block's index: seed by the index of 50-word windows, compare the words, extend as far as they agree, go on
+behind the factor. Factors of at least a window's length are duplicate spans; windows that cross a factor's boundary are
+looked up one by one, so no window is missed. Documents add their new windows to the index once they are done.
 
 Null texts are empty; empty texts and texts shorter than a window lose nothing. A null doc_id neither supplies nor
-loses words. Rows that repeat a doc_id count as one document's: they lose nothing to each other. Extra columns are
-ignored; an empty table gives an empty result.
+loses words. Rows that repeat a doc_id count as one document's: they lose nothing to each other (where their texts
+differ, a place that repeats a smaller document in one goes in all of them). Extra columns are ignored; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from . import routing
 from . import textkit as K
 from .common import table
 
-WINDOW, GRAM = 50, 25
+WINDOW, GRAMS = 50, (25, 43, 50)
 SCHEMA = "doc_id long, n_words long, n_removed long, kept_sha256 string"
 
 
@@ -35,58 +36,72 @@ def _units(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 def _cutter(text: bytes):
     words = text.split()
-    return lambda lo, hi: b" ".join(words[lo:hi])
+    return lambda lo, hi: b" ".join(words[lo:hi]) if hi <= len(words) else b""
 
 
-def factor(words: list[bytes], seeds: list[int], index: dict, window: int) -> list[tuple[int, int]]:
-    """Greedy factors (start, length) of at least `window` words of a passage. seeds: hashes of its windows."""
-    out, i = [], 0
-    while i < len(seeds):
-        hit = index.get(seeds[i])
+def factor(words: list[bytes], places: list[int], seeds: list[int], index: dict, window: int) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]:
+    """Greedy factors (start, length) of at least `window` words, and the windows (seed, start) that lie in none.
+
+    places: starts of the windows that may be in the index, seeds: their hashes. index: seed -> [(words, start)].
+    """
+    out, fresh, free = [], [], 0
+    for i, seed in zip(places, seeds, strict=True):
+        if i < free:
+            continue
+        own = words[i : i + window]
+        hit = next(((ref, at) for ref, at in index.get(seed, ()) if ref[at : at + window] == own), None)
         if hit is None:
-            i += 1
+            fresh.append((seed, i))
             continue
         ref, at = hit
         n, most = window, min(len(words) - i, len(ref) - at)
-        if words[i : i + n] != ref[at : at + n]:
-            i += 1
-            continue
+        while n + 32 <= most and words[i + n : i + n + 32] == ref[at + n : at + n + 32]:
+            n += 32
         while n < most and words[i + n] == ref[at + n]:
             n += 1
         out.append((i, n))
-        i += n - window + 1  # the next windows cross the factor's end: looked up one by one
-    return out
+        free = i + n - window + 1  # the next windows cross the factor's end: looked up one by one
+    return out, fresh
 
 
-def _kernel(parts, gram, doc, lo, count, window: int = WINDOW) -> np.ndarray:
+def _kernel(parts, doc, lo, count, window: int = WINDOW) -> np.ndarray:
     data, offsets = K.joined(parts)
     starts, ends, first = K.words(data, offsets)
     h = K.prefix(K.word_hashes(data, starts, ends))
-    begin = np.repeat(first[:-1], count) + np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
-    seeds = K.slices(h, begin, begin + window).tolist()
-    flags = np.zeros(len(seeds), bool)
-    index: dict = {}
+    part, place = routing._spread(count)
+    begin = first[part] + place
+    seeds = K.slices(h, begin, begin + window)
+    order = np.argsort(seeds, kind="stable")
+    new = np.flatnonzero(routing._firsts(seeds[order]))
+    size = np.diff(np.append(new, len(seeds)))
+    twice = np.zeros(len(seeds), bool)
+    twice[order] = np.repeat(size > 1, size)  # others are neither repeats nor sources
+    flags, at = np.zeros(len(seeds), bool), np.cumsum(count) - count
+    index: dict[int, list] = {}
     waiting: list = []
-    at, last = 0, (None, None)
-    for i, (g, d, n) in enumerate(zip(gram.tolist(), doc.tolist(), count.tolist(), strict=True)):
-        if (g, d) != last:
-            if g != last[0]:
-                index.clear()
-            else:
-                for w, s in waiting:
-                    for k, x in enumerate(s):
-                        index.setdefault(x, (w, k))
+    last = None
+    for i in np.argsort(doc, kind="stable").tolist():
+        mine = slice(at[i], at[i] + count[i])
+        places = np.flatnonzero(twice[mine])
+        if not len(places):
+            continue
+        if doc[i] != last:
+            for words, fresh in waiting:
+                for seed, k in fresh:
+                    held = index.setdefault(seed, [])
+                    if all(ref[x : x + window] != words[k : k + window] for ref, x in held):
+                        held.append((words, k))
             waiting.clear()
-            last = g, d
-        words, own = parts[i].split(), seeds[at : at + n]
-        for start, length in factor(words, own, index, window):
-            flags[at + start : at + start + length - window + 1] = True
-        waiting.append((words, own))
-        at += n
+            last = doc[i]
+        words = parts[i].split()
+        factors, fresh = factor(words, places.tolist(), seeds[mine][places].tolist(), index, window)
+        for start, length in factors:
+            flags[at[i] + start : at[i] + start + length - window + 1] = True
+        waiting.append((words, fresh))
     return flags
 
 
-KIND = routing.Kind(WINDOW, GRAM, _units, _cutter, _kernel, within=False)
+KIND = routing.Kind(WINDOW, GRAMS, _units, _cutter, K.word_slices, _kernel, within=False)
 
 
 def drop_repeats(docs: DataFrame) -> DataFrame:

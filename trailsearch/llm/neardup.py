@@ -1,15 +1,20 @@
 """N-gram Jaccard join by a MinHash LSH forest with exact verification.
 
-1. A document's set of hashed five-word shingles gets a signature of `TREES` x depth minimum hashes. Documents with
-   equal sets are one node (copies need no pairs).
-2. Each tree holds the nodes' label prefixes in order. Starting from the longest, prefixes are shortened until the
-   target recall at the similarity threshold is reached; nodes that share a prefix of that length in some tree are
-   candidates. They are not paired: each is linked to the least node of its prefix, and the connected components of
-   these links hold all candidate pairs.
-3. The nodes of a component come together once, large components in tiles (pairs of blocks of bounded size), and all
-   pairs are verified exactly on the shingle sets. Tiles give counts per node and a spanning forest of the verified
-   links, never pairs, so nothing grows with the square of a group.
-4. Components of the verified links are the classes.
+1. A document's set of hashed five-word shingles gets TREES labels of LONGEST minimum hashes, a byte each. Documents with
+   equal sets (by 128 bits) are one node; copies need no pairs.
+2. The labels of a tree in sorted order are its prefix trie: neighbours in the order share their longest common prefix,
+   and the nodes below a trie node lie side by side. One range-partitioned sort of all trees finds the groups that share
+   a prefix of the least useful length; stretches are cut anywhere, and joined over the cuts.
+3. In each group, pairs are matched at the prefix they share, if their labels agree often enough over all trees that
+   they may reach the threshold (an estimate far below it; no pair is judged by it). A group hands on a spanning forest
+   of its matches, the deepest first, so that links of any prefix length connect what is matched at that length.
+4. Prefixes are shortened adaptively, all trees together, from LONGEST on: a pair of similarity s is matched at length d
+   with probability 1 - (1 - s**d)**TREES, so the matches found tell how many there must be; it ends when the share found
+   reaches the target recall. One pair at the threshold is always assumed, so without matches the prefix is shortened
+   until the target holds for each single pair.
+5. The components of the links hold all candidate pairs. The nodes of a component come together once, large ones in tiles
+   (pairs of blocks of bounded size), and all pairs are verified exactly on the shingle sets. Tiles give counts per node
+   and a spanning forest of the verified links, never pairs. Components of the verified links are the classes.
 
 Words are the stretches between blanks; texts of one to four words have one shingle of all their words. Null and empty
 texts have none and are classes of their own without links. Null doc_ids are left out, repeated rows are copies;
@@ -22,6 +27,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,27 +39,49 @@ from .graph import components
 SHINGLE, SIMILARITY = 5, 0.8
 TREES, LONGEST, RECALL = 24, 8, 0.9999
 BLOCK = 512
+#: Nodes below one trie node that are matched pair by pair; in larger groups each is linked to its neighbours in the order.
+GROUP = 512
+#: Pairs whose labels agree in a share this far below the threshold are no matches (over six standard deviations).
+SLACK = 0.2
+
+
+def found_at(depth: int, similarity: float, trees: int = TREES) -> float:
+    """Probability that a pair shares a prefix of this length in some tree."""
+    return 1 - (1 - similarity**depth) ** trees
 
 
 def depth_for(recall: float = RECALL, trees: int = TREES, similarity: float = SIMILARITY, longest: int = LONGEST) -> int:
-    """The longest prefix at which a pair of the given similarity meets in some tree with at least that probability."""
+    """The longest prefix at which each single pair of the given similarity is found with at least that probability."""
     depth = longest
-    while depth > 1 and 1 - (1 - similarity**depth) ** trees < recall:
+    while depth > 1 and found_at(depth, similarity, trees) < recall:
         depth -= 1
     return depth
 
 
+def shortened(matches: list[tuple[int, float, int]], recall: float = RECALL, similarity: float = SIMILARITY) -> tuple[int, float]:
+    """The prefix length at which the target recall is reached, and the recall there. matches: (length, estimated
+    similarity, number of matches that share a prefix of that length)."""
+    for depth in range(LONGEST, 0, -1):
+        have, need = 1.0, 1 / found_at(depth, similarity)
+        for d, s, n in matches:
+            if d >= depth and s >= similarity - SLACK / 4:
+                have, need = have + n, need + n / found_at(depth, max(s, similarity))
+        if have / need >= recall or depth <= depth_for(recall, TREES, similarity):
+            break
+    return depth, have / need
+
+
 def shingle_sets(texts: list[bytes], n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
     """Sorted distinct shingle hashes of each text in a row, and where each text's begin (one more at the end)."""
     data, offsets = K.joined(texts)
     starts, ends, first = K.words(data, offsets)
-    h = K.prefix(K.word_hashes(data, starts, ends))
+    h = K.word_hashes(data, starts, ends)
     sizes = np.diff(first)
     count = np.where(sizes >= n, sizes - n + 1, np.minimum(sizes, 1))
     doc = np.repeat(np.arange(len(texts)), count)
     lo = first[doc] + np.arange(len(doc)) - np.repeat(np.cumsum(count) - count, count)
     hi = np.minimum(lo + n, first[doc + 1])
-    s = K.slices(h, lo, hi)
+    s = K.run_hashes(h, lo, hi, n)
     order = np.lexsort((s, doc))
     s, doc = s[order], doc[order]
     new = np.ones(len(s), bool)
@@ -61,33 +90,27 @@ def shingle_sets(texts: list[bytes], n: int = SHINGLE) -> tuple[np.ndarray, np.n
     return s, np.searchsorted(doc, np.arange(len(texts) + 1))
 
 
-def set_hash(s: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """One number per set, from the sum and the exclusive-or of its members' mixed hashes and its size."""
-    m = K.mix(s + np.uint64(0x51ED270B))
-    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(m)))
-    odd = np.concatenate((np.zeros(1, np.uint64), np.bitwise_xor.accumulate(m))) if len(m) else np.zeros(1, np.uint64)
-    return K.mix((total[at[1:]] - total[at[:-1]]) ^ K.mix(odd[at[1:]] ^ odd[at[:-1]]) ^ np.diff(at).astype(np.uint64))
+def set_ids(s: np.ndarray, at: np.ndarray) -> list[bytes]:
+    """128 bits per set: its members are sorted, so their bytes are its own."""
+    return [xxhash.xxh3_128_digest(s[a:b].tobytes()) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
 
 
-def prefix_keys(s: np.ndarray, at: np.ndarray, depth: int, trees: int = TREES) -> np.ndarray:
-    """For each set and tree the hash of the first `depth` minimum hashes; sets must not be empty."""
+def labels(s: np.ndarray, at: np.ndarray, trees: int = TREES, longest: int = LONGEST) -> np.ndarray:
+    """For each set its labels in all trees, a byte per minimum hash; sets must not be empty."""
     rng = np.random.Generator(np.random.PCG64(77))
     half = (s >> np.uint64(32)).astype(np.uint32) ^ s.astype(np.uint32)
-    out = np.zeros((len(at) - 1, trees), np.uint64)
-    for tree in range(trees):
-        key = np.full(len(at) - 1, tree, np.uint64)
-        for _ in range(depth):
-            a, b = (int(x) | 1 for x in rng.integers(1, 1 << 32, 2))
-            x = half * np.uint32(a) + np.uint32(b)
-            x ^= x >> np.uint32(15)
-            x *= np.uint32(0x2C1B3C6D)
-            key = K.mix(key * np.uint64(0x9E3779B97F4A7C15) + np.minimum.reduceat(x, at[:-1]).astype(np.uint64))
-        out[:, tree] = key
+    out = np.zeros((len(at) - 1, trees * longest), np.uint8)
+    for j in range(trees * longest):
+        a, b = (int(x) | 1 for x in rng.integers(1, 1 << 32, 2))
+        x = half * np.uint32(a) + np.uint32(b)
+        x ^= x >> np.uint32(15)
+        x *= np.uint32(0x2C1B3C6D)
+        out[:, j] = K.mix(np.minimum.reduceat(x, at[:-1]).astype(np.uint64)) >> np.uint64(56)
     return out
 
 
-def signatures(docs: DataFrame, depth: int) -> DataFrame:
-    """(doc_id, node, n, keys): node is the hash of the shingle set, keys the prefixes in all trees (none if it is empty)."""
+def signatures(docs: DataFrame) -> DataFrame:
+    """(doc_id, node, n, labels): node stands for the shingle set; labels are empty if it is."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -95,13 +118,169 @@ def signatures(docs: DataFrame, depth: int) -> DataFrame:
             for a, b in K.chunks(texts):
                 s, at = shingle_sets(texts[a:b])
                 full = np.flatnonzero(np.diff(at) > 0)
-                keys = prefix_keys(s, np.concatenate((at[full], [len(s)])), depth) if len(full) else np.zeros((0, TREES), np.uint64)
-                sizes = np.zeros(b - a, np.int32)
-                sizes[full] = TREES
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32()), pa.array(keys.ravel().view(np.int64)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(set_hash(s, at).view(np.int64)), pa.array(np.diff(at)), lists], names=["doc_id", "node", "n", "keys"])
+                found = [b""] * (b - a)
+                for i, x in zip(full.tolist(), labels(s, np.append(at[full], len(s))) if len(full) else (), strict=True):
+                    found[i] = x.tobytes()
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(set_ids(s, at), pa.binary()), pa.array(np.diff(at)), pa.array(found, pa.binary())], names=["doc_id", "node", "n", "labels"])
+
+    return docs.mapInArrow(trimmed(run), "doc_id long, node binary, n long, labels binary")
+
+
+def _matrix(column, width: int) -> np.ndarray:
+    """A binary column whose values all have `width` bytes."""
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, width)
+
+
+def _shared(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Length of the common prefix of labels, row by row."""
+    return np.cumprod(x == y, axis=1, dtype=np.int8).sum(1)
+
+
+def trie_groups(nodes: DataFrame, least: int) -> DataFrame:
+    """nodes: (node, labels). (kind, id, tree, label, a, b, depth): kind 0 links neighbours a and b of a large group,
+    1 says that node a is in group `id`, 2 is the first or last row of a stretch, in the order of ids.
+
+    All rows (tree, label, node) in order, cut into stretches of equal size wherever that falls.
+    """
+    rows = nodes.select("node", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(TREES - 1)), lambda t: F.substring("labels", t * LONGEST + 1, F.lit(LONGEST)))).alias("tree", "label"))
+    rows = rows.repartitionByRange("tree", "label", "node").sortWithinPartitions("tree", "label", "node").select("tree", "label", "node")
+    names, kinds = ["kind", "id", "tree", "label", "a", "b", "depth"], [pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int32()]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = TaskContext.get().partitionId()
+        group, out = part << 32, []
+        tree, label, node = np.zeros(0, np.int32), np.zeros((0, LONGEST), np.uint8), []
+        chained, last = False, None  # whether the group that is held began as a large one
+
+        def settle(lo: int, hi: int, large: bool) -> None:
+            nonlocal group
+            if large or hi - lo > GROUP:
+                depth = _shared(label[lo : hi - 1], label[lo + 1 : hi]).tolist()
+                out.extend((0, None, None, None, node[i], node[i + 1], d) for i, d in zip(range(lo, hi - 1), depth, strict=True))
+            elif hi - lo > 1:
+                group += 1
+                out.extend((1, group, None, label[i].tobytes(), node[i], None, None) for i in range(lo, hi))
+
+        def told() -> pa.RecordBatch:
+            got = [pa.array(x, k) for x, k in zip(zip(*out, strict=True) if out else [[]] * 7, kinds, strict=True)]
+            out.clear()
+            return pa.RecordBatch.from_arrays(got, names=names)
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            new = batch.column(0).to_numpy(), _matrix(batch.column(1), LONGEST), batch.column(2).to_pylist()
+            if last is None:
+                out.append((2, part * 2, int(new[0][0]), new[1][0].tobytes(), new[2][0], None, None))
+            last = int(new[0][-1]), new[1][-1].tobytes(), new[2][-1]
+            tree, label, node = np.concatenate((tree, new[0])), np.concatenate((label, new[1])), node + new[2]
+            joined = (tree[1:] == tree[:-1]) & (label[1:, :least] == label[:-1, :least]).all(1)
+            edge = [0, *(np.flatnonzero(~joined) + 1).tolist()]
+            for lo, hi in zip(edge[:-1], edge[1:], strict=True):
+                settle(lo, hi, chained and lo == 0)
+            chained = chained and len(edge) == 1
+            keep = edge[-1]
+            if chained or len(node) - keep > GROUP:
+                settle(keep, len(node), True)
+                chained, keep = True, len(node) - 1
+            tree, label, node = tree[keep:], label[keep:], node[keep:]
+            yield told()
+        if last is not None:
+            settle(0, len(node), chained)
+            out.append((2, part * 2 + 1, *last, None, None))
+            yield told()
+
+    return rows.mapInArrow(trimmed(run), "kind int, id long, tree int, label binary, a binary, b binary, depth int")
+
+
+def _over_cuts(groups: DataFrame, least: int) -> list[tuple[bytes, bytes, int]]:
+    """Links between the last row of a stretch and the first of the next: two rows per task come to the driver."""
+    ends = groups.where("kind = 2").orderBy("id").select("tree", "label", "a").collect()
+    links = []
+    for x, y in zip(ends[1:-1:2], ends[2::2], strict=True):
+        depth = next((k for k in range(LONGEST) if x["label"][k] != y["label"][k]), LONGEST)
+        if x["tree"] == y["tree"] and depth >= least:
+            links.append((bytes(x["a"]), bytes(y["a"]), depth))
+    return links
+
+
+def forest(label: np.ndarray, every: np.ndarray, sizes: np.ndarray, loose: float) -> list[tuple[int, int, int, float]]:
+    """(i, j, shared prefix, estimate) of a spanning forest of each group's matches, deepest first. label: the labels in
+    the group's tree, every: those in all trees; groups lie one behind the other."""
+    at = np.cumsum(sizes) - sizes
+    n = sizes * (sizes - 1) // 2
+    out = []
+    for a, b in K.chunks_of(n, 1 << 17):
+        pairs = [np.triu_indices(k, 1) for k in sizes[a:b].tolist()]
+        i = np.concatenate([x + o for (x, _), o in zip(pairs, at[a:b].tolist(), strict=True)])
+        j = np.concatenate([y + o for (_, y), o in zip(pairs, at[a:b].tolist(), strict=True)])
+        alike = (every[i] == every[j]).mean(1)
+        depth = _shared(label[i], label[j])
+        good = np.flatnonzero(alike >= loose)
+        good = good[np.lexsort((j[good], i[good], -depth[good], np.repeat(np.arange(b - a), n[a:b])[good]))]
+        root: dict[int, int] = {}
+
+        def find(x: int, root=root) -> int:
+            while root.get(x, x) != x:
+                root[x] = root.get(root[x], root[x])
+                x = root[x]
+            return x
+
+        left = dict(zip(range(a, b), (sizes[a:b] - 1).tolist(), strict=True))
+        for x, y, d, s, g in zip(i[good].tolist(), j[good].tolist(), depth[good].tolist(), alike[good].tolist(), (np.repeat(np.arange(a, b), n[a:b])[good]).tolist(), strict=True):
+            if left[g]:  # else all of the group are joined
+                p, q = find(x), find(y)
+                if p != q:
+                    root[max(p, q)] = min(p, q)
+                    left[g] -= 1
+                    out.append((x, y, d, s))
+    return out
 
-    return docs.mapInArrow(trimmed(run), "doc_id long, node long, n long, keys array<long>")
+
+def _matched(members: DataFrame, nodes: DataFrame, loose: float) -> DataFrame:
+    """(a, b, depth, alike) of the forests of all groups."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+
+        def settle(part: pa.Table) -> pa.RecordBatch:
+            part = part.combine_chunks()
+            group, node = part.column(0).to_numpy(), part.column(2).to_pylist()
+            sizes = np.diff(np.append(np.flatnonzero(np.append(True, group[1:] != group[:-1])), len(group)))
+            found = [(node[i], node[j], d, s) for i, j, d, s in forest(_matrix(part.column(1), LONGEST), _matrix(part.column(3), TREES * LONGEST), sizes, loose) if node[i] != node[j]]
+            return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*found, strict=True) if found else [[]] * 4, (pa.binary(), pa.binary(), pa.int32(), pa.float64()), strict=True)], names=["a", "b", "depth", "alike"])
+
+        for batch in batches:
+            now = pa.Table.from_batches([batch])
+            held = now if held is None else pa.concat_tables([held, now])
+            group = held.column(0).to_numpy()
+            cut = int(np.searchsorted(group, group[-1])) if len(group) else 0
+            if cut:
+                yield settle(held.slice(0, cut))
+                held = held.slice(cut)
+        if held is not None and held.num_rows:
+            yield settle(held)
+
+    rows = members.select("id", "label", F.col("a").alias("node")).join(nodes, "node").select("id", "label", "node", "labels")
+    return rows.repartition("id").sortWithinPartitions("id").mapInArrow(trimmed(run), "a binary, b binary, depth int, alike double")
+
+
+def candidates(nodes: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> tuple[DataFrame, int, float]:
+    """Links (a, b) whose components hold all candidate pairs, the prefix length that they come from, and the recall
+    reached there by its estimate. nodes: (node, labels)."""
+    least = depth_for(recall, TREES, similarity)
+    groups = checkpointed(trie_groups(nodes, least))
+    spark = nodes.sparkSession
+    chains = groups.where("kind = 0").select("a", "b", "depth")
+    over = _over_cuts(groups, least)
+    if over:
+        chains = chains.unionByName(spark.createDataFrame(over, "a binary, b binary, depth int"))
+    found = _matched(groups.where("kind = 1"), nodes, similarity - SLACK).unionByName(chains.withColumn("alike", F.lit(similarity).cast("double")))
+    once = F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")
+    found = checkpointed(found.select(*once, "depth", "alike").where("a <> b").groupBy("a", "b").agg(F.max("depth").alias("depth"), F.max("alike").alias("alike")))
+    counts = found.groupBy("depth", F.round("alike", 2).alias("alike")).count().collect()  # 8 x 101 rows at most
+    depth, reached = shortened([tuple(r) for r in counts], recall, similarity)
+    return found.where(F.col("depth") >= depth).select("a", "b"), depth, reached
 
 
 def _sets(docs: DataFrame) -> DataFrame:
@@ -110,14 +289,14 @@ def _sets(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = K.utf8(batch.column(1))
-            want = batch.column(2).to_numpy()
+            want = batch.column(2).to_pylist()
             for a, b in K.chunks(texts):
                 s, at = shingle_sets(texts[a:b])
-                ok = np.flatnonzero(set_hash(s, at).view(np.int64) == want[a:b])
+                ok = np.array([i for i, x in enumerate(set_ids(s, at)) if x == want[a + i]], np.int64)
                 take = pa.array(ok + a)
                 yield pa.RecordBatch.from_arrays([*[batch.column(i).take(take) for i in (2, 3, 4, 5)], pa.array([s[at[i] : at[i + 1]].tobytes() for i in ok], pa.binary())], names=["node", "comp", "blocks", "copies", "shingles"])
 
-    return docs.mapInArrow(trimmed(run), "node long, comp long, blocks long, copies long, shingles binary")
+    return docs.mapInArrow(trimmed(run), "node binary, comp binary, blocks long, copies long, shingles binary")
 
 
 def intersections(sets: list[np.ndarray]) -> np.ndarray:
@@ -144,7 +323,7 @@ def intersections(sets: list[np.ndarray]) -> np.ndarray:
     return out.astype(np.int64)
 
 
-def verify_tile(node: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], side: np.ndarray | None, similarity: float) -> tuple[np.ndarray, np.ndarray, list[tuple[int, int]]]:
+def verify_tile(node: list[bytes], copies: np.ndarray, sets: list[np.ndarray], side: np.ndarray | None, similarity: float) -> tuple[np.ndarray, np.ndarray, list[tuple[bytes, bytes]]]:
     """Texts and documents that each node is linked to, and a spanning forest of the links. side: count only pairs across."""
     size = np.array([len(x) for x in sets])
     both = intersections(sets)
@@ -165,7 +344,7 @@ def verify_tile(node: np.ndarray, copies: np.ndarray, sets: list[np.ndarray], si
         a, b = find(int(i)), find(int(j))
         if a != b:
             root[max(a, b)] = min(a, b)
-            forest.append((int(node[i]), int(node[j])))
+            forest.append((node[i], node[j]))
     return linked.sum(1), linked @ copies, forest
 
 
@@ -187,17 +366,17 @@ def _tiles(sets: DataFrame, similarity: float) -> DataFrame:
                     seen.setdefault(r[4], r)
                 rows = list(seen.values())
                 if len(rows) > 1:
-                    node = np.array([r[4] for r in rows])
+                    node = [r[4] for r in rows]
                     side = np.array([r[3] for r in rows]) if i != j else None
                     texts, docs, forest = verify_tile(node, np.array([r[5] for r in rows]), [np.frombuffer(r[6], np.uint64) for r in rows], side, similarity)
                     for k in np.flatnonzero(texts).tolist():
-                        for o, x in zip(out, (int(node[k]), None, int(texts[k]), int(docs[k])), strict=True):
+                        for o, x in zip(out, (node[k], None, int(texts[k]), int(docs[k])), strict=True):
                             o.append(x)
                     for a, b in forest:
                         for o, x in zip(out, (a, b, None, None), strict=True):
                             o.append(x)
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], names=["node", "other", "texts", "docs"])
+            return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, (pa.binary(), pa.binary(), pa.int64(), pa.int64()), strict=True)], names=["node", "other", "texts", "docs"])
 
         for batch in batches:
             for r in zip(*[c.to_pylist() for c in batch.columns], strict=True):
@@ -207,7 +386,7 @@ def _tiles(sets: DataFrame, similarity: float) -> DataFrame:
         if held:
             yield settle()
 
-    return dealt.repartition("comp", "i", "j").sortWithinPartitions("comp", "i", "j").mapInArrow(trimmed(run), "node long, other long, texts long, docs long")
+    return dealt.repartition("comp", "i", "j").sortWithinPartitions("comp", "i", "j").mapInArrow(trimmed(run), "node binary, other binary, texts long, docs long")
 
 
 def jaccard_classes(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
@@ -217,11 +396,10 @@ def jaccard_classes(docs: DataFrame, similarity: float = SIMILARITY, recall: flo
     different shingle sets among them.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id IS NOT NULL")
-    signed = checkpointed(signatures(docs, depth_for(recall, TREES, similarity)))
+    signed = checkpointed(signatures(docs))
     nodes = signed.where("n > 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
-    keys = signed.where("n > 0").join(nodes.select("node", F.col("first_id").alias("doc_id")), ["node", "doc_id"], "left_semi").select("node", F.explode("keys").alias("key"))
-    hubs = keys.groupBy("key").agg(F.min("node").alias("hub"), F.max("node").alias("most")).where("hub < most").select("key", "hub")
-    links = keys.join(hubs, "key").where("node <> hub").select(F.col("node").alias("a"), F.col("hub").alias("b"))
+    one_each = signed.where("n > 0").join(nodes.select("node", F.col("first_id").alias("doc_id")), ["node", "doc_id"], "left_semi").select("node", "labels")
+    links, _, _ = candidates(one_each, similarity, recall)
     near = components(links)
     near = checkpointed(near.unionByName(near.select(F.col("root").alias("node"), "root")).distinct())
     blocks = near.groupBy("root").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("blocks"))

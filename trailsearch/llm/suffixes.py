@@ -1,14 +1,16 @@
 """Suffix-array dedup: two-stage suffix sorting in blocks, then adjacent common prefixes.
 
-A block (see `routing`) holds all passages that have a gram; its suffixes are sorted in two stages. Directly sorted
-are only suffixes smaller than their successors (here to the depth that a repeat needs); all others are induced by
-one scan over the 256 buckets of first bytes: when a bucket's order is known, each of its suffixes puts its
-predecessor, if that is a larger one, at the next place of its own bucket. Neighbours in the array with a common
-prefix of at least a window's length form classes of equal windows; all but the earliest of a class repeat.
+A block (see `routing`) holds stretches of whole documents, and, across blocks, the passages that have a gram in common;
+its suffixes are sorted in two stages. Directly sorted are only suffixes smaller than their successors (here to the
+depth that a repeat needs); all others are induced by one scan over the 256 buckets of first bytes: when a bucket's
+order is known, each of its suffixes puts its predecessor, if that is a larger one, at the next place of its own bucket.
+Neighbours in the array with a common prefix of at least a window's length form classes of equal windows; all but the
+earliest of a class repeat.
 
 Null texts are empty; texts shorter than a window lose nothing. A null doc_id neither supplies nor loses bytes. Rows
-that repeat a doc_id count as one document's: equal places are not earlier than each other. Extra columns are
-ignored; an empty table gives an empty result. Removal may cut a character; the text form drops such fragments.
+that repeat a doc_id count as one document's: equal places are not earlier than each other (where their texts differ, a
+place that is a repeat in one goes in all of them). Extra columns are ignored; an empty table gives an empty result.
+Removal may cut a character; the text form drops such fragments.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from . import routing
 from . import textkit as K
 from .common import table
 
-WINDOW, GRAM = 100, 36
+WINDOW, GRAMS = 100, (36, 88, 100)
 SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
 
@@ -34,14 +36,24 @@ def _units(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return K.byte_units(np.frombuffer(b"".join(texts), np.uint8)), first
 
 
-def smaller_than_next(t: np.ndarray) -> np.ndarray:
-    """Marks suffixes that are smaller than the one after them; the last is larger than the empty one."""
+def _cutter(text: bytes):
+    return lambda lo, hi: text[lo:hi] if hi <= len(text) else b""
+
+
+def _sliced(text: bytes, limit: int, overlap: int):
+    for lo in range(0, max(1, len(text) - overlap), limit):
+        yield lo, text[lo : lo + limit + overlap]
+
+
+def runs_ahead(t: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each place how many equal bytes begin there, and whether its suffix is smaller than the one after it (the
+    last one is larger than the empty one)."""
     n = len(t)
     up = np.zeros(n, np.int8)
     up[:-1] = np.sign(t[1:].astype(np.int16) - t[:-1])
     decided = np.where(up != 0, np.arange(n), n)
     nearest = np.minimum.accumulate(decided[::-1])[::-1]
-    return (nearest < n) & (up[np.minimum(nearest, n - 1)] > 0)
+    return np.minimum(nearest + 1, n) - np.arange(n), (nearest < n) & (up[np.minimum(nearest, n - 1)] > 0)
 
 
 def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
@@ -49,13 +61,17 @@ def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
     n = len(t)
     if not n:
         return np.zeros(0, np.int64)
-    small = smaller_than_next(t)
+    ahead, small = runs_ahead(t)
     padded = np.concatenate((t, np.zeros(depth, np.uint8)))
     direct = np.flatnonzero(small)
     rows = np.lib.stride_tricks.sliding_window_view(padded, depth)[direct]
     # a longer suffix sorts behind its own padding: zero bytes at the very end compare as equal, which is harmless
     direct = direct[np.argsort(np.ascontiguousarray(rows).view(f"S{depth}").ravel(), kind="stable")]
+    del rows
     edge = np.searchsorted(t[direct], np.arange(257))
+    alike = np.flatnonzero(~small & (ahead > depth))  # larger ones that begin with `depth` equal bytes: any order will do
+    alike = alike[np.argsort(t[alike], kind="stable")]
+    alike_edge = np.searchsorted(t[alike], np.arange(257))
     waiting: list[list[np.ndarray]] = [[] for _ in range(256)]
     waiting[t[-1]].append(np.array([n - 1]))
     order: list[np.ndarray] = []
@@ -63,11 +79,13 @@ def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
         larger = waiting[c]
         run = np.concatenate(larger) if larger else np.zeros(0, np.int64)
         whole = [run]
-        while len(run):  # predecessors with the same byte follow in the same bucket
+        for _ in range(depth - 1):  # predecessors with the same byte follow in the same bucket
+            if not len(run):
+                break
             before = run[run > 0] - 1
             run = before[(t[before] == c) & ~small[before]]
             whole.append(run)
-        bucket = np.concatenate((*whole, direct[edge[c] : edge[c + 1]]))
+        bucket = np.concatenate((*whole, alike[alike_edge[c] : alike_edge[c + 1]], direct[edge[c] : edge[c + 1]]))
         if not len(bucket):
             continue
         order.append(bucket)
@@ -98,29 +116,28 @@ def common_prefix_at_least(t: np.ndarray, sa: np.ndarray, depth: int) -> np.ndar
     return out
 
 
-def _kernel(parts, gram, doc, lo, count, window: int = WINDOW) -> np.ndarray:
+def _kernel(parts, doc, lo, count, window: int = WINDOW) -> np.ndarray:
     t = np.frombuffer(b"".join(parts), np.uint8)
     begin = np.zeros(len(parts), np.int64)
     np.cumsum([len(p) for p in parts[:-1]], out=begin[1:])
-    places = np.repeat(begin, count) + np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
+    part, place = routing._spread(count)
+    places, start, owner = begin[part] + place, lo[part] + place, doc[part]
+    by = np.lexsort((start, owner))
     rank = np.full(len(t), -1, np.int64)  # order of the windows by (document, start)
-    start = np.repeat(lo, count) + places - np.repeat(begin, count)
-    by = np.lexsort((start, np.repeat(doc, count)))
-    same = np.concatenate(([False], (np.repeat(doc, count)[by][1:] == np.repeat(doc, count)[by][:-1]) & (start[by][1:] == start[by][:-1])))
-    rank[places[by]] = np.cumsum(~same)
+    rank[places[by]] = np.cumsum(routing._firsts(owner[by], start[by]))
     sa = suffix_array(t, window)
     classes = np.cumsum(~common_prefix_at_least(t, sa, window)) - 1
     valid = rank[sa] >= 0
     sa, classes = sa[valid], classes[valid]
     out = np.zeros(len(t), bool)
     if len(sa):
-        first = np.flatnonzero(np.concatenate(([True], classes[1:] != classes[:-1])))
-        least = np.repeat(np.minimum.reduceat(rank[sa], first), np.diff(np.concatenate((first, [len(sa)]))))
+        first = np.flatnonzero(routing._firsts(classes))
+        least = np.repeat(np.minimum.reduceat(rank[sa], first), np.diff(np.append(first, len(sa))))
         out[sa[rank[sa] > least]] = True
     return out[places]
 
 
-KIND = routing.Kind(WINDOW, GRAM, _units, lambda text: lambda lo, hi: text[lo:hi], _kernel, within=True)
+KIND = routing.Kind(WINDOW, GRAMS, _units, _cutter, _sliced, _kernel, within=True)
 
 
 def _kept(text: bytes, runs: np.ndarray) -> tuple[bytes, int, int]:
