@@ -1,156 +1,228 @@
 """Lower bounds between query boxes and the boxes of stored sequences.
 
-Query boxes are the small side: they are fetched in blocks of bounded size and travel to the tasks inside the kernel.
-Where the query is longer than the sequence the roles are swapped, as only the shorter side may be slid.
+Sequences come as packed rows (`packed`) and are judged where they lie. Queries up to a counted limit travel inside the
+kernel and meet all sequences of a batch at once; beyond it, candidate pairs are joined with both sides' packed rows, so
+that nothing is fetched to the driver. Where the query is longer than the sequence the roles are swapped, as only the
+shorter side may be slid.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from dataclasses import dataclass
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import batch as B
 from ..functions import kernels as K
-from .rows import by_sequence, edges, vectors, whole
+from ..functions.batch import Boxes, Query
+from . import packed as P
+from .distance import merge_intervals
 
-#: Query boxes that are held at once; more queries are worked through in blocks.
+#: Query boxes that travel inside the kernel.
 QUERY_BOXES = 50_000
+_ROW = ("begin", "own_lo", "own_hi", "n", "lo", "hi")
+_KINDS = {"string": pa.string(), "long": pa.int64(), "double": pa.float64()}
+
+
+def held_queries(query_boxes: DataFrame, limit: int = QUERY_BOXES) -> list[tuple[str, Query]] | None:
+    """The queries with their boxes, in order of ids; None if they have more than `limit` boxes."""
+    rows = query_boxes.select("seq_id", "start", "n", "lo", "hi").limit(limit + 1).toArrow()
+    if rows.num_rows > limit:
+        return None
+    rows = rows.combine_chunks().sort_by([("seq_id", "ascending"), ("start", "ascending")])
+    out: dict[str, list] = {}
+    for q, n, lo, hi in zip(rows["seq_id"].to_pylist(), rows["n"].to_pylist(), rows["lo"].to_pylist(), rows["hi"].to_pylist(), strict=True):
+        out.setdefault(q, []).append((n, lo, hi))
+    return [(q, Query(np.array([b[0] for b in x], np.int64), np.array([b[1] for b in x]), np.array([b[2] for b in x]))) for q, x in out.items()]
+
+
+def packed_boxes(boxes: DataFrame, reach: int) -> DataFrame:
+    return boxes if P.is_packed(boxes) else P.pack_boxes(boxes, reach)
+
+
+def longest(queries: list[tuple[str, Query]] | None, query_boxes: DataFrame | list) -> int:
+    """Points of the longest query."""
+    if queries is not None:
+        return max((q.points for _, q in queries), default=1)
+    return query_boxes.groupBy("seq_id").agg(F.sum("n").alias("n")).agg(F.max("n")).first()[0] or 1
+
+
+def over(boxes: DataFrame, query_boxes: DataFrame | list[tuple[str, Query]], kernel: Callable, schema: str, candidates: DataFrame | None = None, limit: int = QUERY_BOXES) -> DataFrame:
+    """kernel(sequences, query, numbers of sequences) -> (numbers, further columns): rows (query_id, seq_id, ...) for all
+    pairs, or the candidate pairs (query_id, seq_id). A long sequence gives rows for each of its chunks."""
+    held = query_boxes if isinstance(query_boxes, list) else held_queries(query_boxes, limit)
+    rows = packed_boxes(boxes, P.REACH if P.is_packed(boxes) else max(longest(held, query_boxes), 1))
+    schema = f"query_id string, seq_id string, {schema}"
+    names, kinds = [c.split()[0] for c in schema.split(", ")], [_KINDS[c.split()[1]] for c in schema.split(", ")]
+
+    chosen = candidates is not None
+
+    def told(query_ids, seq_ids, columns) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(x, k) if not isinstance(x, pa.Array) else x for x, k in zip((query_ids, seq_ids, *columns), kinds, strict=True)], names=names)
+
+    def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            b = P.read_boxes(batch.select(list(_ROW)))
+            wanted = None
+            if chosen:
+                flat, at = P.lists(batch.column("wanted"))
+                wanted = flat, np.repeat(np.arange(b.size), np.diff(at))
+            for q, query in held:
+                which = np.arange(b.size) if wanted is None else np.unique(wanted[1][wanted[0] == q])
+                if len(which):
+                    found, *columns = kernel(b, query, which)
+                    if len(found):
+                        yield told(pa.array([q] * len(found)), batch.column("seq_id").take(pa.array(found)), columns)
+
+    def by_pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1)
+                query = next(P.read_queries(row.select([f"q_{c}" for c in _ROW])))
+                found, *columns = kernel(P.read_boxes(row.select(list(_ROW))), query, np.zeros(1, np.int64))
+                if len(found):
+                    yield told(row.column("query_id").take(pa.array(np.zeros(len(found), np.int64))), row.column("seq_id").take(pa.array(np.zeros(len(found), np.int64))), columns)
+
+    if held is not None:
+        if candidates is not None:
+            rows = rows.join(candidates.groupBy("seq_id").agg(F.collect_set("query_id").alias("wanted")), "seq_id")
+        return rows.mapInArrow(together, schema)
+    q = P.pack_boxes(query_boxes.withColumnRenamed("query_id", "seq_id"), 1, 1 << 40).select(F.col("seq_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in _ROW])
+    if candidates is None:  # all pairs are asked for
+        candidates = q.select("query_id").join(rows.select("seq_id").distinct(), F.lit(True))
+    return candidates.select("query_id", "seq_id").distinct().join(q, "query_id").join(rows, "seq_id").mapInArrow(by_pair, schema)
+
+
+def pair_norm(b: Boxes, q: Query, s: int, mode: str = "definition") -> float:
+    """Second bound of a query that is longer than the sequence, or by greedy growth: one pair at a time."""
+    own = b.query(s)
+    short, long = (own, q) if q.points > own.points else (q, own)
+    gap = K.gaps(long.lo[None], long.hi[None], short.lo[:, None], short.hi[:, None])
+    if mode == "greedy":
+        return min(float(K.box_norms_greedy(long.n, g, n)[0].min()) for g, n in zip(gap, short.n.tolist(), strict=True))
+    return float(K.least_norms(long.n, gap, short.n).min())
+
+
+def norms(b: Boxes, q: Query, which: np.ndarray, swap: bool = True, mode: str = "definition") -> np.ndarray:
+    """Second bound of each of the given sequences."""
+    out = np.full(len(which), np.inf)
+    swapped = b.total[which] < q.points
+    if mode == "definition" and not swapped.all():
+        out[~swapped] = B.least_norms(b, q, which[~swapped])
+    for i in np.flatnonzero(swapped if mode == "definition" else np.ones(len(which), bool)).tolist():
+        if swap or not swapped[i]:
+            out[i] = pair_norm(b, q, int(which[i]), mode)
+    return out
+
+
+def sequence_bounds(boxes: DataFrame, query_boxes: DataFrame, candidates: DataFrame | None = None, swap: bool = True, mode: str = "definition", eps: float | None = None, limit: int = QUERY_BOXES) -> DataFrame:
+    """(query_id, seq_id, qlen, slen, bound_gap, bound_norm): both lower bounds of the distance.
+
+    With eps only pairs whose second bound is within it come out, and the second bound is taken where the first one is.
+    Without swap, a sequence shorter than the query has no bound (infinity).
+    """
 
-
-@dataclass(frozen=True)
-class Side:
-    """The boxes of one sequence."""
-
-    n: np.ndarray
-    lo: np.ndarray
-    hi: np.ndarray
-
-    @property
-    def points(self) -> int:
-        return int(self.n.sum())
-
-
-def query_blocks(query_boxes: DataFrame, limit: int = QUERY_BOXES) -> Iterator[dict[str, Side]]:
-    """Queries with their boxes, as many at a time as the limit allows; the number of blocks follows from a count."""
-    rows = query_boxes.select(F.col("seq_id").alias("query_id"), "start", "n", "lo", "hi")
-    rounds = max(1, -(-rows.count() // limit))
-    for r in range(rounds):
-        got = rows.where(F.pmod(F.xxhash64("query_id"), F.lit(rounds)) == r).orderBy("query_id", "start").toArrow().combine_chunks()
-        if not got.num_rows:
-            continue
-        batch = got.to_batches()[0]
-        at = edges(batch, 1)
-        n, lo, hi = batch.column(2).to_numpy(), vectors(batch.column(3)), vectors(batch.column(4))
-        yield {batch.column(0)[int(a)].as_py(): Side(n[a:b], lo[a:b], hi[a:b]) for a, b in zip(at[:-1], at[1:], strict=True)}
-
-
-def _sequences(batches: Iterator[pa.RecordBatch], wanted: bool) -> Iterator[tuple[str, Side, list[str] | None]]:
-    for batch in whole(batches, 1, 4096):
-        at = edges(batch, 1)
-        n, lo, hi = batch.column(2).to_numpy(), vectors(batch.column(3)), vectors(batch.column(4))
-        for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-            yield batch.column(0)[a].as_py(), Side(n[a:b], lo[a:b], hi[a:b]), batch.column(5)[a].as_py() if wanted else None
-
-
-def _over(boxes: DataFrame, query_boxes: DataFrame, kernel, schema: str, candidates: DataFrame | None) -> DataFrame:
-    """kernel(query_id, query, seq_id, sequence) -> rows, for all pairs or the candidate pairs (query_id, seq_id)."""
-    rows, chosen = boxes.select("seq_id", "start", "n", "lo", "hi"), candidates is not None
-    if candidates is not None:
-        rows = rows.join(candidates.groupBy("seq_id").agg(F.collect_set("query_id").alias("wanted")), "seq_id")
-    rows = by_sequence(rows, ["seq_id"], ["start"])
-    names = [c.split()[0] for c in schema.split(", ")]
-    kinds = [{"string": pa.string(), "long": pa.int64(), "double": pa.float64()}[c.split()[1]] for c in schema.split(", ")]
-    out = None
-    for held in query_blocks(query_boxes):
-
-        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
-            found: list[tuple] = []
-            for seq_id, s, wanted in _sequences(batches, chosen):
-                for q in held if wanted is None else sorted(set(wanted) & held.keys()):
-                    found += kernel(q, held[q], seq_id, s)
-                if len(found) > 20_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*found, strict=True), kinds, strict=True)], names=names)
-                    found = []
-            if found:
-                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*found, strict=True), kinds, strict=True)], names=names)
-
-        part = rows.mapInArrow(run, schema)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else boxes.sparkSession.createDataFrame([], schema)
-
-
-def _pair(q: Side, s: Side, swap: bool) -> tuple[Side, Side, str]:
-    """(shorter side, longer side, which side positions lie on)."""
-    return (s, q, "query") if swap and q.points > s.points else (q, s, "data")
-
-
-def sequence_bounds(boxes: DataFrame, query_boxes: DataFrame, candidates: DataFrame | None = None, swap: bool = True, mode: str = "definition") -> DataFrame:
-    """(query_id, seq_id, qlen, slen, bound_gap, bound_norm): both lower bounds of the distance."""
-
-    def kernel(q, query, seq_id, s):
-        short, long, _ = _pair(query, s, swap)
-        gap = K.gaps(long.lo[None], long.hi[None], short.lo[:, None], short.hi[:, None])
-        if mode == "greedy":
-            norm = min(float(K.box_norms_greedy(long.n, g, n)[0].min()) for g, n in zip(gap, short.n.tolist(), strict=True))
+    def kernel(b: Boxes, q: Query, which: np.ndarray):
+        if len(which) < b.size:
+            b, back = b.take(which), which
+            which = np.arange(b.size)
         else:
-            norm = float(K.least_norms(long.n, gap, short.n).min())
-        return [(q, seq_id, query.points, s.points, float(gap.min()), norm)]
+            back = which
+        gap = B.least_gaps(b, q)
+        if eps is not None:
+            which = which[gap <= eps]
+        norm = norms(b, q, which, swap, mode)
+        if eps is not None:
+            which, norm = which[norm <= eps], norm[norm <= eps]
+        own = np.array([b.n[x:y].sum() for x, y in zip(b.own[0][which].tolist(), b.own[1][which].tolist(), strict=True)], np.int64)
+        return back[which], np.full(len(which), q.points), own, gap[which], norm
 
-    return _over(boxes, query_boxes, kernel, "query_id string, seq_id string, qlen long, slen long, bound_gap double, bound_norm double", candidates)
+    rows = over(boxes, query_boxes, kernel, "qlen long, slen long, bound_gap double, bound_norm double", candidates, limit)
+    return rows.groupBy("query_id", "seq_id", "qlen").agg(F.sum("slen").alias("slen"), F.min("bound_gap").alias("bound_gap"), F.min("bound_norm").alias("bound_norm"))
 
 
 def anchors(boxes: DataFrame, query_boxes: DataFrame, mode: str = "definition", candidates: DataFrame | None = None, eps: float | None = None) -> DataFrame:
     """(query_id, qbox, seq_id, side, mbr, gap, dnorm, start, end): every anchor's value and the points that take part.
 
-    mbr counts the boxes of the longer side from 1; with eps only anchors within it come out.
+    mbr counts the boxes of the longer side from 1 (in each chunk of a long sequence); with eps only anchors within it
+    come out.
     """
 
-    def kernel(q, query, seq_id, s):
-        short, long, side = _pair(query, s, True)
-        rows = []
-        for i, (n, lo, hi) in enumerate(zip(short.n.tolist(), short.lo, short.hi, strict=True)):
-            gap = K.gaps(long.lo, long.hi, lo, hi)
-            value, start, end = (K.box_norms_greedy if mode == "greedy" else K.box_norms)(long.n, gap, n)
-            pick = np.flatnonzero(np.isfinite(value) if eps is None else value <= eps)
-            rows += [(q, i + 1, seq_id, side, j + 1, float(gap[j]), float(value[j]), int(start[j]), int(end[j])) for j in pick.tolist()]
-        return rows
-
-    return _over(boxes, query_boxes, kernel, "query_id string, qbox long, seq_id string, side string, mbr long, gap double, dnorm double, start long, end long", candidates)
-
-
-def intervals(boxes: DataFrame, query_boxes: DataFrame, eps_list: list[float], candidates: DataFrame | None = None, involve: str = "argmin") -> DataFrame:
+    def kernel(b: Boxes, q: Query, which: np.ndarray):
+        rows: list[tuple] = []
+        for s in which.tolist():
+            seq = b.query(s)
+            swapped = q.points > seq.points
+            short, long = (seq, q) if swapped else (q, seq)
+            lo, hi = (0, len(q.n)) if swapped else (int(b.own[0][s] - b.first[s]), int(b.own[1][s] - b.first[s]))
+            begin = 0 if swapped else int(b.begin[s])
+            for i, (n, low, high) in enumerate(zip(short.n.tolist(), short.lo, short.hi, strict=True)):
+                gap = K.gaps(long.lo, long.hi, low, high)
+                value, start, end = (K.box_norms_greedy if mode == "greedy" else K.box_norms)(long.n, gap, n)
+                pick = np.flatnonzero(np.isfinite(value) if eps is None else value <= eps)
+                rows += [(s, i + 1, "query" if swapped else "data", j - lo + 1, float(gap[j]), float(value[j]), begin + int(start[j]), begin + int(end[j])) for j in pick.tolist() if lo <= j < hi]
+        return tuple(zip(*rows, strict=True)) if rows else ([],) * 8
+
+    names = "query_id", "qbox", "seq_id", "side", "mbr", "gap", "dnorm", "start", "end"
+    return over(boxes, query_boxes, kernel, "qbox long, side string, mbr long, gap double, dnorm double, start long, end long", candidates).select(*names)
+
+
+def intervals(boxes: DataFrame, query_boxes: DataFrame, eps_list: list[float], candidates: DataFrame | None = None, involve: str = "argmin", chunked: bool = True) -> DataFrame:
     """(query_id, seq_id, eps, side, start, end): merged runs of the points that take part in a value within eps.
 
     involve: 'argmin' the cheapest stretch of each anchor; 'ties' all its equally cheap stretches; 'within' every aligned
     stretch within eps (both take in more points). Where roles are swapped the runs lie on the query, and the whole
-    sequence answers.
+    sequence answers. chunked: whether a sequence may have several rows, whose runs are then joined.
     """
-
-    def kernel(q, query, seq_id, s):
-        short, long, side = _pair(query, s, True)
+    most = max(eps_list)
+
+    def one(b: Boxes, q: Query, s: int) -> tuple[list[tuple[float, int, int]], str]:
+        """Spans of one pair, where the roles are swapped or more than the cheapest stretches count."""
+        seq = b.query(s)
+        swapped = q.points > seq.points
+        short, long = (seq, q) if swapped else (q, seq)
+        begin = 0 if swapped else int(b.begin[s])
+        lo, hi = (0, len(long.n)) if swapped else (int(b.own[0][s] - b.first[s]), int(b.own[1][s] - b.first[s]))
         spans: list[tuple[float, int, int]] = []
         every = K.gaps(long.lo[None], long.hi[None], short.lo[:, None], short.hi[:, None])
-        near = K.least_norms(long.n, every, short.n) <= max(eps_list) + 1e-9
+        near = K.least_norms(long.n, every, short.n) <= most + 1e-9
         for n, gap in zip(short.n[near].tolist(), every[near], strict=True):
             value, start, end = K.box_norms(long.n, gap, n)
-            spans += zip(value.tolist(), start.tolist(), end.tolist(), strict=True)
+            spans += zip(value[lo:hi].tolist(), (begin + start[lo:hi]).tolist(), (begin + end[lo:hi]).tolist(), strict=True)
             if involve != "argmin":
                 x, mean = K.aligned_windows(long.n, gap, n)
                 c = np.concatenate(([0], np.cumsum(long.n)))
                 for at, m in zip(x.tolist(), mean.tolist(), strict=True):
                     inside = value[(c[:-1] >= at) & (c[1:] <= at + n) & (long.n < n)]
                     if involve == "within" or len(inside) and m <= inside.max() + 1e-12 and np.any(np.abs(inside - m) <= 1e-12):
-                        spans.append((m, at + 1, at + n))
-        rows = []
-        for eps in eps_list:
-            runs = K.merged([(a, b) for v, a, b in spans if v <= eps])
-            rows += [(q, seq_id, eps, side, a, b) for a, b in runs]
-            if side == "query" and runs:
-                rows.append((q, seq_id, eps, "data", 1, s.points))
-        return rows
+                        spans.append((m, begin + at + 1, begin + at + n))
+        return spans, "query" if swapped else "data"
 
-    return _over(boxes, query_boxes, kernel, "query_id string, seq_id string, eps double, side string, start long, end long", candidates)
+    def kernel(b: Boxes, q: Query, which: np.ndarray):
+        if len(which) < b.size:
+            b, back = b.take(which), which
+        else:
+            back = which
+        near = np.flatnonzero(B.least_gaps(b, q) <= most + 1e-9)
+        alone = (b.total[near] < q.points) | (involve != "argmin")
+        seq, value, start, end = B.anchored_spans(b, q, near[~alone], most)
+        out = []
+        single = [(s, *one(b, q, s)) for s in near[alone].tolist()]
+        for eps in eps_list:
+            key, a, z = B.merged(seq[value <= eps], start[value <= eps], end[value <= eps])
+            rows = [(key, "data", a, z)]
+            for s, spans, side in single:
+                runs = K.merged([(a, z) for v, a, z in spans if v <= eps])
+                rows.append((np.full(len(runs), s), side, np.array([a for a, _ in runs], np.int64), np.array([z for _, z in runs], np.int64)))
+                if side == "query" and runs:
+                    rows.append((np.array([s]), "data", np.array([1]), b.total[[s]]))
+            out += [(back[k], np.full(len(k), eps), np.full(len(k), side, object), a, z) for k, side, a, z in rows if len(k)]
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else ([],) * 5
+
+    rows = over(boxes, query_boxes, kernel, "eps double, side string, start long, end long", candidates)
+    return merge_intervals(rows, ["query_id", "seq_id", "eps", "side"]) if chunked else rows

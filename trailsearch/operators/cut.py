@@ -43,6 +43,23 @@ def cut(points: DataFrame, pad: float | Sequence[float] = PAD, max_points: int =
     return by_sequence(rows, ["seq_id", "chunk"], ["pos"]).mapInArrow(run, BOXES)
 
 
+def held(queries: DataFrame, pad: float | Sequence[float] = PAD, max_points: int = MAX_POINTS, limit: int = 200_000) -> list | None:
+    """The boxes of a small query set, cut where it is asked from: (query_id, Query); None beyond `limit` points."""
+    from ..functions.batch import Query
+
+    rows = queries.select("seq_id", "pos", "vec").limit(limit + 1).toArrow()
+    if rows.num_rows > limit:
+        return None
+    if not rows.num_rows:
+        return []
+    batch = rows.combine_chunks().sort_by([("seq_id", "ascending"), ("pos", "ascending")]).to_batches()[0]
+    first, x = edges(batch, 1), vectors(batch.column(2))
+    at = np.flatnonzero(K.greedy_cut(x, first, pad, max_points))
+    size, lo, hi = np.diff(np.append(at, len(x))), np.minimum.reduceat(x, at), np.maximum.reduceat(x, at)
+    mine = np.searchsorted(at, first)
+    return [(batch.column(0)[int(first[i])].as_py(), Query(size[a:b], lo[a:b], hi[a:b])) for i, (a, b) in enumerate(zip(mine[:-1].tolist(), mine[1:].tolist(), strict=True))]
+
+
 def cut_packed(packed: DataFrame, dims: int, pad: float = PAD, max_points: int = MAX_POINTS) -> DataFrame:
     """The same cutter as a fold over packed sequences, in the JVM; for sequences of a few hundred points."""
     p = F.col("points")

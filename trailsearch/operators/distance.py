@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -12,9 +12,9 @@ from pyspark.sql.window import Window
 
 from ..functions import kernels as K
 from ..functions.columns import point_distance
-from .rows import by_sequence, edges, vectors, whole
+from . import packed as P
 
-#: Points of queries that are held at once; more queries are worked through in blocks.
+#: Points of queries that travel inside the kernel.
 QUERY_POINTS = 200_000
 
 
@@ -37,63 +37,102 @@ def sequence_join(points: DataFrame, queries: DataFrame) -> DataFrame:
     return full.select("query_id", "seq_id", (F.abs("shift") + 1).alias("offset"), "mean")
 
 
-def query_points(queries: DataFrame, limit: int = QUERY_POINTS) -> Iterator[dict[str, np.ndarray]]:
-    rounds = max(1, -(-queries.count() // limit))
-    for r in range(rounds):
-        got = queries.where(F.pmod(F.xxhash64("seq_id"), F.lit(rounds)) == r).select("seq_id", "pos", "vec").orderBy("seq_id", "pos").toArrow().combine_chunks()
-        if got.num_rows:
-            batch = got.to_batches()[0]
-            at, x = edges(batch, 1), vectors(batch.column(2))
-            yield {batch.column(0)[int(a)].as_py(): x[a:b] for a, b in zip(at[:-1], at[1:], strict=True)}
-
-
-def _over(points: DataFrame, queries: DataFrame, kernel, schema: str, candidates: DataFrame | None) -> DataFrame:
-    rows, chosen = points.select("seq_id", "pos", "vec"), candidates is not None
-    if candidates is not None:
-        rows = rows.join(candidates.groupBy("seq_id").agg(F.collect_set("query_id").alias("wanted")), "seq_id")
-    rows = by_sequence(rows, ["seq_id"], ["pos"])
-    names = [c.split()[0] for c in schema.split(", ")]
-    kinds = [{"string": pa.string(), "long": pa.int64(), "double": pa.float64()}[c.split()[1]] for c in schema.split(", ")]
-    out = None
-    for held in query_points(queries):
-
-        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
-            for batch in whole(batches, 1, 4096):
-                at, x = edges(batch, 1), vectors(batch.column(2))
-                found: list[tuple] = []
-                for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-                    seq_id = batch.column(0)[a].as_py()
-                    for q in held if not chosen else sorted(set(batch.column(3)[a].as_py()) & held.keys()):
-                        found += kernel(q, held[q], seq_id, x[a:b])
-                if found:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found, strict=True), kinds, strict=True)], names=names)
-
-        part = rows.mapInArrow(run, schema)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else points.sparkSession.createDataFrame([], schema)
-
-
-def sequence_distance(points: DataFrame, queries: DataFrame, eps: float | None = None, candidates: DataFrame | None = None) -> DataFrame:
+def held_points(queries: DataFrame, limit: int = QUERY_POINTS) -> list[tuple[str, np.ndarray]] | None:
+    """The queries with their points, in order of ids; None if they have more than `limit` points."""
+    rows = queries.select("seq_id", "pos", "vec").limit(limit + 1).toArrow()
+    if rows.num_rows > limit:
+        return None
+    out: dict[str, list] = {}
+    rows = rows.combine_chunks().sort_by([("seq_id", "ascending"), ("pos", "ascending")])
+    for q, v in zip(rows["seq_id"].to_pylist(), rows["vec"].to_pylist(), strict=True):
+        out.setdefault(q, []).append(v)
+    return [(q, np.array(x, float)) for q, x in out.items()]
+
+
+def _points(batch: pa.RecordBatch, prefix: str = "") -> list[tuple[np.ndarray, int, int]]:
+    """(points, positions before them, positions that the row answers for) of each packed row."""
+    begin, own, points = (batch.column(f"{prefix}{c}").to_numpy() for c in ("begin", "own", "points"))
+    flat, at = P.lists(batch.column(f"{prefix}vecs"))
+    return [(flat[a:z].reshape(n, -1), int(b), int(o)) for a, z, n, b, o in zip(at[:-1].tolist(), at[1:].tolist(), points.tolist(), begin, own, strict=True)]
+
+
+def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], kernel: Callable, schema: str, candidates: DataFrame | None = None, limit: int = QUERY_POINTS) -> DataFrame:
+    """kernel(query, points, positions before them, positions to answer for) -> rows: (query_id, seq_id, ...) for all pairs
+    or the candidate pairs. A long sequence gives rows for each of its chunks; a query longer than a sequence meets it
+    whole. Queries up to a counted number of points travel inside the kernel; beyond it pairs are joined."""
+    held = queries if isinstance(queries, list) else held_points(queries, limit)
+    if not P.is_packed(points):
+        most = max((len(q) for _, q in held), default=1) if held is not None else queries.groupBy("seq_id").count().agg(F.max("count")).first()[0]
+        points = P.pack_points(points, max(most, 1))
+    schema = f"query_id string, seq_id string, {schema}"
+    names, kinds = [c.split()[0] for c in schema.split(", ")], [{"string": pa.string(), "long": pa.int64(), "double": pa.float64()}[c.split()[1]] for c in schema.split(", ")]
+
+    chosen = candidates is not None
+
+    def told(found: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found, strict=True) if found else [[]] * len(kinds), kinds, strict=True)], names=names)
+
+    def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found: list[tuple] = []
+            wanted = batch.column("wanted").to_pylist() if chosen else None
+            for i, (seq_id, (x, begin, own)) in enumerate(zip(batch.column("seq_id").to_pylist(), _points(batch), strict=True)):
+                some = None if wanted is None else set(wanted[i])
+                for q, query in held:
+                    if some is None or q in some:
+                        found += [(q, seq_id, *row) for row in kernel(query, x, begin, own)]
+                if len(found) > 20_000:
+                    yield told(found)
+                    found = []
+            yield told(found)
+
+    def by_pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = zip(batch.column("query_id").to_pylist(), batch.column("seq_id").to_pylist(), strict=True)
+            yield told([(*pair, *row) for pair, (query, _, _), one in zip(ids, _points(batch, "q_"), _points(batch), strict=True) for row in kernel(query, *one)])
+
+    if held is not None:
+        if candidates is not None:
+            points = points.join(candidates.groupBy("seq_id").agg(F.collect_set("query_id").alias("wanted")), "seq_id")
+        return points.mapInArrow(together, schema)
+    q = P.pack_points(queries, 1, 1 << 40).select(F.col("seq_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in ("begin", "own", "points", "vecs")])
+    if candidates is None:  # all pairs are asked for
+        candidates = q.select("query_id").join(points.select("seq_id").distinct(), F.lit(True))
+    return candidates.select("query_id", "seq_id").distinct().join(q, "query_id").join(points, "seq_id").mapInArrow(by_pair, schema)
+
+
+def sequence_distance(points: DataFrame, queries: DataFrame, eps: float | None = None, candidates: DataFrame | None = None, limit: int = QUERY_POINTS) -> DataFrame:
     """(query_id, seq_id, dist, offset): least mean distance over all placements of the shorter on the longer sequence.
 
     With eps only pairs within it come out, and placements are given up as soon as their partial sum is too large.
     """
 
-    def kernel(q, query, seq_id, s):
+    def kernel(query, s, begin, own):
+        s = s[: own + len(query) - 1]
+        if begin and len(s) < len(query):  # the end of a long sequence: nothing fits behind its start
+            return []
         if eps is not None:
             d, at = K.least_mean(query, s, eps)
-            return [(q, seq_id, d, at + 1)] if d <= eps else []
+            return [(d, begin + at + 1)] if d <= eps else []
         means = K.sliding_means(query, s)
         at = int(np.argmin(means))
-        return [(q, seq_id, float(means[at]), at + 1)]
+        return [(float(means[at]), begin + at + 1)]
 
-    return _over(points, queries, kernel, "query_id string, seq_id string, dist double, offset long", candidates)
+    rows = over(points, queries, kernel, "dist double, offset long", candidates, limit)
+    best = F.min(F.struct("dist", "offset")).alias("best")
+    return rows.groupBy("query_id", "seq_id").agg(best).select("query_id", "seq_id", "best.dist", "best.offset")
 
 
-def scan(points: DataFrame, queries: DataFrame, eps_list: list[float], candidates: DataFrame | None = None) -> DataFrame:
-    """(query_id, seq_id, eps, side, start, end): the exact solution interval of every answer, in one pass for all eps."""
+def scan(points: DataFrame, queries: DataFrame, eps_list: list[float], candidates: DataFrame | None = None, chunked: bool = True) -> DataFrame:
+    """(query_id, seq_id, eps, side, start, end): the exact solution interval of every answer, in one pass for all eps.
 
-    def kernel(q, query, seq_id, s):
+    chunked: whether a sequence may have several rows, whose runs are then joined.
+    """
+
+    def kernel(query, s, begin, own):
+        whole, s = len(s), s[: own + len(query) - 1]
+        if begin and len(s) < len(query):
+            return []
         means, k = K.sliding_means(query, s), min(len(query), len(s))
         side = "query" if len(query) > len(s) else "data"
         rows = []
@@ -101,12 +140,14 @@ def scan(points: DataFrame, queries: DataFrame, eps_list: list[float], candidate
             at = np.flatnonzero(means <= eps)
             if len(at):
                 cuts = np.flatnonzero(np.diff(at) > k) + 1
-                rows += [(q, seq_id, eps, side, int(g[0]) + 1, int(g[-1]) + k) for g in np.split(at, cuts)]
+                move = begin if side == "data" else 0
+                rows += [(eps, side, move + int(g[0]) + 1, move + int(g[-1]) + k) for g in np.split(at, cuts)]
                 if side == "query":
-                    rows.append((q, seq_id, eps, "data", 1, len(s)))
+                    rows.append((eps, "data", 1, whole))
         return rows
 
-    return _over(points, queries, kernel, "query_id string, seq_id string, eps double, side string, start long, end long", candidates)
+    rows = over(points, queries, kernel, "eps double, side string, start long, end long", candidates)
+    return merge_intervals(rows, ["query_id", "seq_id", "eps", "side"]) if chunked else rows
 
 
 def merge_intervals(spans: DataFrame, keys: list[str]) -> DataFrame:

@@ -5,6 +5,8 @@ Boxes are written with one column per corner and dimension, so that Parquet's ra
 
 from __future__ import annotations
 
+import math
+from dataclasses import dataclass
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -12,9 +14,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.columns import box_gap_flat
+from ..operators import packed as P
 from ..sources.curves import z_key
 
-LAYOUTS = ("flat", "zorder", "rtree", "grid")
+LAYOUTS = ("flat", "zorder", "rtree", "grid")  # of boxes; `build_packed` stores whole sequences
 #: Up to so many query boxes a look-up is a pushed-down filter and a broadcast; beyond, a join on grid cells.
 LITERAL_BOXES = 64
 BROADCAST_BOXES = 20_000
@@ -60,8 +63,9 @@ def build(boxes: DataFrame, path: str, dims: int, layout: str = "zorder", files:
         rows = rows.withColumn("z", z_order(dims))
         rows = (rows.repartitionByRange(files, "z") if files else rows.repartitionByRange("z")).sortWithinPartitions("z").drop("z")
     elif layout == "grid":
-        rows = rows.withColumn("cell", F.least(F.floor((F.col("lo_0") + F.col("hi_0")) / 2 * cells), F.lit(cells - 1)).cast("int")).repartition("cell").sortWithinPartitions("cell", "lo_0")
-        rows.write.mode("overwrite").partitionBy("cell").parquet(path)
+        cell = F.least(F.greatest(F.floor(F.col("lo_0") * cells), F.lit(0)), F.lit(cells - 1)).cast("int")
+        rows = rows.withColumn("wide", F.col("hi_0") - F.col("lo_0") > 1 / cells).withColumn("cell", cell).repartition("wide", "cell").sortWithinPartitions("wide", "cell", "lo_0")
+        rows.write.mode("overwrite").partitionBy("wide", "cell").parquet(path)
         return
     elif layout == "rtree":
         leaf = tree_leaves(rows, dims, fanout)
@@ -77,36 +81,108 @@ def open_index(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path)
 
 
+@dataclass(frozen=True)
+class Packed:
+    """A stored collection of packed boxes. reach: the most points of a query; chunked: whether some sequence has several
+    rows."""
+
+    rows: DataFrame
+    dims: int
+    reach: int
+    chunked: bool
+
+    def holds(self, points: int) -> None:
+        if self.chunked and points > self.reach:
+            raise ValueError(f"a query of {points} points needs an index built with a reach of at least as many, not {self.reach}")
+
+
+def build_packed(boxes: DataFrame, path: str, dims: int, reach: int = P.REACH, files: int | None = None) -> None:
+    """A row per sequence with all its boxes, and the corners of the whole in columns, clustered along the Z curve."""
+    rows = P.pack_boxes(boxes, reach)
+    ends = [c.alias(f"{s}_{d}") for d in range(dims) for s, c in (("lo", F.array_min(F.filter("lo", lambda x, i, d=d: i % dims == d))), ("hi", F.array_max(F.filter("hi", lambda x, i, d=d: i % dims == d))))]
+    rows = rows.select("*", *ends, F.lit(reach).cast("long").alias("reach")).withColumn("z", z_order(dims))
+    rows = (rows.repartitionByRange(files, "z") if files else rows.repartitionByRange("z")).sortWithinPartitions("z").drop("z")
+    rows.write.mode("overwrite").parquet(path)
+
+
+def open_packed(spark: SparkSession, path: str, dims: int = 3) -> Packed:
+    rows = spark.read.parquet(path)
+    most = rows.agg(F.max("chunk"), F.max("reach")).first()
+    return Packed(rows, dims, most[1] or P.REACH, bool(most[0]))
+
+
+def unpacked(index: Packed) -> DataFrame:
+    """The boxes that each row answers for, flat, as a look-up by boxes needs them."""
+    n = index.dims
+    one = F.posexplode(F.transform(F.sequence(F.lit(0), F.size("n") - 1), lambda i: F.struct(F.get("n", i).alias("n"), F.slice("lo", i * n + 1, n).alias("lo"), F.slice("hi", i * n + 1, n).alias("hi"))))
+    rows = index.rows.select("seq_id", "own_lo", "own_hi", one.alias("i", "b")).where("i >= own_lo AND i < own_hi")
+    corners = [F.col(f"b.{side}")[d].alias(f"{side}_{d}") for d in range(n) for side in ("lo", "hi")]
+    return rows.select("seq_id", (F.col("i") + 1).cast("long").alias("mbr_no"), *corners)
+
+
+def grid_candidates(index: Packed, query_boxes: DataFrame, eps: float) -> DataFrame:
+    """(query_id, seq_id) with a pair of boxes within eps, for a large query set."""
+    return grid_lookup(unpacked(index), asked(query_boxes, index.dims), eps, index.dims).select("query_id", "seq_id").distinct()
+
+
 def near_filter(dims: int, queries: list, eps: float) -> Column:
     """Literal ranges that any box within eps of some query box must meet; reaches the Parquet scan."""
     one = lambda q: reduce(Column.__and__, [(F.col(f"lo_{d}") <= q["hi"][d] + eps) & (F.col(f"hi_{d}") >= q["lo"][d] - eps) for d in range(dims)])
     return reduce(Column.__or__, [one(q) for q in queries])
 
 
-def lookup(index: DataFrame, query_boxes: DataFrame, eps: float, dims: int, cells: int = 8) -> DataFrame:
-    """(query_id, qbox, seq_id, mbr_no, gap) for all pairs of boxes within eps."""
-    q = flat(query_boxes, dims).select(F.col("seq_id").alias("query_id"), F.col("mbr_no").alias("qbox"), *[F.col(f"{s}_{d}").alias(f"q{s}_{d}") for d in range(dims) for s in ("lo", "hi")])
-    count = q.count()
-    index = index.select("seq_id", "mbr_no", *[f"{s}_{d}" for d in range(dims) for s in ("lo", "hi")])
-    if 0 < count <= LITERAL_BOXES:
-        index = index.where(near_filter(dims, query_boxes.select("lo", "hi").collect(), eps))
-    if count <= BROADCAST_BOXES:
-        near = reduce(Column.__and__, [(F.col(f"lo_{d}") <= F.col(f"qhi_{d}") + eps) & (F.col(f"hi_{d}") >= F.col(f"qlo_{d}") - eps) for d in range(dims)])
-        pairs = index.join(F.broadcast(q), near)
-    else:
-        pairs = grid_pairs(index, q, eps, dims, cells)
+def asked(query_boxes: DataFrame, dims: int) -> DataFrame:
+    return flat(query_boxes, dims).select(F.col("seq_id").alias("query_id"), F.col("mbr_no").alias("qbox"), *[F.col(f"{s}_{d}").alias(f"q{s}_{d}") for d in range(dims) for s in ("lo", "hi")])
+
+
+def _meet(dims: int, eps: float) -> Column:
+    return reduce(Column.__and__, [(F.col(f"lo_{d}") <= F.col(f"qhi_{d}") + eps) & (F.col(f"hi_{d}") >= F.col(f"qlo_{d}") - eps) for d in range(dims)])
+
+
+def _with_gap(pairs: DataFrame, eps: float, dims: int) -> DataFrame:
     gap = box_gap_flat([(F.col(f"qlo_{d}"), F.col(f"qhi_{d}")) for d in range(dims)], [(F.col(f"lo_{d}"), F.col(f"hi_{d}")) for d in range(dims)])
     return pairs.select("query_id", "qbox", "seq_id", "mbr_no", gap.alias("gap")).where(F.col("gap") <= eps)
 
 
-def grid_pairs(index: DataFrame, q: DataFrame, eps: float, dims: int, cells: int) -> DataFrame:
-    """Pairs that share a grid cell of the first two dimensions, met once: in the cell of the larger of the low corners."""
-    use = range(min(2, dims))
+def lookup(index: DataFrame, query_boxes: DataFrame, eps: float, dims: int, cells: int = 8) -> DataFrame:
+    """(query_id, qbox, seq_id, mbr_no, gap) for all pairs of boxes within eps."""
+    q = asked(query_boxes, dims)
+    few = query_boxes.select("lo", "hi").limit(LITERAL_BOXES + 1).collect()  # bounded
+    columns = ["seq_id", "mbr_no", *(["wide", "cell"] if "cell" in index.columns else []), *[f"{s}_{d}" for d in range(dims) for s in ("lo", "hi")]]
+    index = index.select(*columns)
+    if 0 < len(few) <= LITERAL_BOXES:
+        index = index.where(near_filter(dims, few, eps))
+        if "cell" in columns:
+            index = index.where(reduce(Column.__or__, [near_cells(q, eps, cells) for q in few]))
+    if len(few) <= LITERAL_BOXES or q.count() <= BROADCAST_BOXES:
+        return _with_gap(index.join(F.broadcast(q), _meet(dims, eps)), eps, dims)
+    return grid_lookup(index, q, eps, dims, cells)
+
+
+def near_cells(q, eps: float, cells: int) -> Column:
+    """Directories of the grid layout that may hold boxes within eps of a query box along the first dimension."""
+    clip = lambda x: min(max(math.floor(x * cells), 0), cells - 1)
+    return (F.col("cell") <= clip(q["hi"][0] + eps)) & (F.col("wide") | (F.col("cell") >= clip(q["lo"][0] - eps) - 1))
+
+
+def grid_lookup(index: DataFrame, q: DataFrame, eps: float, dims: int, cells: int = 8) -> DataFrame:
+    """The look-up of a large query set, by a join on grid cells."""
+    return _with_gap(grid_pairs(index, q, eps, dims, cells).where(_meet(dims, eps)), eps, dims)
+
+
+def grid_pairs(index: DataFrame, q: DataFrame, eps: float, dims: int, cells: int, salts: int = 16) -> DataFrame:
+    """Pairs that share a grid cell of the first three dimensions, met once: in the cell of the larger of the low corners.
+
+    A cell's data boxes are dealt to `salts` parts and its query boxes copied to each, so a hot cell spreads.
+    """
+    use = range(min(3, dims))
     clip = lambda x: F.least(F.greatest(F.floor(x * cells), F.lit(0)), F.lit(cells - 1)).cast("int")
+    index = index.withColumn("salt", F.pmod(F.xxhash64("seq_id", "mbr_no"), F.lit(salts)).cast("int"))
+    q = q.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     for d in use:
         index = index.withColumn(f"c{d}", F.explode(F.sequence(clip(F.col(f"lo_{d}")), clip(F.col(f"hi_{d}")))))
         q = q.withColumn(f"c{d}", F.explode(F.sequence(clip(F.col(f"qlo_{d}") - eps), clip(F.col(f"qhi_{d}") + eps))))
-    pairs = index.join(q, [f"c{d}" for d in use])
+    pairs = index.join(q, ["salt", *[f"c{d}" for d in use]])
     once = reduce(Column.__and__, [F.col(f"c{d}") == clip(F.greatest(F.col(f"lo_{d}"), F.col(f"qlo_{d}") - eps)) for d in use])
     return pairs.where(once)
 

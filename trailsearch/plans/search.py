@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..functions import batch as B
 from ..functions.features import window_trail
 from ..operators import bounds, cut, distance
 from . import index as ix
@@ -18,16 +22,16 @@ def phase_gap(index: DataFrame, query_boxes: DataFrame, eps: float, dims: int) -
 
 def phase_norm(boxes: DataFrame, query_boxes: DataFrame, candidates: DataFrame, eps: float, swap: bool = True, mode: str = "definition") -> DataFrame:
     """Second pruning of the candidates by the count-weighted bound."""
-    return bounds.sequence_bounds(boxes, query_boxes, candidates, swap, mode).where(F.col("bound_norm") <= eps)
+    return bounds.sequence_bounds(boxes, query_boxes, candidates, swap, mode, eps)
 
 
 def range_search(points: DataFrame | None, index: DataFrame, queries: DataFrame, eps: float, dims: int = 3, verify: bool = False, pad: float = cut.PAD, max_points: int = cut.MAX_POINTS) -> DataFrame:
     """All phases: (query_id, seq_id, bound_gap, bound_norm [, dist]). A superset of the answers, or with verify these.
 
     index: flat boxes (`index.build` or `index.flat`). Only boxes of candidates are fetched for the second bound, and only
-    points of its survivors for the exact distance.
+    points of its survivors for the exact distance. Over a packed index, `search` does it in one pass.
     """
-    query_boxes = cut.cut(queries, pad, max_points).cache()  # small, and read by each phase
+    query_boxes = cut.cut(queries, pad, max_points)
     first = phase_gap(index, query_boxes, eps, dims)
     out = phase_norm(ix.unflat(index, dims), query_boxes, first, eps).select("query_id", "seq_id", "bound_gap", "bound_norm")
     if verify:
@@ -37,34 +41,105 @@ def range_search(points: DataFrame | None, index: DataFrame, queries: DataFrame,
 
 
 def solution_intervals(index: DataFrame, queries: DataFrame, eps: float, dims: int = 3, involve: str = "argmin", pad: float = cut.PAD, max_points: int = cut.MAX_POINTS) -> DataFrame:
-    """The estimated stretches of all answers."""
-    query_boxes = cut.cut(queries, pad, max_points).cache()  # small, and read by each phase
+    """The estimated stretches of all answers, from flat boxes."""
+    query_boxes = cut.cut(queries, pad, max_points)
     return bounds.intervals(ix.unflat(index, dims), query_boxes, [eps], phase_gap(index, query_boxes, eps, dims), involve)
 
 
+# ---- over a packed index: cutting the queries, both prunings and the intervals in one pass without an exchange
+
+
+def _near(index: ix.Packed, held: list[tuple[str, B.Query]], eps: float) -> DataFrame:
+    """The rows whose sequences lie within eps of some query: literal ranges that reach the Parquet scan."""
+    index.holds(max((q.points for _, q in held), default=1))
+    if not 0 < len(held) <= ix.LITERAL_BOXES:
+        return index.rows
+    one = lambda q: reduce(Column.__and__, [(F.col(f"lo_{d}") <= float(q.hi[:, d].max()) + eps) & (F.col(f"hi_{d}") >= float(q.lo[:, d].min()) - eps) for d in range(index.dims)])
+    return index.rows.where(reduce(Column.__or__, [one(q) for _, q in held]))
+
+
+def search(index: ix.Packed, queries: DataFrame, eps: float, points: DataFrame | None = None, pad: float = cut.PAD, max_points: int = cut.MAX_POINTS) -> DataFrame:
+    """(query_id, seq_id, qlen, slen, bound_gap, bound_norm, si [, dist]): both prunings and the estimated stretches.
+
+    si: array of (start, end) on the sequence; where the query is longer, `si_query` holds those on the query and si the
+    whole sequence. With points (packed or not) only true answers, with their distances. Queries of over
+    `bounds.QUERY_BOXES` boxes are joined by candidate pairs instead of travelling in the kernel.
+    """
+    held = cut.held(queries, pad, max_points)
+    if held is None:
+        asked = cut.cut(queries, pad, max_points)
+        first = ix.grid_candidates(index, asked, eps)
+        both, spans = bounds.sequence_bounds(index.rows, asked, first, eps=eps), bounds.intervals(index.rows, asked, [eps], first, chunked=index.chunked)
+    else:
+        rows = _near(index, held, eps)
+        both, spans = bounds.sequence_bounds(rows, held, eps=eps), bounds.intervals(rows, held, [eps], chunked=index.chunked)
+    run = lambda side: F.array_sort(F.collect_list(F.when(F.col("side") == side, F.struct("start", "end"))))
+    out = both.join(spans.groupBy("query_id", "seq_id").agg(run("data").alias("si"), run("query").alias("si_query")), ["query_id", "seq_id"])
+    if points is not None:
+        exact = distance.sequence_distance(points, queries, eps, out.select("query_id", "seq_id"))
+        out = out.join(exact.select("query_id", "seq_id", "dist"), ["query_id", "seq_id"])
+    return out
+
+
+def intervals(index: ix.Packed, queries: DataFrame, eps: float, involve: str = "argmin", pad: float = cut.PAD, max_points: int = cut.MAX_POINTS) -> DataFrame:
+    """(query_id, seq_id, eps, side, start, end): the three phases down to the estimated stretches, in one pass."""
+    held = cut.held(queries, pad, max_points)
+    if held is None:
+        asked = cut.cut(queries, pad, max_points)
+        return bounds.intervals(index.rows, asked, [eps], ix.grid_candidates(index, asked, eps), involve, index.chunked)
+    return bounds.intervals(_near(index, held, eps), held, [eps], None, involve, index.chunked)
+
+
 def top_k(points: DataFrame, boxes: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """(query_id, rank, seq_id, dist): the k nearest sequences, exact.
 
-    The k least bounds' exact distances give a radius per query that holds at least k sequences; then only sequences
-    whose bound is within the radius are measured.
+    A first pass hands on, per task, the k least bounds of each query; the exact distances of the k least overall give a
+    radius per query that holds at least k sequences. A second pass hands on the sequences whose bound is within the
+    radius; only those are measured. Bounds of all pairs are never moved.
     """
-    query_boxes = cut.cut(queries)
-    every = bounds.sequence_bounds(boxes, query_boxes).select("query_id", "seq_id", "bound_norm")
+    held = cut.held(queries)
+    asked = cut.cut(queries) if held is None else held
+    most = bounds.longest(held, asked)
+    packed = bounds.packed_boxes(boxes, most)
+
+    def least(b: B.Boxes, q: B.Query, which: np.ndarray):
+        norm = bounds.norms(b, q, which)
+        first = np.argsort(norm, kind="stable")[:k]
+        return which[first], norm[first]
+
     by = Window.partitionBy("query_id").orderBy("bound_norm", "seq_id")
-    seeds = every.withColumn("r", F.row_number().over(by)).where(F.col("r") <= k).select("query_id", "seq_id")
+    few = bounds.over(packed, asked, least, "bound_norm double").groupBy("query_id", "seq_id").agg(F.min("bound_norm").alias("bound_norm"))
+    seeds = few.withColumn("r", F.row_number().over(by)).where(F.col("r") <= k).select("query_id", "seq_id")
     radius = distance.sequence_distance(points, queries, None, seeds).groupBy("query_id").agg(F.max("dist").alias("radius"))
-    close = every.join(radius, "query_id").where(F.col("bound_norm") <= F.col("radius") + 1e-9).select("query_id", "seq_id")
-    exact = distance.sequence_distance(points, queries, None, close)
+    if held is None:
+        close = bounds.sequence_bounds(packed, asked).join(radius, "query_id").where(F.col("bound_norm") <= F.col("radius") + 1e-9)
+    else:
+        reach = {r["query_id"]: r["radius"] for r in radius.collect()}  # a row per query, and the queries are held
+        close = bounds.over(packed, [(n, B.Query(q.n, q.lo, q.hi, reach.get(n, -1.0))) for n, q in held], _within, "bound_norm double")
+    exact = distance.sequence_distance(points, queries, None, close.select("query_id", "seq_id").distinct())
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("dist", "seq_id"))
     return exact.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "seq_id", "dist")
 
 
+def _within(b: B.Boxes, q: B.Query, which: np.ndarray):
+    """Sequences whose bound is within the query's own radius."""
+    which = which[B.least_gaps(b, q)[which] <= q.radius + 1e-9]
+    norm = bounds.norms(b, q, which)
+    return which[norm <= q.radius + 1e-9], norm[norm <= q.radius + 1e-9]
+
+
 def self_join(points: DataFrame, boxes: DataFrame, eps: float, dims: int = 3) -> DataFrame:
-    """(seq_a, seq_b, dist) of all pairs of different sequences within eps, a < b: the collection searched by itself."""
-    q = boxes
-    near = phase_gap(ix.flat(boxes, dims), q, eps, dims).where("query_id < seq_id")
-    tight = bounds.sequence_bounds(boxes, q, near.select("query_id", "seq_id")).where(F.col("bound_norm") <= eps)
-    exact = distance.sequence_distance(points, points, eps, tight.select("query_id", "seq_id"))
+    """(seq_a, seq_b, dist) of all pairs of different sequences within eps, a < b: the collection searched by itself.
+
+    Candidate pairs come from a join on grid cells; their packed boxes, then their packed points are joined to them, so
+    nothing is fetched to the driver.
+    """
+    flat = ix.flat(boxes, dims)
+    near = ix.grid_lookup(flat, ix.asked(boxes, dims), eps, dims).where("query_id < seq_id").select("query_id", "seq_id").distinct()
+    longest = points.groupBy("seq_id").count().agg(F.max("count")).first()[0] or 1
+    packed = bounds.packed_boxes(boxes, longest)
+    tight = bounds.sequence_bounds(packed, boxes, near, eps=eps, limit=0)
+    exact = distance.sequence_distance(points, points, eps, tight.select("query_id", "seq_id"), limit=0)
     return exact.select(F.col("query_id").alias("seq_a"), F.col("seq_id").alias("seq_b"), "dist")
 
 
