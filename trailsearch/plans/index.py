@@ -99,7 +99,8 @@ class Packed:
 def build_packed(boxes: DataFrame, path: str, dims: int, reach: int = P.REACH, files: int | None = None) -> None:
     """A row per sequence with all its boxes, and the corners of the whole in columns, clustered along the Z curve."""
     rows = P.pack_boxes(boxes, reach)
-    ends = [c.alias(f"{s}_{d}") for d in range(dims) for s, c in (("lo", F.array_min(F.filter("lo", lambda x, i, d=d: i % dims == d))), ("hi", F.array_max(F.filter("hi", lambda x, i, d=d: i % dims == d))))]
+    axis = lambda side, d: F.filter(side, lambda x, i: i % dims == d)
+    ends = [f(axis(side, d)).alias(f"{side}_{d}") for d in range(dims) for side, f in (("lo", F.array_min), ("hi", F.array_max))]
     rows = rows.select("*", *ends, F.lit(reach).cast("long").alias("reach")).withColumn("z", z_order(dims))
     rows = (rows.repartitionByRange(files, "z") if files else rows.repartitionByRange("z")).sortWithinPartitions("z").drop("z")
     rows.write.mode("overwrite").parquet(path)

@@ -42,13 +42,34 @@ def timed(df: DataFrame) -> float:
     return time.perf_counter() - began
 
 
-def response_ratio(points: DataFrame, index: DataFrame, queries: DataFrame, eps: float, dims: int = 3, repeats: int = 3) -> dict[str, float]:
-    """Median seconds of the scan (distances and intervals) and of the search (both prunings and intervals), and the ratio."""
-    from .search import solution_intervals
-
-    scan = sorted(timed(distance.scan(points, queries, [eps])) for _ in range(repeats))[repeats // 2]
-    search = sorted(timed(solution_intervals(index, queries, eps, dims)) for _ in range(repeats))[repeats // 2]
-    return {"scan_s": scan, "search_s": search, "ratio": scan / search}
+def stored(points: DataFrame, path: str, dims: int = 3):
+    """What scan and search read: (packed points, packed index), both written to files and opened again."""
+    from ..operators import packed
+    from . import index as ix
+
+    files = points.sparkSession.sparkContext.defaultParallelism  # so that small collections keep all cores busy
+    packed.pack_points(points).repartition(files).write.mode("overwrite").parquet(f"{path}/points")
+    ix.build_packed(cut.cut(points), f"{path}/boxes", dims, files=files)
+    return points.sparkSession.read.parquet(f"{path}/points"), ix.open_packed(points.sparkSession, f"{path}/boxes", dims)
+
+
+def response_ratio(sequences: DataFrame, index, queries: DataFrame, eps: float, repeats: int = 3) -> dict[str, float]:
+    """Median seconds of the scan (distances and intervals) and of the search (both prunings and intervals), and the
+    ratio. Both read stored rows of whole sequences and move nothing; the queries are fetched and cut within the time."""
+    from . import search
+
+    runs = {"scan_s": lambda: distance.scan(sequences, queries, [eps], chunked=index.chunked), "search_s": lambda: search.intervals(index, queries, eps)}
+    for run in runs.values():
+        timed(run())  # warm-up
+    out = {}
+    for name, run in runs.items():
+        took = []
+        for _ in range(repeats):
+            began = time.perf_counter()
+            timed(run())
+            took.append(time.perf_counter() - began)
+        out[name] = sorted(took)[repeats // 2]
+    return {**out, "ratio": out["scan_s"] / out["search_s"]}
 
 
 def pad_sweep(points: DataFrame, queries: DataFrame, pads: list[float], eps: float, max_points: int = cut.MAX_POINTS) -> DataFrame:
