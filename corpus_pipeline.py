@@ -4,6 +4,15 @@ Language ID drops documents without a recognisable language; the near-duplicate
 suffix-array dedup removes repeated passages; decontamination drops documents that hold benchmark items; BPE encoding
 turns what is left into token ids. Each stage works on all that its predecessor kept and returns the columns of
 `documents`, except the last.
+
+Rows with a null doc_id go in the first stage, and so do null texts, empty texts and texts without a letter, as they have
+no language. Rows that repeat a doc_id with the same text are one document; with different texts they are documents of
+their own until the decontamination stage, which drops all rows of a doc_id that leaks. Ties between near duplicates go
+to the least doc_id. Extra columns, whatever their names, come out as they went in, up to the last stage. An empty
+`documents` table gives an empty result, an empty `benchmark` drops nothing.
+
+What lies between the stages is written to the shared folder and stays until the returned rows have been read; `clear`
+removes it.
 """
 
 from __future__ import annotations
@@ -34,9 +43,8 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least doc_id of each class of near duplicates."""
-    kept = neardup.jaccard_classes(docs).where("doc_id = class_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id"])
+    """Keeps one document of each class of near duplicates, the one of least doc_id (see `neardup.one_of_each_class`)."""
+    return neardup.one_of_each_class(docs).select(*docs.columns)
 
 
 def remove_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -77,4 +85,20 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         if k + 1 < len(STAGES):
             docs.write.parquet(f"{base}/{k}-{name}")
             docs = spark.read.parquet(f"{base}/{k}-{name}")
+            if k:  # the stage before last is no longer read
+                removed(spark, f"{base}/{k - 1}-{STAGES[k - 1][0]}")
     return docs
+
+
+def removed(spark: SparkSession, path: str) -> None:
+    """Deletes a folder by the file system that it lies on."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def clear(spark: SparkSession) -> None:
+    """Deletes what runs of the pipeline have left in the shared folder. Only for rows that have been read."""
+    base = spark._jvm.org.apache.hadoop.fs.Path(shared_dir(spark))
+    system = base.getFileSystem(spark._jsc.hadoopConfiguration())
+    for found in system.globStatus(spark._jvm.org.apache.hadoop.fs.Path(base, "pipeline-*")) or []:
+        system.delete(found.getPath(), True)

@@ -54,3 +54,16 @@ def test_registry():
     assert sorted(int(n[2:].split("_")[0]) for n in names) == list(range(1, 11)) and "pipeline" in __spark_entry__.queries()
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
     assert F is not None
+
+
+def test_rows_that_share_an_id(spark):
+    """Same id and text: one row stays, always the same; same id, other text: a document of its own."""
+    from trailsearch.llm import neardup
+
+    rnd = random.Random(5)
+    a, b, c = (prose(rnd, 40) for _ in range(3))
+    rows = [(1, a, "x"), (2, b, "x"), (2, a, "y"), (2, b, "w"), (3, c, None), (3, c, None), (4, None, "n"), (4, None, "m"), (5, "", "e")]
+    want = {(1, a, "x"), (2, b, "w"), (3, c, None), (4, None, "m"), (5, "", "e")}
+    for order in (rows, rows[::-1]):
+        got = [tuple(r) for r in neardup.one_of_each_class(spark.createDataFrame(order, "doc_id long, text string, node string").repartition(3)).collect()]
+        assert len(got) == len(want) and set(got) == want

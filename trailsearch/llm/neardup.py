@@ -31,6 +31,7 @@ import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from . import textkit as K
 from .common import checkpointed, table, trimmed
@@ -110,7 +111,8 @@ def labels(s: np.ndarray, at: np.ndarray, trees: int = TREES, longest: int = LON
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """(doc_id, node, n, labels): node stands for the shingle set; labels are empty if it is."""
+    """(doc_id, text_key, node, n, labels) of (doc_id, text, text_key): node stands for the shingle set; labels are empty
+    if it is."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -121,9 +123,9 @@ def signatures(docs: DataFrame) -> DataFrame:
                 found = [b""] * (b - a)
                 for i, x in zip(full.tolist(), labels(s, np.append(at[full], len(s))) if len(full) else (), strict=True):
                     found[i] = x.tobytes()
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(set_ids(s, at), pa.binary()), pa.array(np.diff(at)), pa.array(found, pa.binary())], names=["doc_id", "node", "n", "labels"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), batch.column(2).slice(a, b - a), pa.array(set_ids(s, at), pa.binary()), pa.array(np.diff(at)), pa.array(found, pa.binary())], names=["doc_id", "text_key", "node", "n", "labels"])
 
-    return docs.mapInArrow(trimmed(run), "doc_id long, node binary, n long, labels binary")
+    return docs.mapInArrow(trimmed(run), "doc_id long, text_key long, node binary, n long, labels binary")
 
 
 def _matrix(column, width: int) -> np.ndarray:
@@ -390,12 +392,13 @@ def _tiles(sets: DataFrame, similarity: float) -> DataFrame:
 
 
 def jaccard_classes(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
-    """(doc_id, class_id, n_links, n_text_links, n_copies): class_id is the least doc_id of the documents that links join.
+    """(doc_id, text_key, class_id, n_links, n_text_links, n_copies), a row per document: class_id is the least doc_id of
+    the documents that links join; text_key (a hash of the text) tells rows apart that share a doc_id.
 
     n_links counts the other documents with Jaccard similarity of at least the threshold (copies too), n_text_links the
     different shingle sets among them.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id IS NOT NULL")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id IS NOT NULL").withColumn("text_key", F.xxhash64("text"))
     signed = checkpointed(signatures(docs))
     nodes = signed.where("n > 0").groupBy("node").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("copies"))
     one_each = signed.where("n > 0").join(nodes.select("node", F.col("first_id").alias("doc_id")), ["node", "doc_id"], "left_semi").select("node", "labels")
@@ -411,14 +414,28 @@ def jaccard_classes(docs: DataFrame, similarity: float = SIMILARITY, recall: flo
     labelled = nodes.join(degrees, "node", "left").join(classes, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = labelled.groupBy("root").agg(F.min("first_id").alias("class_id"))
     known = labelled.join(least, "root").select("node", "class_id", "copies", F.coalesce("texts", F.lit(0)).alias("texts"), F.coalesce("docs", F.lit(0)).alias("docs"))
-    full = signed.where("n > 0").select("doc_id", "node").join(known, "node").select("doc_id", "class_id", (F.col("docs") + F.col("copies") - 1).alias("n_links"), F.col("texts").alias("n_text_links"), F.col("copies").alias("n_copies"))
+    full = signed.where("n > 0").select("doc_id", "text_key", "node").join(known, "node").select("doc_id", "text_key", "class_id", (F.col("docs") + F.col("copies") - 1).alias("n_links"), F.col("texts").alias("n_text_links"), F.col("copies").alias("n_copies"))
     zero = F.lit(0).cast("long")
-    empty = signed.where("n = 0").select("doc_id", F.col("doc_id").alias("class_id"), zero.alias("n_links"), zero.alias("n_text_links"), (zero + 1).alias("n_copies"))
+    empty = signed.where("n = 0").select("doc_id", "text_key", F.col("doc_id").alias("class_id"), zero.alias("n_links"), zero.alias("n_text_links"), (zero + 1).alias("n_copies"))
     return full.unionByName(empty)
 
 
+def one_of_each_class(docs: DataFrame, similarity: float = SIMILARITY, recall: float = RECALL) -> DataFrame:
+    """The document of least doc_id of each class, with all its columns.
+
+    Where rows share that doc_id, the one of least text_key stays, and of equal texts the row of least other columns.
+    """
+    classes = jaccard_classes(docs, similarity, recall).where("doc_id = class_id")
+    kept = classes.groupBy("class_id", "text_key").agg(F.count("*").alias("rows")).groupBy("class_id").agg(F.min(F.struct("text_key", "rows")).alias("kept"))
+    own = docs.select(F.struct(*docs.columns).alias("row"), F.col("doc_id").cast("long").alias("class_id"), F.xxhash64(F.col("text").cast("string")).alias("text_key"))
+    found = own.join(kept.select("class_id", "kept.*"), ["class_id", "text_key"])
+    first = F.row_number().over(Window.partitionBy("class_id").orderBy(F.to_json("row")))
+    repeated = found.where("rows > 1").withColumn("first", first).where("first = 1")  # rows that occur several times: few, as a rule none
+    return found.where("rows = 1").select("row.*").unionByName(repeated.select("row.*"))
+
+
 def op2_jaccard_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_classes(table(spark, sf_dir, "documents"))
+    return jaccard_classes(table(spark, sf_dir, "documents")).drop("text_key")
 
 
 OP2_SQL = r"""
