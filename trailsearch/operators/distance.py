@@ -12,6 +12,7 @@ from pyspark.sql.window import Window
 
 from ..functions import kernels as K
 from ..functions.columns import point_distance
+from ..functions.scan import least_means
 from . import packed as P
 
 #: Points of queries that travel inside the kernel.
@@ -56,10 +57,11 @@ def _points(batch: pa.RecordBatch, prefix: str = "") -> list[tuple[np.ndarray, i
     return [(flat[a:z].reshape(n, -1), int(b), int(o)) for a, z, n, b, o in zip(at[:-1].tolist(), at[1:].tolist(), points.tolist(), begin, own, strict=True)]
 
 
-def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], kernel: Callable, schema: str, candidates: DataFrame | None = None, limit: int = QUERY_POINTS) -> DataFrame:
+def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], kernel: Callable, schema: str, candidates: DataFrame | None = None, limit: int = QUERY_POINTS, many: Callable | None = None) -> DataFrame:
     """kernel(query, points, positions before them, positions to answer for) -> rows: (query_id, seq_id, ...) for all pairs
     or the candidate pairs. A long sequence gives rows for each of its chunks; a query longer than a sequence meets it
-    whole. Queries up to a counted number of points travel inside the kernel; beyond it pairs are joined."""
+    whole. Queries up to a counted number of points travel inside the kernel; beyond it pairs are joined. many(seq_ids,
+    points, queries, wanted queries) -> rows, if given, takes a batch at once."""
     held = queries if isinstance(queries, list) else held_points(queries, limit)
     if not P.is_packed(points):
         most = max((len(q) for _, q in held), default=1) if held is not None else queries.groupBy("seq_id").count().agg(F.max("count")).first()[0]
@@ -75,9 +77,14 @@ def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], k
     def together(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found: list[tuple] = []
-            wanted = batch.column("wanted").to_pylist() if chosen else None
+            wanted = [set(x) for x in batch.column("wanted").to_pylist()] if chosen else None
+            if many is not None:
+                for a in range(0, batch.num_rows, 256):
+                    part = batch.slice(a, 256)
+                    yield told(list(many(part.column("seq_id").to_pylist(), _points(part), held, wanted and wanted[a : a + 256])))
+                continue
             for i, (seq_id, (x, begin, own)) in enumerate(zip(batch.column("seq_id").to_pylist(), _points(batch), strict=True)):
-                some = None if wanted is None else set(wanted[i])
+                some = None if wanted is None else wanted[i]
                 for q, query in held:
                     if some is None or q in some:
                         found += [(q, seq_id, *row) for row in kernel(query, x, begin, own)]
@@ -101,6 +108,30 @@ def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], k
     return candidates.select("query_id", "seq_id").distinct().join(q, "query_id").join(points, "seq_id").mapInArrow(by_pair, schema)
 
 
+def _found(ids: list[str], points: list[tuple[np.ndarray, int, int]], queries: list[tuple[str, np.ndarray]], some: list[set] | None, eps: float) -> Iterator[tuple]:
+    """(query_id, seq_id, dist, offset) of all pairs of a batch within eps, all sequences together."""
+    size = np.array([len(x) for x, _, _ in points], np.int64)
+    first = np.cumsum(size) - size
+    every = np.concatenate([x for x, _, _ in points]) if points else np.zeros((0, 1))
+    begin, own = np.array([b for _, b, _ in points], np.int64), np.array([n for _, _, n in points], np.int64)
+    for q, query in queries:
+        wanted = np.ones(len(ids), bool) if some is None else np.array([q in x for x in some], bool)
+        room = np.where(wanted, np.minimum(own, size - len(query) + 1), 0)
+        seq = np.repeat(np.arange(len(ids)), np.maximum(room, 0))
+        starts = np.arange(len(seq)) - np.repeat(np.cumsum(np.maximum(room, 0)) - np.maximum(room, 0), np.maximum(room, 0)) + first[seq]
+        hit, mean = least_means(query, every, starts, eps)
+        good = np.flatnonzero(mean <= eps)
+        hit, mean = hit[good], mean[good]
+        of = np.searchsorted(first, hit, side="right") - 1
+        order = np.lexsort((hit, mean, of))
+        for j in order[np.concatenate(([True], of[order][1:] != of[order][:-1]))].tolist() if len(order) else ():
+            yield q, ids[of[j]], float(mean[j]), int(begin[of[j]] + hit[j] - first[of[j]] + 1)
+        for s in np.flatnonzero(wanted & (size < len(query)) & (begin == 0)).tolist():  # the query is the longer one
+            d, at = K.least_mean(query, points[s][0], eps)
+            if d <= eps:
+                yield q, ids[s], d, at + 1
+
+
 def sequence_distance(points: DataFrame, queries: DataFrame, eps: float | None = None, candidates: DataFrame | None = None, limit: int = QUERY_POINTS) -> DataFrame:
     """(query_id, seq_id, dist, offset): least mean distance over all placements of the shorter on the longer sequence.
 
@@ -118,7 +149,7 @@ def sequence_distance(points: DataFrame, queries: DataFrame, eps: float | None =
         at = int(np.argmin(means))
         return [(float(means[at]), begin + at + 1)]
 
-    rows = over(points, queries, kernel, "dist double, offset long", candidates, limit)
+    rows = over(points, queries, kernel, "dist double, offset long", candidates, limit, None if eps is None else (lambda *x: _found(*x, eps)))
     best = F.min(F.struct("dist", "offset")).alias("best")
     return rows.groupBy("query_id", "seq_id").agg(best).select("query_id", "seq_id", "best.dist", "best.offset")
 

@@ -17,7 +17,7 @@ from ..streaming import cutter
 from . import index as ix
 from . import metrics, oracle as o, search, workload
 
-EPS = [0.05, 0.15, 0.25, 0.35, 0.5]
+EPS = workload.EPS_GRID
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
@@ -43,7 +43,7 @@ def xs(n: int = 3, vec: str = "vec", places: int = 6):
 X = ", ".join(f"round(x{d}, 6) AS x{d}" for d in range(3))
 
 
-def shared(spark: SparkSession, sf_dir: str, count: int = 5):
+def shared(spark: SparkSession, sf_dir: str, count: int = 20):
     """Points of the walk view, drawn queries, and both sides' boxes."""
     points = views.ev_walk(spark, sf_dir)
     q = workload.draw_queries(points, count)
@@ -255,9 +255,9 @@ def norm_bound(spark, sf_dir):
     return bounds.sequence_bounds(boxes, qb).select("query_id", "seq_id", r6(F.col("bound_norm"), "bound_norm"))
 
 
-@query(o.with_(*o.BASE, o.anchored()) + "SELECT sid AS query_id, sbox::BIGINT AS qbox, lid AS seq_id, mbr_no::BIGINT AS mbr, round(gap, 6) AS gap, round(v, 6) AS dnorm FROM anchor")
+@query(o.with_(o.BASE[0], o.draw(count=5), *o.BASE[2:], o.anchored()) + "SELECT sid AS query_id, sbox::BIGINT AS qbox, lid AS seq_id, mbr_no::BIGINT AS mbr, round(gap, 6) AS gap, round(v, 6) AS dnorm FROM anchor")
 def norm_anchor(spark, sf_dir):
-    _, _, boxes, qb = shared(spark, sf_dir)
+    _, _, boxes, qb = shared(spark, sf_dir, 5)  # every box of every sequence as anchor of every query box: many rows
     return bounds.anchors(boxes, qb).select("query_id", "qbox", "seq_id", "mbr", r6(F.col("gap"), "gap"), r6(F.col("dnorm"), "dnorm"))
 
 
@@ -371,8 +371,7 @@ m AS (SELECT query_id, seq_id, total, coalesce(scan, 0) AS scan, coalesce(norm,
 
 def _measures(spark, sf_dir):
     points, q, boxes, qb = shared(spark, sf_dir)
-    sizes = points.groupBy("seq_id").agg(F.count("*").alias("total")).join(F.broadcast(q.select(F.col("seq_id").alias("query_id")).distinct()), F.lit(True)).withColumn("side", F.lit("data"))
-    return metrics.interval_measures(distance.scan(points, q, [_E]), bounds.intervals(boxes, qb, [_E]), sizes)
+    return workload.interval_table(points, q, boxes, qb, [_E])
 
 
 @query(_SIM + "SELECT query_id, seq_id, total, scan::BIGINT AS scan, norm::BIGINT AS norm, both_::BIGINT AS \"both\", CASE WHEN total > scan THEN round((total - norm)::DOUBLE / (total - scan)::DOUBLE, 6) END AS si_rate, CASE WHEN scan > 0 THEN round(both_::DOUBLE / scan::DOUBLE, 6) END AS recall FROM m")
@@ -431,9 +430,14 @@ def series_revenue_similar(spark, sf_dir):
     return distance.sequence_distance(s, q).select("query_id", "seq_id", r6(F.col("dist"), "dist"))
 
 
-@query()
+_TRAIL = ", ".join(f"lead(x, {i}) OVER (PARTITION BY seq_id ORDER BY pos) AS x{i}" for i in range(8))
+_PIECES = "pc AS (SELECT t.*, s.k * 0.1 / (s.k // 8) AS reach FROM qt t JOIN (SELECT seq_id, count(*) AS k FROM q GROUP BY seq_id) s USING (seq_id) WHERE (t.pos - 1) % 8 = 0)"
+_POINT_GAP = "sqrt(" + " + ".join(f"greatest(0, c.x{d} - b.hi{d}, b.lo{d} - c.x{d}) ** 2" for d in range(8)) + ")"
+
+
+@query(o.with_(_REV, _REVQ, *[f"{t} AS (SELECT * FROM (SELECT seq_id, pos, {_TRAIL} FROM {src}) WHERE x7 IS NOT NULL)" for t, src in (("tr", "points"), ("qt", "q"))], o.cut("tr", dims=8), _PIECES) + f"SELECT DISTINCT c.seq_id AS query_id, b.seq_id FROM pc c CROSS JOIN box b WHERE {_POINT_GAP} <= c.reach")
 def baseline_window_1d(spark, sf_dir):
-    """A superset of the answers of the scan; the tests hold it against them."""
+    """A superset of the answers of the scan."""
     s, q = _series(spark, sf_dir)
     return search.window_index(s, q, 8, 0.1)
 
@@ -462,40 +466,55 @@ def fractal_sample(spark, sf_dir):
 @query()
 def fractal_pruning(spark, sf_dir):
     """Pruning rates of both bounds over the threshold grid on synthetic trails (mean over 20 queries)."""
-    points = files.fractal(spark, 160)
+    points = files.fractal(spark)
     q = workload.draw_queries(points, 20, 42, 56, 128)
     rates = metrics.pruning_rates(workload.pair_table(points, q, cut.cut(points), cut.cut(q)), workload.EPS_GRID)
     return rates.groupBy("eps").agg(r6(F.avg("pr_gap"), "pr_gap"), r6(F.avg("pr_norm"), "pr_norm"), F.sum("missed").alias("missed"))
 
 
-@query()
-def fractal_intervals(spark, sf_dir):
-    """Interval pruning and recall over the threshold grid on synthetic trails."""
-    points = files.fractal(spark, 160)
-    q = workload.draw_queries(points, 20, 42, 56, 128)
-    sides = points.groupBy("seq_id").agg(F.count("*").alias("total")).join(F.broadcast(q.groupBy(F.col("seq_id").alias("query_id")).agg(F.count("*").alias("k"))), F.lit(True))
-    sizes = sides.select("query_id", "seq_id", F.lit("data").alias("side"), "total").unionByName(sides.where("k > total").select("query_id", "seq_id", F.lit("query").alias("side"), F.col("k").alias("total")))
-    m = metrics.interval_measures(distance.scan(points, q, workload.EPS_GRID), bounds.intervals(cut.cut(points), cut.cut(q), workload.EPS_GRID), sizes)
-    return metrics.interval_summary(m).select("eps", *[r6(F.col(c), c) for c in ("si_rate", "recall", "precision", "si_rate_pooled", "recall_pooled")], "pairs")
-
-
-@query()
+@query(o.with_(*o.BASE[:5], o.grown()) + "SELECT sid AS query_id, lid AS seq_id, round(min(v), 6) AS bound_greedy FROM grown GROUP BY sid, lid")
 def greedy_bound(spark, sf_dir):
     """The bound by greedy growth beside the definition's."""
     _, _, boxes, qb = shared(spark, sf_dir)
     return bounds.sequence_bounds(boxes, qb, mode="greedy").select("query_id", "seq_id", r6(F.col("bound_norm"), "bound_greedy"))
 
 
-@query()
+_CORNERS = [f"{side}{d}" for d in range(3) for side in ("lo", "hi")]
+
+
+@query(o.with_(o.ev_walk(), o.cut(), """sz AS (SELECT greatest(1, (count(*) + 31) // 32) AS leaves FROM box), sl AS (SELECT greatest(1, round_even(sqrt(leaves), 0)::INTEGER) AS slabs FROM sz),
+cuts AS (SELECT i, min(x) AS c FROM (SELECT lo0 + hi0 AS x, row_number() OVER (ORDER BY lo0 + hi0) AS rn, count(*) OVER () AS total FROM box), (SELECT slabs, unnest(range(1, slabs)) AS i FROM sl) WHERE rn >= i * total / slabs GROUP BY i),
+slab AS (SELECT *, (SELECT count(*) FROM cuts WHERE c < lo0 + hi0) AS slab FROM box),
+tile AS (SELECT *, slab * 16777216 + (row_number() OVER (PARTITION BY slab ORDER BY lo1 + hi1, seq_id, mbr_no) - 1) // 32 AS leaf FROM slab),
+rk AS (SELECT leaf, row_number() OVER (ORDER BY leaf) - 1 AS r FROM (SELECT DISTINCT leaf FROM tile)),
+lv AS (SELECT l, (8 ** (l - 1))::BIGINT AS w FROM (SELECT unnest(range(1, 12)) AS l), (SELECT count(*) AS n FROM rk) WHERE l = 1 OR 8 ** (l - 2) < n),
+nd AS (SELECT l AS level, CASE WHEN l = 1 THEN leaf ELSE r // w END AS node, r // (w * 8) AS parent, CASE WHEN l = 1 THEN seq_id || '|' || mbr_no WHEN l = 2 THEN leaf::VARCHAR ELSE (r // (w // 8))::VARCHAR END AS below, t.* FROM lv, tile t JOIN rk USING (leaf))""")
+    + "SELECT level::INTEGER AS level, node::BIGINT AS node, parent::BIGINT AS parent, count(DISTINCT below) AS children, " + ", ".join(f"round({'min' if c[0] == 'l' else 'max'}({c}), 6) AS {c}" for c in _CORNERS) + " FROM nd GROUP BY ALL")
 def rtree_levels(spark, sf_dir):
+    """The packed tree over the boxes of the walk view: all nodes of all levels."""
     leaves = ix.tree_leaves(ix.flat(cut.cut(views.ev_walk(spark, sf_dir)), 3), 3, 32)
-    return ix.tree_levels(leaves, 3, 8)
+    return ix.tree_levels(leaves, 3, 8).select("level", "node", "parent", "children", *[r6(F.col(f"{c[:2]}_{c[2]}"), c) for c in _CORNERS])
 
 
-@query()
+PADS = [0.05, 0.1, 0.2, 0.3, 0.5, 1.0]
+
+
+def _pads() -> str:
+    parts, rows = [o.ev_walk(), o.draw(), o.slides(), o.EXACT], []
+    for i, pad in enumerate(PADS):
+        cost = " * ".join(f"(hi{d} - lo{d} + {pad}::DOUBLE)" for d in range(3))
+        parts += [o.cut("points", f"box{i}", f"{pad}::DOUBLE"), o.cut("q", f"qbox{i}", f"{pad}::DOUBLE"), o.gaps(f"qbox{i}", f"box{i}", f"gaps{i}"), o.stretches(f"box{i}_p", f"st{i}", f"gaps{i}"), o.bounds(f"b{i}", f"gaps{i}", f"st{i}")]
+        kept = f"SELECT query_id, count(*) AS total, count(*) FILTER (bn <= {_E}) AS kept, count(*) FILTER (d <= {_E}) AS relevant FROM b{i} JOIN exact USING (query_id, seq_id) GROUP BY query_id"
+        rows.append(f"SELECT {pad}::DOUBLE AS pad, (SELECT count(*) FROM box{i}) AS boxes, (SELECT round(avg({cost} / n), 6) FROM box{i}) AS avg_cost, round(avg(CASE WHEN total > relevant THEN (total - kept) / (total - relevant) END), 6) AS pr_norm FROM ({kept})")
+    return o.with_(*parts) + " UNION ALL ".join(rows)
+
+
+@query(_pads())
 def pad_sweep(spark, sf_dir):
+    """Choice of the pad of the cutting cost: boxes, cost, and how well the second bound prunes."""
     points = views.ev_walk(spark, sf_dir)
-    return workload.pad_sweep(points, workload.draw_queries(points, 5), [0.05, 0.1, 0.2, 0.3, 0.5, 1.0], 0.2)
+    rows = workload.pad_sweep(points, workload.draw_queries(points), PADS, _E)
+    return rows.select("pad", "boxes", r6(F.col("avg_cost"), "avg_cost"), r6(F.col("pr_norm"), "pr_norm"))
 
 
 @query(SQL["partition_events"])

@@ -21,6 +21,8 @@ LAYOUTS = ("flat", "zorder", "rtree", "grid")  # of boxes; `build_packed` stores
 #: Up to so many query boxes a look-up is a pushed-down filter and a broadcast; beyond, a join on grid cells.
 LITERAL_BOXES = 64
 BROADCAST_BOXES = 20_000
+#: Slabs of the packed tree.
+MAX_SLABS = 1_024
 
 
 def flat(boxes: DataFrame, dims: int) -> DataFrame:
@@ -192,27 +194,36 @@ def tree_leaves(rows: DataFrame, dims: int, fanout: int = 64) -> DataFrame:
     """Sort-tile packing: slabs by the first centre, tiles by the second inside each slab; `leaf` numbers the tiles."""
     total = rows.count()
     leaves = max(1, -(-total // fanout))
-    slabs = max(1, round(leaves**0.5))
+    slabs = min(MAX_SLABS, max(1, round(leaves**0.5)))
     x, y = (F.col(f"lo_{d}") + F.col(f"hi_{d}") for d in (0, min(1, dims - 1)))
     cuts = rows.select(x.alias("x")).agg(F.percentile_approx("x", [i / slabs for i in range(1, slabs)] or [0.5], 10_000)).first()[0] or []
-    slab = reduce(Column.__add__, [F.when(x > c, 1).otherwise(0) for c in cuts[: slabs - 1]], F.lit(0)) if slabs > 1 else F.lit(0)
+    slab = F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts[: slabs - 1]]).cast("array<double>"), lambda c: c < x)) if slabs > 1 else F.lit(0)
     in_slab = Window.partitionBy("slab").orderBy(y, "seq_id", "mbr_no")
     return rows.withColumn("slab", slab).withColumn("tile", F.floor((F.row_number().over(in_slab) - 1) / fanout)).withColumn("leaf", F.col("slab").cast("long") * (1 << 24) + F.col("tile")).drop("slab", "tile")
 
 
 def tree_levels(leaves: DataFrame, dims: int, fanout: int = 64) -> DataFrame:
-    """(level, node, parent, children, corners): level 1 holds the leaves' boxes, the last one a single root."""
+    """(level, node, parent, children, corners): level 1 holds the leaves' boxes, the last one a single root.
+
+    A leaf's number gives its rank (tiles are numbered inside each slab, and a slab's tiles follow those of the slabs
+    before it), and its ancestors are the rank divided by powers of the fan-out: one aggregation makes all levels. Only
+    the slabs, about the root of the number of leaves, are ordered in one place.
+    """
     agg = [f(F.col(f"{s}_{d}")).alias(f"{s}_{d}") for d in range(dims) for s, f in (("lo", F.min), ("hi", F.max))]
-    level, out = 1, None
-    nodes = leaves.groupBy(F.col("leaf").alias("node")).agg(F.count("*").alias("children"), *agg)
-    while True:
-        ordered = nodes.withColumn("rank", F.row_number().over(Window.orderBy("node")))  # nodes only: a small share of the boxes
-        part = ordered.withColumn("parent", F.floor((F.col("rank") - 1) / fanout)).withColumn("level", F.lit(level)).drop("rank")
-        out = part if out is None else out.unionByName(part)
-        if nodes.count() <= 1:
-            return out.select("level", "node", "parent", "children", *[f"{s}_{d}" for d in range(dims) for s in ("lo", "hi")])
-        nodes = part.groupBy(F.col("parent").alias("node")).agg(F.count("*").alias("children"), *agg)
-        level += 1
+    nodes = leaves.groupBy("leaf").agg(F.count("*").alias("boxes"), *agg).withColumn("slab", F.shiftright("leaf", 24))
+    slabs = nodes.groupBy("slab").agg(F.count("*").alias("tiles")).withColumn("before", F.coalesce(F.sum("tiles").over(Window.orderBy("slab").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    total = nodes.count()
+    height = 1
+    while fanout ** (height - 1) < total:
+        height += 1
+    ranked = nodes.join(slabs, "slab").withColumn("rank", F.col("before") + F.col("leaf").bitwiseAND(F.lit((1 << 24) - 1)))
+    width = F.pow(F.lit(fanout), F.col("level") - 1).cast("long")
+    every = ranked.select("*", F.explode(F.sequence(F.lit(1), F.lit(height))).alias("level"))
+    placed = every.withColumn("node", F.when(F.col("level") == 1, F.col("leaf")).otherwise(F.floor(F.col("rank") / width))).withColumn("parent", F.floor(F.col("rank") / (width * fanout)))
+    below = F.floor(F.col("rank") / F.pow(F.lit(fanout), F.greatest(F.col("level") - 2, F.lit(0))).cast("long"))
+    children = F.when(F.col("level") == 1, F.sum("boxes")).otherwise(F.max("below") - F.min("below") + 1)
+    out = placed.withColumn("below", below).groupBy("level", "node", "parent").agg(children.alias("children"), *agg)
+    return out.select("level", "node", "parent", F.col("children").cast("long").alias("children"), *[f"{s}_{d}" for d in range(dims) for s in ("lo", "hi")])
 
 
 def tree_lookup(index: DataFrame, levels: DataFrame, query_boxes: DataFrame, eps: float, dims: int) -> DataFrame:

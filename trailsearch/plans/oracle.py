@@ -61,31 +61,32 @@ def or_cust(out: str = "points") -> str:
     return numbered(rows, "o_orderdate, o_orderkey", out)
 
 
-def draw(points: str = "points", out: str = "q", count: int = 5, seed: int = 42, lo: int = 12, hi: int = 40) -> str:
+def draw(points: str = "points", out: str = "q", count: int = 20, seed: int = 42, lo: int = 12, hi: int = 40) -> str:
     return f"""{out}_s AS (SELECT seq_id, count(*) AS m, md5(seq_id || '|{seed}') AS g FROM {points} GROUP BY seq_id),
 {out}_k AS (SELECT *, least(m, {lo} + ('0x' || substr(g, 9, 6))::BIGINT % {hi - lo + 1}) AS k FROM (SELECT * FROM {out}_s ORDER BY g, seq_id LIMIT {count})),
 {out}_o AS (SELECT *, ('0x' || substr(g, 17, 6))::BIGINT % (m - k + 1) AS off FROM {out}_k),
 {out} AS (SELECT 'q' || p.seq_id AS seq_id, p.pos - off AS pos, x0, x1, x2 FROM {points} p JOIN {out}_o o ON o.seq_id = p.seq_id AND p.pos > off AND p.pos <= off + k)"""
 
 
-def cut(points: str = "points", out: str = "box") -> str:
-    low = ", ".join(f"least(c.l{d}, p.x{d}) AS a{d}, greatest(c.h{d}, p.x{d}) AS b{d}" for d in range(3))
-    cost = "(" + " * ".join(f"(b{d} - a{d} + {PAD})" for d in range(3)) + ") / (n + 1)"
-    alone = f"{PAD} * {PAD} * {PAD}"
-    keep = ", ".join(f"CASE WHEN brk THEN x{d} ELSE a{d} END, CASE WHEN brk THEN x{d} ELSE b{d} END" for d in range(3))
-    agg = ", ".join(f"min(x{d}) AS lo{d}, max(x{d}) AS hi{d}" for d in range(3))
+def cut(points: str = "points", out: str = "box", pad: str = PAD, dims: int = 3) -> str:
+    low = ", ".join(f"least(c.l{d}, p.x{d}) AS a{d}, greatest(c.h{d}, p.x{d}) AS b{d}" for d in range(dims))
+    cost = "(" + " * ".join(f"(b{d} - a{d} + {pad})" for d in range(dims)) + ") / (n + 1)"
+    alone = " * ".join([pad] * dims)
+    keep = ", ".join(f"CASE WHEN brk THEN x{d} ELSE a{d} END, CASE WHEN brk THEN x{d} ELSE b{d} END" for d in range(dims))
+    agg = ", ".join(f"min(x{d}) AS lo{d}, max(x{d}) AS hi{d}" for d in range(dims))
+    start, xs = ", ".join(f"x{d} AS l{d}, x{d} AS h{d}" for d in range(dims)), ", ".join(f"p.x{d}" for d in range(dims))
     return f"""{out}_c AS (
-  SELECT seq_id, pos, 1 AS run, 1 AS n, {alone} AS cost, x0 AS l0, x0 AS h0, x1 AS l1, x1 AS h1, x2 AS l2, x2 AS h2 FROM {points} WHERE pos = 1
+  SELECT seq_id, pos, 1 AS run, 1 AS n, {alone} AS cost, {start} FROM {points} WHERE pos = 1
   UNION ALL
   SELECT seq_id, pos, CASE WHEN brk THEN run + 1 ELSE run END, CASE WHEN brk THEN 1 ELSE n + 1 END, CASE WHEN brk THEN {alone} ELSE more END, {keep}
   FROM (SELECT *, more > cost OR n >= {CAP} AS brk FROM (SELECT *, {cost} AS more FROM (
-    SELECT p.seq_id, p.pos, p.x0, p.x1, p.x2, c.run, c.n, c.cost, {low} FROM {out}_c c JOIN {points} p ON p.seq_id = c.seq_id AND p.pos = c.pos + 1)))),
+    SELECT p.seq_id, p.pos, {xs}, c.run, c.n, c.cost, {low} FROM {out}_c c JOIN {points} p ON p.seq_id = c.seq_id AND p.pos = c.pos + 1)))),
 {out}_p AS (SELECT p.*, c.run FROM {points} p JOIN {out}_c c USING (seq_id, pos)),
 {out} AS (SELECT seq_id, run AS mbr_no, min(pos) AS start, count(*) AS n, {agg} FROM {out}_p GROUP BY seq_id, run)"""
 
 
-def gap(q: str = "q", b: str = "b") -> str:
-    one = [f"greatest(0, {q}.lo{d} - {b}.hi{d}, {b}.lo{d} - {q}.hi{d})" for d in range(3)]
+def gap(q: str = "q", b: str = "b", dims: int = 3) -> str:
+    one = [f"greatest(0, {q}.lo{d} - {b}.hi{d}, {b}.lo{d} - {q}.hi{d})" for d in range(dims)]
     return "sqrt(" + " + ".join(f"{x} * {x}" for x in one) + ")"
 
 
@@ -138,6 +139,24 @@ def eps_values(eps: list[float]) -> str:
     return "eps AS (SELECT unnest([" + ", ".join(f"{e}::DOUBLE" for e in eps) + "]) AS eps)"
 
 
+def bounds(out: str = "bounds", src: str = "gaps", st: str = "stretch") -> str:
+    return f"{out} AS (SELECT g.sid AS query_id, g.lid AS seq_id, min(g.gap) AS bg, any_value(s.bn) AS bn FROM {src} g JOIN (SELECT sid, lid, min(v) AS bn FROM {st} GROUP BY sid, lid) s ON s.sid = g.sid AND s.lid = g.lid GROUP BY g.sid, g.lid)"
+
+
+def grown(out: str = "grown", src: str = "gaps") -> str:
+    """(sid, sbox, lid, v): each anchor's value by greedy growth; the nearer neighbour first, the left one at ties."""
+    return f"""{out}_g AS (
+  SELECT sid, sbox, lid, k, mbr_no AS a, mbr_no AS b, n AS have, n * gap AS total FROM {src} WHERE n < k
+  UNION ALL
+  SELECT sid, sbox, lid, k, CASE WHEN lft THEN a - 1 ELSE a END, CASE WHEN lft THEN b ELSE b + 1 END, have + least(m, k - have), total + least(m, k - have) * g
+  FROM (SELECT c.*, l.gap IS NOT NULL AND (r.gap IS NULL OR l.gap <= r.gap) AS lft, CASE WHEN l.gap IS NOT NULL AND (r.gap IS NULL OR l.gap <= r.gap) THEN l.gap ELSE r.gap END AS g,
+      CASE WHEN l.gap IS NOT NULL AND (r.gap IS NULL OR l.gap <= r.gap) THEN l.n ELSE r.n END AS m
+    FROM {out}_g c LEFT JOIN {src} l ON l.sid = c.sid AND l.sbox = c.sbox AND l.lid = c.lid AND l.mbr_no = c.a - 1
+    LEFT JOIN {src} r ON r.sid = c.sid AND r.sbox = c.sbox AND r.lid = c.lid AND r.mbr_no = c.b + 1
+    WHERE c.have < c.k AND (l.gap IS NOT NULL OR r.gap IS NOT NULL))),
+{out} AS (SELECT sid, sbox, lid, total / k AS v FROM {out}_g WHERE have = k UNION ALL SELECT sid, sbox, lid, gap FROM {src} WHERE n >= k)"""
+
+
 COUNTS = """counts AS (SELECT query_id, eps, count(*) AS total, count(*) FILTER (bg <= eps) AS by_gap, count(*) FILTER (bn <= eps) AS by_norm, count(*) FILTER (d <= eps) AS relevant,
   count(*) FILTER (d <= eps AND (bn > eps + 1e-9 OR bg > eps + 1e-9)) AS missed FROM pairs CROSS JOIN eps GROUP BY query_id, eps)"""
 

@@ -36,6 +36,15 @@ def pair_table(points: DataFrame, queries: DataFrame, boxes: DataFrame, query_bo
     return b.join(distance.sequence_distance(points, queries), ["query_id", "seq_id"])
 
 
+def interval_table(points: DataFrame, queries: DataFrame, boxes: DataFrame, query_boxes: DataFrame, eps_list: list[float]) -> DataFrame:
+    """Measures of the estimated intervals of all kept pairs, on the sequence, and on the query where it is the longer one."""
+    from .metrics import interval_measures
+
+    both = points.groupBy("seq_id").agg(F.count("*").alias("total")).join(queries.groupBy(F.col("seq_id").alias("query_id")).agg(F.count("*").alias("k")), F.lit(True))  # a row per pair, as the measures
+    sizes = both.select("query_id", "seq_id", F.lit("data").alias("side"), "total").unionByName(both.where("k > total").select("query_id", "seq_id", F.lit("query").alias("side"), F.col("k").alias("total")))
+    return interval_measures(distance.scan(points, queries, eps_list), bounds.intervals(boxes, query_boxes, eps_list), sizes)
+
+
 def timed(df: DataFrame) -> float:
     began = time.perf_counter()
     df.write.format("noop").mode("overwrite").save()
