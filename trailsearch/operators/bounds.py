@@ -79,14 +79,15 @@ def over(boxes: DataFrame, query_boxes: DataFrame | list[tuple[str, Query]], ker
                     if len(found):
                         yield told(pa.array([q] * len(found)), batch.column("seq_id").take(pa.array(found)), columns)
 
-    def by_pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i in range(batch.num_rows):
-                row = batch.slice(i, 1)
-                query = next(P.read_queries(row.select([f"q_{c}" for c in _ROW])))
-                found, *columns = kernel(P.read_boxes(row.select(list(_ROW))), query, np.zeros(1, np.int64))
+    def by_query(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:  # in the order of queries: each meets all its sequences of the batch at once
+            for lo, hi in P.stretches(batch.column("query_id")):
+                part = batch.slice(lo, hi - lo)
+                query = next(P.read_queries(part.slice(0, 1).select([f"q_{c}" for c in _ROW])))
+                found, *columns = kernel(P.read_boxes(part.select(list(_ROW))), query, np.arange(hi - lo))
                 if len(found):
-                    yield told(row.column("query_id").take(pa.array(np.zeros(len(found), np.int64))), row.column("seq_id").take(pa.array(np.zeros(len(found), np.int64))), columns)
+                    at = pa.array(np.asarray(found, np.int64))
+                    yield told(part.column("query_id").take(at), part.column("seq_id").take(at), columns)
 
     if held is not None:
         if candidates is not None:
@@ -95,7 +96,8 @@ def over(boxes: DataFrame, query_boxes: DataFrame | list[tuple[str, Query]], ker
     q = P.pack_boxes(query_boxes.withColumnRenamed("query_id", "seq_id"), 1, 1 << 40).select(F.col("seq_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in _ROW])
     if candidates is None:  # all pairs are asked for
         candidates = q.select("query_id").join(rows.select("seq_id").distinct(), F.lit(True))
-    return candidates.select("query_id", "seq_id").distinct().join(q, "query_id").join(rows, "seq_id").mapInArrow(by_pair, schema)
+    pairs = candidates.select("query_id", "seq_id").distinct().join(rows, "seq_id").join(q.hint("merge"), "query_id")
+    return pairs.select("query_id", "seq_id", *_ROW, *[f"q_{c}" for c in _ROW]).mapInArrow(by_query, schema)
 
 
 def pair_norm(b: Boxes, q: Query, s: int, mode: str = "definition") -> float:

@@ -93,10 +93,17 @@ def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], k
                     found = []
             yield told(found)
 
-    def by_pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = zip(batch.column("query_id").to_pylist(), batch.column("seq_id").to_pylist(), strict=True)
-            yield told([(*pair, *row) for pair, (query, _, _), one in zip(ids, _points(batch, "q_"), _points(batch), strict=True) for row in kernel(query, *one)])
+    def by_query(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:  # in the order of queries
+            for lo, hi in P.stretches(batch.column("query_id")):
+                for a in range(lo, hi, 256):
+                    part = batch.slice(a, min(256, hi - a))
+                    q, ids, points = part.column("query_id")[0].as_py(), part.column("seq_id").to_pylist(), _points(part)
+                    query = _points(part.slice(0, 1), "q_")[0][0]
+                    if many is not None:
+                        yield told(list(many(ids, points, [(q, query)], None)))
+                    else:
+                        yield told([(q, s, *row) for s, one in zip(ids, points, strict=True) for row in kernel(query, *one)])
 
     if held is not None:
         if candidates is not None:
@@ -105,7 +112,8 @@ def over(points: DataFrame, queries: DataFrame | list[tuple[str, np.ndarray]], k
     q = P.pack_points(queries, 1, 1 << 40).select(F.col("seq_id").alias("query_id"), *[F.col(c).alias(f"q_{c}") for c in ("begin", "own", "points", "vecs")])
     if candidates is None:  # all pairs are asked for
         candidates = q.select("query_id").join(points.select("seq_id").distinct(), F.lit(True))
-    return candidates.select("query_id", "seq_id").distinct().join(q, "query_id").join(points, "seq_id").mapInArrow(by_pair, schema)
+    pairs = candidates.select("query_id", "seq_id").distinct().join(points, "seq_id").join(q.hint("merge"), "query_id")
+    return pairs.mapInArrow(by_query, schema)
 
 
 def _found(ids: list[str], points: list[tuple[np.ndarray, int, int]], queries: list[tuple[str, np.ndarray]], some: list[set] | None, eps: float) -> Iterator[tuple]:

@@ -57,6 +57,16 @@ def is_packed(df: DataFrame) -> bool:
     return "chunk" in df.columns
 
 
+def stretches(ids) -> Iterator[tuple[int, int]]:
+    """Ranges of rows with equal ids, one behind the other."""
+    values = ids.to_pylist()
+    first = 0
+    for i in range(1, len(values) + 1):
+        if i == len(values) or values[i] != values[first]:
+            yield first, i
+            first = i
+
+
 def lists(column) -> tuple[np.ndarray, np.ndarray]:
     """All values of a list column, and where each row's begin."""
     at = column.offsets.to_numpy()

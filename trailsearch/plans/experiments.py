@@ -232,8 +232,8 @@ def passage_search_phases(spark, sf_dir):
     covers the place that the exact distance finds."""
     points, q = views.doc_words(spark, sf_dir), views.bench_words(spark, sf_dir)
     base = files.work_dir(spark, "passages")
-    ix.build_packed(cut.cut(points, max_points=4), base, 3, files=spark.sparkContext.defaultParallelism)
-    got = search.search(ix.open_packed(spark, base), q, 1e-9, max_points=4)
+    ix.build_packed(cut.cut(points, max_points=16), base, 3, files=spark.sparkContext.defaultParallelism)
+    got = search.search(ix.open_packed(spark, base), q, 1e-9, max_points=16)
     exact = distance.sequence_distance(points, q, 1e-9, got.where(F.col("qlen") <= F.col("slen")).select("query_id", "seq_id"))
     inside = F.exists("si", lambda r: (r["start"] <= F.col("offset")) & (r["end"] >= F.col("offset") + F.col("qlen") - 1))
     return exact.join(got, ["query_id", "seq_id"]).where(inside).select("query_id", "seq_id", "offset")

@@ -159,7 +159,7 @@ def lookup(index: DataFrame, query_boxes: DataFrame, eps: float, dims: int, cell
             index = index.where(reduce(Column.__or__, [near_cells(q, eps, cells) for q in few]))
     if len(few) <= LITERAL_BOXES or q.count() <= BROADCAST_BOXES:
         return _with_gap(index.join(F.broadcast(q), _meet(dims, eps)), eps, dims)
-    return grid_lookup(index, q, eps, dims, cells)
+    return grid_lookup(index, q, eps, dims)
 
 
 def near_cells(q, eps: float, cells: int) -> Column:
@@ -168,8 +168,9 @@ def near_cells(q, eps: float, cells: int) -> Column:
     return (F.col("cell") <= clip(q["hi"][0] + eps)) & (F.col("wide") | (F.col("cell") >= clip(q["lo"][0] - eps) - 1))
 
 
-def grid_lookup(index: DataFrame, q: DataFrame, eps: float, dims: int, cells: int = 8) -> DataFrame:
-    """The look-up of a large query set, by a join on grid cells."""
+def grid_lookup(index: DataFrame, q: DataFrame, eps: float, dims: int, cells: int | None = None) -> DataFrame:
+    """The look-up of a large query set, by a join on grid cells; these are about as wide as a query's reach."""
+    cells = cells or int(min(16, max(2, 0.5 / max(eps, 1e-3))))
     return _with_gap(grid_pairs(index, q, eps, dims, cells).where(_meet(dims, eps)), eps, dims)
 
 
