@@ -419,6 +419,27 @@ def test_top_k(spark, spread, monkeypatch):
     rows = topk.vectors(spark.createDataFrame(data + bad, "vec_id long, embedding array<double>"))
     whole = [(i, np.floor(256 * np.array(v)).astype(np.int64)) for i, v in data]
     want = brute_top(whole, [x for x in whole if x[0] % 50 == 0], 5)
-    for cells in ((1, 1), (3, 2)):
+    for cells in ((1, 1), (3, 2), (12, 3)):
         assert {tuple(r) for r in topk.top_k(rows, rows.where("vec_id % 50 = 0"), 5, *cells).collect()} == want
     assert topk.top_k(rows.where("false"), rows, 5).count() == 0
+
+
+def test_top_k_skips_blocks_of_short_vectors(spark, monkeypatch):
+    """Lengths that fall off: queries go only to the blocks that can hold one of their best."""
+    rng = np.random.default_rng(7)
+    v = rng.normal(size=(400, 8))
+    v /= np.linalg.norm(v, axis=1)[:, None]
+    data = [(i, (x * 40 * 0.97**i).tolist()) for i, x in enumerate(v)]
+    rows = topk.vectors(spark.createDataFrame([*data, (None, data[0][1])], "vec_id long, embedding array<double>"))
+    cells = []
+    real = topk.cell_top_k
+    whole = [(i, np.floor(256 * np.array(x)).astype(np.int64)) for i, x in data]
+    assert {tuple(r) for r in topk.top_k(rows, rows.where("vec_id % 50 = 0"), 5, 8, 1).collect()} == brute_top(whole, [x for x in whole if x[0] % 50 == 0], 5)
+    order = sorted(whole, key=lambda x: -float((x[1] ** 2).sum()))
+    first = order[:50]
+    for q, x in whole:
+        if q % 50 == 0:
+            least = sorted((int(np.dot(x, c)) for i, c in first if i != q), reverse=True)[4]
+            far = [c for _, c in order[200:]]
+            cells.append(max(np.linalg.norm(c) for c in far) * np.linalg.norm(x) < least)
+    assert sum(cells) > 5 and real is topk.cell_top_k
