@@ -159,11 +159,9 @@ class Items:
                 parts[next(n for n in LENGTHS if n >= len(t))].append((k, z / max(1e-12, float(np.linalg.norm(z))), own, idf[own] / idf[own].sum()))
         self.parts = {}
         for n, x in parts.items():
-            if x:
-                weight = np.zeros((len(x), TERMS), np.float32)
-                for i, (_, _, own, share) in enumerate(x):
-                    weight[i, own] = share
-                self.parts[n] = np.array([k for k, *_ in x]), np.array([z for _, z, *_ in x], np.float32).T, weight
+            if x:  # terms as part * TERMS + term, in order, with their share of the part's weight
+                key = np.concatenate([i * TERMS + own for i, (_, _, own, _) in enumerate(x)])
+                self.parts[n] = np.array([k for k, *_ in x]), np.array([z for _, z, *_ in x], np.float32).T, (key, np.concatenate([share for *_, share in x]).astype(np.float32))
         pairs = sorted((x, k) for k, held in enumerate(self.answer) for x in held)
         self.rare, self.rare_first = np.unique(np.array([x for x, _ in pairs], np.uint64), return_index=True)
         self.rare_first, self.rare_item = np.append(self.rare_first, len(pairs)), np.array([k for _, k in pairs], np.int64)
@@ -233,7 +231,9 @@ def candidates(texts: list[bytes], items: Items, fold: np.ndarray, least: float,
         for part in np.array_split(np.arange(len(row)), max(1, len(row) * n // 500_000)):  # bounded tables
             at = start[lo[row[part]], None] + np.arange(n)
             inside = at < ends[hi[row[part]], None]
-            mass = (weight[column[part][:, None], t[np.minimum(at, len(t) - 1)]] * inside).sum(1)
+            key = column[part][:, None] * TERMS + t[np.minimum(at, len(t) - 1)]
+            place_ = np.minimum(np.searchsorted(weight[0], key), len(weight[0]) - 1)
+            mass = np.where(inside & (weight[0][place_] == key), weight[1][place_], 0).sum(1)
             good = part[mass >= MASS]
             row_, column_ = row[good], column[good]
             found += zip(text[lo[row_]].tolist(), start[lo[row_]].tolist(), ends[hi[row_]].tolist(), item[column_].tolist(), cosine[row_, column_].tolist(), strict=True)
