@@ -94,9 +94,8 @@ def test_language(spark, docs, empty):
 
 def test_rank_order_profile_by_hand():
     codes, counts = language.grams("aab Ab", 2)
-    edge, sym = 252, lambda c: ord(c) % 251 + 1
-    a, b = sym("a"), sym("b")
-    want = {a: 3, b: 2, edge << 8 | a: 2, a << 8 | a: 1, a << 8 | b: 2, b << 8 | edge: 2}
+    edge, a, b, bits = language._EDGE, ord("a"), ord("b"), language._BITS
+    want = {a: 3, b: 2, edge << bits | a: 2, a << bits | a: 1, a << bits | b: 2, b << bits | edge: 2}
     assert dict(zip(codes.tolist(), counts.tolist(), strict=True)) == want
     assert language.ranked(codes, counts, 1).tolist() == [a]
 

@@ -4,9 +4,9 @@ A profile lists the most frequent letter n-grams by rank. A document's own profi
 by the out-of-place distance: the sum, over the document's n-grams, of how far the rank is from the language's, or
 the most if the language lacks it. The nearest language wins (ties: the language whose name is smaller).
 
-N-grams of 1 to 3 letters, lower case, words padded by one boundary on each side. A letter is its code point modulo
-251, which keeps all letters of Latin-1 apart and folds larger scripts; the three symbols make one number, and sorted
-runs of numbers count them: whole texts at array speed.
+N-grams of 1 to 3 letters, lower case, words padded by one boundary on each side. A letter is its code point, so that all
+scripts stay apart; up to three of them (21 bits each) make one number, and sorted runs of numbers count them: whole
+texts at array speed.
 
 Null texts and texts without a letter give `und` and score 0. Rows with a null or repeated doc_id are predicted like
 any other (a null doc_id is never held out nor learned from). Languages are learned from all training rows. Extra
@@ -28,38 +28,40 @@ from .common import table, trimmed
 
 RANKS, ORDERS = 300, 3
 #: A document is rejected by the pipeline if even its nearest language leaves less than this of the distance's range.
-LEAST_SCORE = 0.02
+#: Measured at sf0.1: documents of learned languages score 0.38 or more, random letters and other Latin-script languages
+#: (from 100 letters on) 0.23 or less, other scripts 0.
+LEAST_SCORE = 0.25
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"
-_EDGE = 252
-_symbols: list[np.ndarray] = []
+_BITS = 21
+_EDGE = (1 << _BITS) - 1
+_letters: list[np.ndarray] = []
 
 
-def symbols() -> np.ndarray:
-    """Symbol of each code point: 1..251 for letters, 0 for others."""
-    if not _symbols:
-        out = np.zeros(0x110000, np.uint8)
+def letters() -> np.ndarray:
+    """Which code points are letters."""
+    if not _letters:
+        out = np.zeros(0x110000, bool)
         for a, b in ((0, 0xD800), (0xE000, 0x110000)):
-            text = "".join(map(chr, range(a, b)))
-            for m in regex.finditer(r"\p{L}+", text):
-                out[a + m.start() : a + m.end()] = np.arange(a + m.start(), a + m.end()) % 251 + 1
-        _symbols.append(out)
-    return _symbols[0]
+            for m in regex.finditer(r"\p{L}+", "".join(map(chr, range(a, b)))):
+                out[a + m.start() : a + m.end()] = True
+        _letters.append(out)
+    return _letters[0]
 
 
 def grams(text: str, orders: int = ORDERS) -> tuple[np.ndarray, np.ndarray]:
     """Distinct n-gram numbers of a text and their counts."""
-    s = symbols()[np.frombuffer(text.lower().encode("utf-32-le", "replace"), np.uint32)]
-    letter = s > 0
+    s = np.frombuffer(text.lower().encode("utf-32-le", "replace"), np.uint32)
+    letter = letters()[s]
     keep = letter.copy()
     keep[1:] |= letter[:-1]  # one boundary behind each word
-    s = s[keep]
+    s = np.where(letter, s, _EDGE)[keep].astype(np.int64)
     if not len(s):
-        return np.zeros(0, np.uint32), np.zeros(0, np.int64)
-    s = np.concatenate(([_EDGE], np.where(s == 0, _EDGE, s), [_EDGE])).astype(np.uint32)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    s = np.concatenate(([_EDGE], s, [_EDGE]))
     inner = s != _EDGE
     found, code = [s[inner]], s
     for n in range(2, orders + 1):
-        code = code[:-1] << np.uint32(8) | s[n - 1 :]
+        code = code[:-1] << _BITS | s[n - 1 :]
         within = inner[:-1] | inner[1:] if n == 2 else np.ones(len(code), bool)
         for j in range(1, n - 1):  # no boundary inside
             within &= inner[j : j + len(code)]
@@ -111,7 +113,7 @@ def learn(docs: DataFrame, ranks: int = RANKS, orders: int = ORDERS) -> dict[str
         rows()
         for lang, parts in sums.items():
             for codes, counts in parts:
-                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes), pa.string()), pa.array(codes.astype(np.int64)), pa.array(counts)], names=["lang", "gram", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes), pa.string()), pa.array(codes), pa.array(counts)], names=["lang", "gram", "n"])
 
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
     sums = known.select("lang", "text").mapInArrow(trimmed(run), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
@@ -119,7 +121,7 @@ def learn(docs: DataFrame, ranks: int = RANKS, orders: int = ORDERS) -> dict[str
     out: dict = {}
     for lang, gram, _ in sorted(map(tuple, sums.withColumn("rank", rank).where(F.col("rank") <= ranks).select("lang", "gram", "rank").collect()), key=lambda r: (r[0], r[2])):
         out.setdefault(lang, []).append(gram)
-    return {lang: np.array(x, np.uint32) for lang, x in out.items()}
+    return {lang: np.array(x, np.int64) for lang, x in out.items()}
 
 
 class Profiles:
@@ -127,13 +129,13 @@ class Profiles:
 
     def __init__(self, profiles: dict[str, np.ndarray], ranks: int = RANKS, orders: int = ORDERS):
         self.langs, self.ranks, self.orders = sorted(profiles), ranks, orders
-        self.codes = np.unique(np.concatenate([*profiles.values(), np.zeros(0, np.uint32)]))
+        self.codes = np.unique(np.concatenate([*profiles.values(), np.zeros(0, np.int64)]))
         self.rank = np.full((len(self.codes) + 1, len(self.langs)), -1, np.int64)
         for j, lang in enumerate(self.langs):
             self.rank[np.searchsorted(self.codes, profiles[lang]), j] = np.arange(len(profiles[lang]))
 
     def predict(self, text: str | None) -> tuple[str, float]:
-        own = ranked(*grams(text, self.orders), self.ranks) if text else np.zeros(0, np.uint32)
+        own = ranked(*grams(text, self.orders), self.ranks) if text else np.zeros(0, np.int64)
         if not len(own) or not self.langs:
             return "und", 0.0
         at = np.minimum(np.searchsorted(self.codes, own), max(0, len(self.codes) - 1))
