@@ -130,7 +130,14 @@ def test_key_frames(trails, pick):
     p, q = trails
     keys = search.key_frames(p, cut.cut(p), pick)
     assert keys.count() == cut.cut(p).count()
-    assert search.key_frame_search(p, cut.cut(p), q, 0.3, pick).count() >= 0
+    want = set(rows(search.scan_answers(p, q, 0.3).select("query_id", "seq_id")))
+    got = set(rows(search.key_frame_search(p, cut.cut(p), q, 0.3, pick)))
+    sides = {k: {r["seq_id"]: [] for r in x.select("seq_id").distinct().collect()} for k, x in (("p", p), ("q", q))}
+    for k, x in (("p", keys), ("q", search.key_frames(q, cut.cut(q), pick))):
+        for r in x.collect():
+            sides[k][r["seq_id"]].append(np.array(r["vec"]))
+    near = {(a, b) for a, x in sides["q"].items() for b, y in sides["p"].items() if min(np.linalg.norm(u - v) for u in x for v in y) <= 0.3}
+    assert got == near and len(want & got) / len(want) > 0.5  # it may miss answers, and gives no bound on how many
 
 
 def test_nearest_equal_the_scan(trails):

@@ -35,14 +35,23 @@ def flat(points: DataFrame, dims: int) -> DataFrame:
 
 
 def write_points(points: DataFrame, path: str, dims: int, kind: str = "parquet", partitions: int = 64) -> None:
-    """Flat files, dealt by a hash of the sequence into directories that a search can skip, in order of positions."""
-    part = F.pmod(F.xxhash64("seq_id"), F.lit(partitions)).cast("int")
+    """Flat files, dealt by a hash of the sequence into directories (see `only`), in order of positions."""
+    part = F.pmod(F.xxhash64(F.col("seq_id").cast("string")), F.lit(partitions)).cast("int")
     flat(points, dims).withColumn("part", part).repartition("part").sortWithinPartitions("part", "seq_id", "pos").write.mode("overwrite").format(kind).option("header", True).partitionBy("part").save(path)
 
 
-def save_bucketed(points: DataFrame, table: str, buckets: int = 64) -> None:
-    """A table bucketed and sorted by sequence: joins and grouping by seq_id need no exchange."""
-    points.write.mode("overwrite").bucketBy(buckets, "seq_id").sortBy("seq_id", "pos").saveAsTable(table)
+def only(spark: SparkSession, path: str, seq_ids: list[str], partitions: int = 64) -> DataFrame:
+    """The points of a few sequences out of `write_points` files; only their directories are read."""
+    ids = spark.createDataFrame([(i,) for i in seq_ids], "seq_id string")
+    parts = [r[0] for r in ids.select(F.pmod(F.xxhash64("seq_id"), F.lit(partitions)).cast("int")).distinct().collect()]
+    rows = spark.read.parquet(path).where(F.col("part").isin(parts) & F.col("seq_id").isin(seq_ids))
+    return rows.select("seq_id", "pos", F.array(*sorted((c for c in rows.columns if c.startswith("x_")), key=lambda c: int(c[2:]))).alias("vec"))
+
+
+def save_bucketed(points: DataFrame, table: str, buckets: int = 64, path: str | None = None) -> None:
+    """A table bucketed and sorted by sequence: joins and grouping by seq_id need no exchange. path: where its files go."""
+    out = points.write.mode("overwrite").bucketBy(buckets, "seq_id").sortBy("seq_id", "pos")
+    (out.option("path", path) if path else out).saveAsTable(table)
 
 
 def fractal(spark: SparkSession, count: int = 1600, min_len: int = 56, max_len: int = 512, dims: int = 3, dev: float = 0.4, scale: float = 0.5, noise: str = "positive", seed: int = 42) -> DataFrame:

@@ -11,18 +11,22 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.columns import box_gap
-from ..operators.cut import MAX_POINTS, PAD
+from ..operators.cut import CHUNK, MAX_POINTS, PAD
 
 OUT = "seq_id string, mbr_no long, start long, n long, lo array<double>, hi array<double>"
 STATE = "mbr_no long, start long, n long, lo array<double>, hi array<double>, cost double"
 
 
-def cut_stream(points: DataFrame, pad: float = PAD, max_points: int = MAX_POINTS, idle_ms: int | None = None) -> DataFrame:
+def cut_stream(points: DataFrame, pad: float = PAD, max_points: int = MAX_POINTS, idle_ms: int | None = None, late: str = "fail") -> DataFrame:
     """Boxes as they close. points: a stream of (seq_id, pos, vec), each sequence in order of pos from batch to batch.
 
     State is one open box per live sequence. A point that is null at `vec` closes its sequence; with idle_ms a sequence
-    without news for so long (processing time) is closed too. The cost rule is that of the batch cutter.
+    without news for so long (processing time) is closed too. The cost rule, and the cut of very long sequences into
+    chunks, are those of the batch cutter. A point at or before the last one of the open box comes too late to be cut in;
+    late='fail' stops the stream and names it, 'drop' leaves it out.
     """
+    if late not in ("fail", "drop"):
+        raise ValueError("late must be 'fail' or 'drop'")
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         done: list = []
@@ -47,9 +51,16 @@ def cut_stream(points: DataFrame, pad: float = PAD, max_points: int = MAX_POINTS
                     close()
                     box = None
                     continue
-                p = np.asarray(vec, float)
+                p, chunk = np.asarray(vec, float), (pos - 1) // CHUNK
+                if box is not None and pos < box[1] + box[2]:
+                    if late == "fail":
+                        raise ValueError(f"point {pos} of sequence {key[0]} comes after point {box[1] + box[2] - 1}")
+                    continue
+                if box is not None and (box[1] - 1) // CHUNK != chunk:
+                    close()
+                    box = None
                 if box is None:
-                    box = [1, pos, 1, p, p, volume(p, p)]
+                    box = [(chunk << 20) + 1, pos, 1, p, p, volume(p, p)]
                     continue
                 lo, hi = np.minimum(box[3], p), np.maximum(box[4], p)
                 more = volume(lo, hi) / (box[2] + 1)
