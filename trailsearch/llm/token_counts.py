@@ -23,9 +23,10 @@ LIMIT = 512
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
-def counter(name: str):
-    """A function texts -> tokens of each."""
-    model, whole = bpe.vocabulary(name), bpe.whole_tokens(name)
+def counter(name: str, whole: frozenset[str] | None = None):
+    """A function texts -> tokens of each. whole: the proven strings; proven here if they are not given."""
+    model = bpe.vocabulary(name)
+    whole = frozenset(bpe.whole_tokens(name)) if whole is None else whole
 
     def many(pieces: list[str]) -> list[int]:
         words, per = bpe.pre_tokens_of(pieces, model)
@@ -44,10 +45,14 @@ def counter(name: str):
 
 
 def token_counts(docs: DataFrame, limit: int = LIMIT, vocabulary: str = bpe.VOCABULARY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document: bytes, tokens, and whether it has more than `limit` tokens. No shuffle."""
+    """One row per document: bytes, tokens, and whether it has more than `limit` tokens. No shuffle.
+
+    The proof is done once, before the texts are read, and its strings are broadcast: no more than the vocabulary has.
+    """
+    proven = docs.sparkSession.sparkContext.broadcast(frozenset(bpe.whole_tokens(vocabulary)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count = counter(vocabulary)
+        count = counter(vocabulary, proven.value)
         for batch in batches:
             texts = [x or "" for x in batch.column(1).to_pylist()]
             tokens = count(texts)

@@ -1,6 +1,6 @@
 """BPE encoding and decoding with a minimal acyclic transducer as lexicon.
 
-Frequent words (counted over the whole corpus) are compiled with their token ids into an automaton that shares
+Frequent words (from counts over all documents, see `word_counts`) are compiled with their token ids into an automaton that shares
 prefixes and suffixes; arcs carry the outputs, as increments whose sum along a word is the word's number in a packed
 table of ids. The file goes to the executors by Spark's own file distribution and is memory-mapped, so that all
 Python workers of a machine share its pages. Words that the automaton lacks are merged exactly.
@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from . import bpe
 from .common import table, trimmed
 
-#: Words of the lexicon: a fixed bound on its size (about 1 MB); the counts behind it cover all documents.
+#: Words of the lexicon: a fixed bound on its size (about 1 MB).
 LEXICON_WORDS = 32_768
 #: Words that a task's summary of frequent words keeps.
 PARTIAL = 150_000
@@ -150,8 +150,10 @@ class Lexicon:
 def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Pieces between blanks of all documents and lower bounds of their counts (word, n), by frequent-items summaries.
 
-    A task keeps at most `PARTIAL` words; when there are more, as much is taken off every count as drops half of them.
-    So each count is short by at most 2 / PARTIAL of the words that the task has read, and no frequent word is missed.
+    A task keeps at most `PARTIAL` words; when there are more, as much is taken off every count as drops half of them,
+    so each count is short by at most 2 / PARTIAL of the words that the task has read. It hands on its LEXICON_WORDS most
+    frequent ones, so a word spread thinly over all tasks may be left out of the sum. Only which words are in the
+    automaton depends on this, never an id: words that it lacks are merged exactly.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
