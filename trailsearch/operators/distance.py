@@ -14,6 +14,7 @@ from ..functions import kernels as K
 from ..functions.columns import point_distance
 from ..functions.scan import least_means
 from . import packed as P
+from .rows import small
 
 #: Points of queries that travel inside the kernel.
 QUERY_POINTS = 200_000
@@ -32,7 +33,7 @@ def sequence_join(points: DataFrame, queries: DataFrame) -> DataFrame:
     """
     sizes = lambda df, key, n: df.groupBy(key).agg(F.count("*").alias(n))
     q = queries.withColumnRenamed("seq_id", "query_id").select("query_id", F.col("pos").alias("qpos"), F.col("vec").alias("qvec"))
-    pairs = points.join(F.broadcast(q), F.lit(True))  # a stated, small query set
+    pairs = points.join(small(q), F.lit(True))
     each = pairs.groupBy("query_id", "seq_id", (F.col("pos") - F.col("qpos")).alias("shift")).agg(F.avg(point_distance(F.col("vec"), F.col("qvec"))).alias("mean"), F.count("*").alias("n"))
     full = each.join(sizes(q, "query_id", "k"), "query_id").join(sizes(points, "seq_id", "m"), "seq_id").where(F.col("n") == F.least("k", "m"))
     return full.select("query_id", "seq_id", (F.abs("shift") + 1).alias("offset"), "mean")

@@ -14,6 +14,17 @@ def by_sequence(rows: DataFrame, keys: list[str], order: list[str]) -> DataFrame
     return rows.repartition(*keys).sortWithinPartitions(*keys, *order)
 
 
+#: Rows of a side that may be broadcast.
+BROADCAST_ROWS = 200_000
+
+
+def small(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
+    """Marks a side for broadcasting if it is counted within the limit; else the plan decides."""
+    from pyspark.sql import functions as F
+
+    return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
+
+
 def vectors(column) -> np.ndarray:
     """list<double> of one size as a matrix."""
     flat = column.flatten().to_numpy(zero_copy_only=False)

@@ -15,6 +15,7 @@ from pyspark.sql.window import Window
 
 from ..functions.columns import box_gap_flat
 from ..operators import packed as P
+from ..operators.rows import small
 from ..sources.curves import z_key
 
 LAYOUTS = ("flat", "zorder", "rtree", "grid")  # of boxes; `build_packed` stores whole sequences
@@ -229,7 +230,7 @@ def tree_levels(leaves: DataFrame, dims: int, fanout: int = 64) -> DataFrame:
 
 def tree_lookup(index: DataFrame, levels: DataFrame, query_boxes: DataFrame, eps: float, dims: int) -> DataFrame:
     """The look-up by levels: from the root down only children of nodes near a query box are read."""
-    q = F.broadcast(flat(query_boxes, dims).select(F.col("seq_id").alias("query_id"), F.col("mbr_no").alias("qbox"), *[F.col(f"{s}_{d}").alias(f"q{s}_{d}") for d in range(dims) for s in ("lo", "hi")]))
+    q = small(flat(query_boxes, dims).select(F.col("seq_id").alias("query_id"), F.col("mbr_no").alias("qbox"), *[F.col(f"{s}_{d}").alias(f"q{s}_{d}") for d in range(dims) for s in ("lo", "hi")]))
     near = reduce(Column.__and__, [(F.col(f"lo_{d}") <= F.col(f"qhi_{d}") + eps) & (F.col(f"hi_{d}") >= F.col(f"qlo_{d}") - eps) for d in range(dims)])
     top = levels.agg(F.max("level")).first()[0]
     alive = levels.where(F.col("level") == top).join(q, near).select("query_id", "qbox", "node")

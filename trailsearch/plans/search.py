@@ -12,6 +12,7 @@ from pyspark.sql.window import Window
 from ..functions import batch as B
 from ..functions.features import window_trail
 from ..operators import bounds, cut, distance
+from ..operators.rows import small
 from . import index as ix
 
 
@@ -159,7 +160,7 @@ def sum_pairs(a: DataFrame, b: DataFrame) -> DataFrame:
     from ..functions.columns import point_distance
 
     left = a.select(F.col("seq_id").alias("seq_a"), F.col("vec").alias("va"))
-    right = F.broadcast(b.select(F.col("seq_id").alias("seq_b"), F.col("vec").alias("vb")))  # a stated, small query set
+    right = small(b.select(F.col("seq_id").alias("seq_b"), F.col("vec").alias("vb")))
     return left.join(right, F.lit(True)).groupBy("seq_a", "seq_b").agg(F.sum(point_distance(F.col("va"), F.col("vb"))).alias("total"))
 
 
@@ -179,7 +180,7 @@ def key_frame_search(points: DataFrame, boxes: DataFrame, queries: DataFrame, ep
     from ..functions.columns import point_distance
 
     keys = key_frames(points, boxes, pick)
-    asked = F.broadcast(key_frames(queries, cut.cut(queries), pick).select(F.col("seq_id").alias("query_id"), F.col("vec").alias("qvec")))
+    asked = small(key_frames(queries, cut.cut(queries), pick).select(F.col("seq_id").alias("query_id"), F.col("vec").alias("qvec")))
     return keys.join(asked, point_distance(F.col("vec"), F.col("qvec")) <= eps).select("query_id", "seq_id").distinct()
 
 
@@ -194,5 +195,5 @@ def window_index(series: DataFrame, queries: DataFrame, w: int, eps: float, pad:
     boxes = cut.cut(window_trail(series, w), pad, max_points)
     sizes = queries.groupBy("seq_id").agg(F.count("*").alias("k"))
     pieces = window_trail(queries, w).where((F.col("pos") - 1) % w == 0).join(sizes, "seq_id")
-    asked = F.broadcast(pieces.select(F.col("seq_id").alias("query_id"), F.col("vec").alias("q"), (F.col("k") * eps / F.floor(F.col("k") / w)).alias("reach")))
+    asked = small(pieces.select(F.col("seq_id").alias("query_id"), F.col("vec").alias("q"), (F.col("k") * eps / F.floor(F.col("k") / w)).alias("reach")))
     return boxes.join(asked, box_gap(F.col("lo"), F.col("hi"), F.col("q"), F.col("q")) <= F.col("reach")).select("query_id", "seq_id").distinct()

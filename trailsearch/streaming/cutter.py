@@ -12,6 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.columns import box_gap
 from ..operators.cut import CHUNK, MAX_POINTS, PAD
+from ..operators.rows import small
 
 OUT = "seq_id string, mbr_no long, start long, n long, lo array<double>, hi array<double>"
 STATE = "mbr_no long, start long, n long, lo array<double>, hi array<double>, cost double"
@@ -84,7 +85,7 @@ def cut_stream(points: DataFrame, pad: float = PAD, max_points: int = MAX_POINTS
 
 def continuous_query(closed: DataFrame, query_boxes: DataFrame, eps: float) -> DataFrame:
     """Hits (query_id, seq_id, mbr_no, gap) of closed boxes near a fixed, small set of query boxes."""
-    q = F.broadcast(query_boxes.select(F.col("seq_id").alias("query_id"), F.col("lo").alias("qlo"), F.col("hi").alias("qhi")))
+    q = small(query_boxes.select(F.col("seq_id").alias("query_id"), F.col("lo").alias("qlo"), F.col("hi").alias("qhi")))
     gap = box_gap(F.col("qlo"), F.col("qhi"), F.col("lo"), F.col("hi"))
     return closed.join(q, gap <= eps).select("query_id", "seq_id", "mbr_no", gap.alias("gap"))
 
