@@ -8,7 +8,7 @@ from .language import op5_language_id
 from .latent import op8_latent_decontamination
 from .neardup import OP2_SQL, op2_jaccard_forest
 from .quality import op1_ordinal_quality
-from .suffixes import op10_suffix_dedup
+from .suffixes import OP10_SQL, op10_suffix_dedup
 from .token_counts import op6_token_counts
 from .topk import OP4_SQL, op4_norm_topk
 from .transducer import op9_bpe_transducer
@@ -25,4 +25,4 @@ QUERIES = {
     "op9_bpe_transducer": op9_bpe_transducer,
     "op10_suffix_dedup": op10_suffix_dedup,
 }
-SQL = {"op2_jaccard_forest": OP2_SQL, "op3_factor_dedup": OP3_SQL, "op4_norm_topk": OP4_SQL, "op7_chat_format": OP7_SQL}
+SQL = {"op2_jaccard_forest": OP2_SQL, "op3_factor_dedup": OP3_SQL, "op4_norm_topk": OP4_SQL, "op7_chat_format": OP7_SQL, "op10_suffix_dedup": OP10_SQL}

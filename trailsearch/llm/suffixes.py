@@ -170,3 +170,19 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
         )
 
     return routing.applied(*routing.repeats(table(spark, sf_dir, "documents"), KIND), keep, SCHEMA)
+
+
+#: Windows as hexadecimal digits of their bytes, two a byte.
+OP10_SQL = r"""
+WITH h AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+win AS (SELECT doc_id, i, md5_number(substr(x, 2 * i + 1, 200)) AS g FROM (SELECT doc_id, x, unnest(range(0, length(x) // 2 - 99)) AS i FROM h WHERE length(x) >= 200)),
+least AS (SELECT g, min((doc_id, i)) AS f FROM win GROUP BY g HAVING count(*) > 1),
+hit AS (SELECT doc_id, i FROM win JOIN least USING (g) WHERE (doc_id, i) > f),
+mark AS (SELECT doc_id, i, CASE WHEN i <= lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 100 THEN 0 ELSE 1 END AS new FROM hit),
+run AS (SELECT doc_id, min(i) AS a, max(i) + 100 AS b FROM (SELECT doc_id, i, sum(new) OVER (PARTITION BY doc_id ORDER BY i) AS k FROM mark) GROUP BY doc_id, k),
+edge AS (SELECT doc_id, coalesce(lag(b) OVER w, 0) AS lo, a AS hi FROM run WINDOW w AS (PARTITION BY doc_id ORDER BY a) UNION ALL SELECT doc_id, max(b), 1000000000000 FROM run GROUP BY doc_id),
+kept AS (SELECT doc_id, string_agg(substr(x, 2 * lo + 1, 2 * (least(hi, length(x) // 2) - lo)), '' ORDER BY lo) AS k FROM edge JOIN h USING (doc_id) GROUP BY doc_id),
+gone AS (SELECT doc_id, sum(b - a)::BIGINT AS n, count(*) AS s FROM run GROUP BY doc_id)
+SELECT h.doc_id, (length(x) // 2)::BIGINT AS n_bytes, coalesce(n, 0)::BIGINT AS n_removed, coalesce(s, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(k, x))) AS kept_sha256
+FROM h LEFT JOIN kept USING (doc_id) LEFT JOIN gone USING (doc_id)
+"""
