@@ -463,15 +463,6 @@ def fractal_sample(spark, sf_dir):
     return files.fractal(spark, 16).select("seq_id", "pos", *xs())
 
 
-@query()
-def fractal_pruning(spark, sf_dir):
-    """Pruning rates of both bounds over the threshold grid on synthetic trails (mean over 20 queries)."""
-    points = files.fractal(spark)
-    q = workload.draw_queries(points, 20, 42, 56, 128)
-    rates = metrics.pruning_rates(workload.pair_table(points, q, cut.cut(points), cut.cut(q)), workload.EPS_GRID)
-    return rates.groupBy("eps").agg(r6(F.avg("pr_gap"), "pr_gap"), r6(F.avg("pr_norm"), "pr_norm"), F.sum("missed").alias("missed"))
-
-
 @query(o.with_(*o.BASE[:5], o.grown()) + "SELECT sid AS query_id, lid AS seq_id, round(min(v), 6) AS bound_greedy FROM grown GROUP BY sid, lid")
 def greedy_bound(spark, sf_dir):
     """The bound by greedy growth beside the definition's."""
