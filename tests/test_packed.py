@@ -189,3 +189,20 @@ def test_experiments_are_registered():
     from trailsearch.plans import catalog
 
     assert {"selection_synthetic", "intervals_events", "response_times", "image_search_hilbert"} <= set(catalog.QUERIES) and len(experiments.GRID) == 10
+
+
+def test_fewer_dimensions_miss_nothing(spark, sf_dir):
+    from trailsearch.plans import catalog
+
+    got = sorted(tuple(r) for r in catalog.QUERIES["reduced_dimensions"](spark, sf_dir).collect())
+    assert [r[0] for r in got] == [1, 3, 8, 64] and len({r[1:3] for r in got}) == 1
+    assert all(r[4] == 0 and r[3] >= r[2] for r in got) and [r[3] for r in got] == sorted((r[3] for r in got), reverse=True)
+
+
+def test_selection_at_full_size(spark, sf_dir):
+    """The registered measures over a small collection: rates fall with the threshold, the second bound prunes more."""
+    rates = sorted(tuple(r) for r in experiments._selection(files.fractal(spark, 60, 56, 120), "frac", (20, 40)).collect())
+    assert [r[1] for r in rates] == experiments.GRID and all(r[4] == 0 and r[3] >= r[2] for r in rates)
+    assert all(x[2] >= y[2] for x, y in zip(rates, rates[1:], strict=False))
+    spans = experiments._interval_rows(files.fractal(spark, 60, 56, 120), "frac", (20, 40)).collect()
+    assert len(spans) == 10 and all(r["recall_pooled"] > 0.9 for r in spans)
