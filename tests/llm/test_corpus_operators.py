@@ -166,19 +166,19 @@ def test_colliding_words_and_texts_stay_apart(spark, n):
 
 
 def test_very_long_texts_in_slices(spark):
-    """Texts of over 5 MB: a fresh one, one that repeats parts of it and of itself, and one letter over and over."""
+    """Texts of over 8 MB: a fresh one, one that repeats parts of it and of itself, and one letter over and over."""
     rng, word = np.random.default_rng(9), [prose(random.Random(i), 1) + str(i) for i in range(4000)]
-    own = [word[i] for i in rng.integers(0, 4000, 720_000)]
-    again = own[100_000:100_300] + [word[i] for i in rng.integers(0, 4000, 700_000)] + own[600_000:600_060]
+    own = [word[i] for i in rng.integers(0, 4000, 1_250_000)]
+    again = own[100_000:100_300] + [word[i] for i in rng.integers(0, 4000, 1_200_000)] + own[600_000:600_060]
     again += again[400_000:400_200]
-    rows = [(1, " ".join(own)), (2, " ".join(again)), (3, "x" * 5_400_000), (4, "x" * 5_300_000)]
-    assert all(len(t) > 5_000_000 for _, t in rows)
+    rows = [(1, " ".join(own)), (2, " ".join(again)), (3, "x" * 9_400_000), (4, "x" * 9_300_000)]
+    assert all(len(t) > routing.LOCAL for _, t in rows)
     d = in_partitions(spark, rows[:1], rows[1:3], rows[3:])
     got = {r["doc_id"]: r["n_removed"] for r in factoring.drop_repeats(d).collect()}
     assert got == {1: 0, 2: 360, 3: 0, 4: 0}
     got = {r["doc_id"]: r["n_removed"] for r in suffixes.drop_repeats(d).collect()}
     first, last, twice = (len(" ".join(x)) for x in (again[:300], own[600_000:600_060], again[400_000:400_200]))
-    assert got[1] == 0 and got[3] == 5_399_999 and got[4] == 5_300_000
+    assert got[1] == 0 and got[3] == 9_399_999 and got[4] == 9_300_000
     # a repeat may go on by the blanks beside it and by equal letters beyond
     assert first + last + twice <= got[2] <= first + last + twice + 40
     for kind, n in ((suffixes.KIND, 99), (factoring.KIND, 49)):

@@ -37,8 +37,10 @@ from .common import trimmed
 #: (first window, windows) in one long each: 15 bits hold the number of windows.
 _COUNT_BITS = 15
 _MOST = (1 << _COUNT_BITS) - 1
+#: Bytes of a gram's hash that travel: enough to tell a million million grams apart but for a few in a thousand.
+_ROUTE = np.uint64((1 << 48) - 1)
 #: Bytes of the documents that are judged together in the first step; longer texts are sliced.
-LOCAL = 1 << 22
+LOCAL = 1 << 23
 #: Bytes of content that a kernel gets at a time in the last step; the groups of one gram stay together.
 BLOCK = 1 << 19
 #: Groups of one gram above which its windows are grouped by the second and the third gram.
@@ -136,8 +138,11 @@ def _blocks_of_documents(ids: np.ndarray, texts: list[bytes], kind: Kind) -> Ite
 def local_repeats(doc: np.ndarray, base: np.ndarray, texts: list[bytes], kind: Kind) -> tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, ...]]:
     """Runs (doc, pack) of windows that start earlier in this block of documents, and what is left of the groups
     (gram, doc, pack)."""
-    units, first = kind.units(texts)
-    text, lo, count, fp = K.anchors(units, first, kind.window, kind.grams[0])
+    found = []
+    for a, b in K.chunks(texts):  # small tables, which stay in the cache
+        text, lo, count, fp = K.anchors(*kind.units(texts[a:b]), kind.window, kind.grams[0])
+        found.append((text + a, lo, count, fp & _ROUTE))
+    text, lo, count, fp = (np.concatenate(x) for x in zip(*found, strict=True))
     order = np.argsort(fp, kind="stable")
     new = _firsts(fp[order]) if len(fp) else np.zeros(0, bool)
     size = np.diff(np.append(np.flatnonzero(new), len(fp)))

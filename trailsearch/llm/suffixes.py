@@ -64,11 +64,13 @@ def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
     ahead, small = runs_ahead(t)
     padded = np.concatenate((t, np.zeros(depth, np.uint8)))
     direct = np.flatnonzero(small)
-    rows = np.lib.stride_tricks.sliding_window_view(padded, depth)[direct]
-    # a longer suffix sorts behind its own padding: zero bytes at the very end compare as equal, which is harmless
-    direct = direct[np.argsort(np.ascontiguousarray(rows).view(f"S{depth}").ravel(), kind="stable")]
-    del rows
+    direct = direct[np.argsort(t[direct], kind="stable")]
     edge = np.searchsorted(t[direct], np.arange(257))
+    every = np.lib.stride_tricks.sliding_window_view(padded, depth)
+    for c in np.flatnonzero(np.diff(edge) > 1).tolist():  # bucket by bucket, so that few keys are held at once
+        own = direct[edge[c] : edge[c + 1]]
+        # a longer suffix sorts behind its own padding: zero bytes at the very end compare as equal, which is harmless
+        direct[edge[c] : edge[c + 1]] = own[np.argsort(np.ascontiguousarray(every[own]).view(f"S{depth}").ravel(), kind="stable")]
     alike = np.flatnonzero(~small & (ahead > depth))  # larger ones that begin with `depth` equal bytes: any order will do
     alike = alike[np.argsort(t[alike], kind="stable")]
     alike_edge = np.searchsorted(t[alike], np.arange(257))
