@@ -451,7 +451,7 @@ m AS (SELECT bw.seq_id AS query_id, dw.seq_id, dw.i - bw.i AS sh, any_value(k) A
 SELECT query_id, seq_id, min(sh) + 1 AS "offset" FROM m WHERE c = k GROUP BY query_id, seq_id""")
 def passage_search(spark, sf_dir):
     """Benchmark passages inside documents: only stretches at distance 0 match."""
-    points, q = views.packed_words(views.read(spark, sf_dir, "documents"), "doc_id", "text"), views.bench_words(spark, sf_dir)
+    points, q = views.packed_words(views.read(spark, sf_dir, "documents").repartition("doc_id"), "doc_id", "text"), views.bench_words(spark, sf_dir)  # dealt, as the file may come in one piece
     return distance.sequence_distance(points, q, 1e-9).where("offset > 0").select("query_id", "seq_id", "offset")
 
 

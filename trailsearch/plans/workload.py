@@ -62,14 +62,14 @@ def stored(points: DataFrame, path: str, dims: int = 3):
     return points.sparkSession.read.parquet(f"{path}/points"), ix.open_packed(points.sparkSession, f"{path}/boxes", dims)
 
 
-def response_ratio(sequences: DataFrame, index, queries: DataFrame, eps: float, repeats: int = 3) -> dict[str, float]:
+def response_ratio(sequences: DataFrame, index, queries: DataFrame, eps: float, repeats: int = 3, warm: bool = True) -> dict[str, float]:
     """Median seconds of the scan (distances and intervals) and of the search (both prunings and intervals), and the
     ratio. Both read stored rows of whole sequences and move nothing; the queries are fetched and cut within the time."""
     from . import search
 
     runs = {"scan_s": lambda: distance.scan(sequences, queries, [eps], chunked=index.chunked), "search_s": lambda: search.intervals(index, queries, eps)}
-    for run in runs.values():
-        timed(run())  # warm-up
+    for run in runs.values() if warm else ():
+        timed(run())
     out = {}
     for name, run in runs.items():
         took = []
