@@ -111,7 +111,7 @@ def test_a_hot_gram_is_split_by_longer_grams(spark, docs, monkeypatch, kind):
 
     def levels(bounds):
         monkeypatch.setattr(routing, "HOT", bounds)
-        asked = routing._asked(routing._groups(d, kind)).where("gram IS NOT NULL")
+        asked = routing._asked(routing._groups(d, kind).repartition("route"))
         return {r["level"]: r["n"] for r in asked.groupBy("level").agg(F.count("*").alias("n")).collect()}, covered_places(d, kind)
 
     (plain, want), (second, got), (third, every) = levels((10**6, 10**7)), levels((4, 10**7)), levels((2, 4))

@@ -191,9 +191,9 @@ def _groups(docs: DataFrame, kind: Kind) -> DataFrame:
     return docs.where("doc_id IS NOT NULL").select("doc_id", "text").mapInArrow(trimmed(run), "route long, block long, doc long, pack long")
 
 
-def _asked(groups: DataFrame) -> DataFrame:
-    """(doc, pack, gram, level): gram null for runs that repeat; else the group's content is to be compared in that
-    gram's block, or, from level 1 on, in blocks of its longer grams. A gram's rows are held until they are HOT."""
+def _asked(dealt: DataFrame) -> DataFrame:
+    """(doc, pack, gram, level) of groups, dealt by gram, whose content is to be compared in that gram's block, or, from
+    level 1 on, in blocks of its longer grams. A gram's rows are held until they are HOT."""
     names = ("doc", "pack", "gram", "level")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -210,10 +210,7 @@ def _asked(groups: DataFrame) -> DataFrame:
 
         over = None  # a gram with more rows than can be held: its further rows go on at once
         for batch in batches:
-            known = batch.column(1).is_null()
-            done, rest = batch.filter(known), batch.filter(pc.invert(known))
-            if done.num_rows:
-                yield from _rows(done.column(2), done.column(3), pa.nulls(done.num_rows, pa.int64()), np.zeros(done.num_rows, np.int64), names=names)
+            rest = batch.filter(batch.column(1).is_valid())
             if not rest.num_rows:
                 continue
             now = [np.concatenate((h, rest.column(i).to_numpy())) for i, h in enumerate(held)]
@@ -235,7 +232,18 @@ def _asked(groups: DataFrame) -> DataFrame:
         if len(held[0]):
             yield from told(*held)
 
-    return groups.repartition("route").sortWithinPartitions("route").mapInArrow(trimmed(run), "doc long, pack long, gram long, level long")
+    return dealt.sortWithinPartitions("route").mapInArrow(trimmed(run), "doc long, pack long, gram long, level long")
+
+
+def _known(dealt: DataFrame) -> DataFrame:
+    """(doc, pack) of the runs that are known to repeat. A kernel, as a filter would move below the exchange, which could
+    then not be shared."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(batch.column(1).is_null()).select(["doc", "pack"])
+
+    return dealt.mapInArrow(run, "doc long, pack long")
 
 
 def _content(texts: DataFrame, asked: DataFrame, kind: Kind) -> DataFrame:
@@ -330,9 +338,9 @@ def repeats(docs: DataFrame, kind: Kind, carry: tuple[str, ...] = ()) -> tuple[D
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*carry, F.lit(0).alias("_")).alias("carried"))
     # a key that is never null: else the joins below filter the texts differently and cannot share one exchange
     dealt = texts.withColumn("deal", F.coalesce("doc_id", F.lit(-(1 << 63)).cast("long"))).repartition("deal")
-    asked = _asked(_groups(texts, kind))
-    compared = _compared(_content(dealt, asked.where("gram IS NOT NULL"), kind), kind)
-    runs = asked.where("gram IS NULL").select("doc", "pack").unionByName(compared)
+    groups = _groups(texts, kind).repartition("route")
+    compared = _compared(_content(dealt, _asked(groups), kind), kind)
+    runs = _known(groups).unionByName(compared)
     return dealt, runs.groupBy(F.col("doc").alias("deal")).agg(F.collect_list("pack").alias("runs"))
 
 
