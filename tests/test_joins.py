@@ -3,7 +3,7 @@
 from pyspark.sql import functions as F
 
 from trailsearch.operators import cut, distance, joins
-from trailsearch.plans import index, search, workload
+from trailsearch.plans import catalog, index, search, workload
 from trailsearch.sources import files
 
 
@@ -21,3 +21,9 @@ def test_joins(spark):
     spans = distance.scan(p, q, [0.2]).where("side = 'data'")
     both = joins.overlaps(spans, spans)
     assert both.where("query_a = query_b").count() >= spans.count() and both.where("start > end").count() == 0
+
+
+def test_a_document_shorter_than_the_passage_holds_no_passage(spark, tmp_path):
+    spark.createDataFrame([(1, "plain words here and more", "en"), (2, "words", "en"), (3, "so plain words here and more of it", "en")], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(7, "plain words here and more")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    assert sorted(map(tuple, catalog.passage_search(spark, str(tmp_path)).collect())) == [("7", "1", 1), ("7", "3", 2)]
