@@ -27,3 +27,10 @@ def test_a_document_shorter_than_the_passage_holds_no_passage(spark, tmp_path):
     spark.createDataFrame([(1, "plain words here and more", "en"), (2, "words", "en"), (3, "so plain words here and more of it", "en")], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
     spark.createDataFrame([(7, "plain words here and more")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     assert sorted(map(tuple, catalog.passage_search(spark, str(tmp_path)).collect())) == [("7", "1", 1), ("7", "3", 2)]
+
+
+def test_slabs_of_the_tree_are_cut_at_exact_ranks(spark):
+    values = spark.range(30_000, numPartitions=5).select((F.floor(F.col("id") * 7919 % 30_000 / 3) / 30_011.0).alias("x")).cache()  # each value three times
+    ordered = sorted(r[0] for r in values.collect())
+    ranks = [1, 2, 3, 4, *(i * 30_000 // 47 for i in range(1, 47)), 29_999, 30_000]
+    assert index.at_ranks(values, ranks) == [ordered[r - 1] for r in ranks] and index.at_ranks(values, []) == []
