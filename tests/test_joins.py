@@ -1,7 +1,10 @@
 """As-of join, overlaps and set operations."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
+from trailsearch.functions import kernels as K
+from trailsearch.functions import scan
 from trailsearch.operators import cut, distance, joins
 from trailsearch.plans import catalog, index, search, workload
 from trailsearch.sources import files
@@ -34,3 +37,19 @@ def test_slabs_of_the_tree_are_cut_at_exact_ranks(spark):
     ordered = sorted(r[0] for r in values.collect())
     ranks = [1, 2, 3, 4, *(i * 30_000 // 47 for i in range(1, 47)), 29_999, 30_000]
     assert index.at_ranks(values, ranks) == [ordered[r - 1] for r in ranks] and index.at_ranks(values, []) == []
+
+
+def test_runs_of_many_sequences_at_once_equal_those_of_each(spark):
+    rng = np.random.default_rng(3)
+    seqs = [rng.random((n, 3)).cumsum(0) / 4 % 1 for n in (5, 40, 12, 70, 11)]
+    q, eps = seqs[1][6:18].copy(), [0.05, 0.3, 0.5]
+    size = np.array([len(s) for s in seqs])
+    first = np.cumsum(size) - size
+    got = [tuple(r) for r in zip(*(c.tolist() for c in scan.spans(q, np.concatenate(seqs), first, size - len(q) + 1, eps)), strict=True)]
+    want = []
+    for e in eps:
+        for i, s in enumerate(seqs):
+            if len(s) >= len(q):
+                at = np.flatnonzero(K.sliding_means(q, s) <= e)
+                want += [(i, e, int(first[i] + g[0]), int(first[i] + g[-1])) for g in np.split(at, np.flatnonzero(np.diff(at) > len(q)) + 1) if len(g)]
+    assert got == want and len(want) > 3
