@@ -53,3 +53,12 @@ def test_runs_of_many_sequences_at_once_equal_those_of_each(spark):
                 at = np.flatnonzero(K.sliding_means(q, s) <= e)
                 want += [(i, e, int(first[i] + g[0]), int(first[i] + g[-1])) for g in np.split(at, np.flatnonzero(np.diff(at) > len(q)) + 1) if len(g)]
     assert got == want and len(want) > 3
+
+
+def test_self_join_by_blocks_finds_all_pairs_without_a_broadcast(spark):
+    p = files.fractal(spark, 24, 10, 40).cache()
+    want = sorted((r["query_id"], r["seq_id"], round(r["dist"], 9)) for r in search.scan_answers(p, p, 0.3).where("query_id < seq_id").collect())
+    for block in (100, 100_000):
+        df = search.self_join(p, cut.cut(p), 0.3, block=block)
+        assert sorted((r["seq_a"], r["seq_b"], round(r["dist"], 9)) for r in df.collect()) == want and len(want) > 5
+        assert "Broadcast" not in df._jdf.queryExecution().executedPlan().toString()
