@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from trailsearch.functions import kernels as K
 from trailsearch.functions import scan
-from trailsearch.operators import cut, distance, joins
+from trailsearch.operators import bounds, cut, distance, joins
 from trailsearch.plans import catalog, index, search, workload
 from trailsearch.sources import files
 
@@ -62,3 +62,12 @@ def test_self_join_by_blocks_finds_all_pairs_without_a_broadcast(spark):
         df = search.self_join(p, cut.cut(p), 0.3, block=block)
         assert sorted((r["seq_a"], r["seq_b"], round(r["dist"], 9)) for r in df.collect()) == want and len(want) > 5
         assert "Broadcast" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_pairs_kept_box_by_box_are_those_of_both_bounds(spark):
+    p = files.fractal(spark, 30, 20, 70).cache()
+    q = workload.draw_queries(p, 4, 1, 8, 30).cache()
+    boxes, asked = cut.cut(p, max_points=8).cache(), cut.cut(q, max_points=8).cache()
+    for eps in (0.02, 0.1):
+        want = bounds.sequence_bounds(boxes, asked, eps=eps).where("qlen <= slen")
+        assert sorted(map(tuple, bounds.kept(boxes, asked, eps).collect())) == sorted((r["query_id"], r["seq_id"]) for r in want.collect())
