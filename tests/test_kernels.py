@@ -145,3 +145,20 @@ def test_haar_keeps_lengths():
 def test_fractal_stays_in_the_cube():
     x = K.fractal_trail(np.random.default_rng(1), 200, 3, 0.4, 0.5, False)
     assert x.shape == (200, 3) and x.min() >= 0 and x.max() <= 1
+
+
+def test_displaced_takes_each_middle_from_its_own_noise():
+    v = np.random.default_rng(3).random((13, 3))
+    want = np.zeros_like(v)
+    want[0], want[-1] = v[0], v[-1]
+
+    def halve(a, b, dev):
+        if b - a > 1:
+            mid = (a + b) // 2
+            want[mid] = np.clip((want[a] + want[b]) / 2 + dev * v[mid], 0, 1)
+            halve(a, mid, dev / 2)
+            halve(mid, b, dev / 2)
+
+    halve(0, 12, 0.4)
+    assert np.array_equal(K.displaced(v[0], v[-1], 13, 0.4, 0.5, v.__getitem__), want)
+    assert K.displaced(v[0], v[0], 1, 0.4, 0.5, v.__getitem__).tolist() == [v[0].tolist()]
