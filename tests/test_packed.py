@@ -206,3 +206,16 @@ def test_selection_at_full_size(spark, sf_dir):
     assert all(x[2] >= y[2] for x, y in zip(rates, rates[1:], strict=False))
     spans = experiments._interval_rows(files.fractal(spark, 60, 56, 120), "frac", (20, 40)).collect()
     assert len(spans) == 10 and all(r["recall_pooled"] > 0.9 for r in spans)
+
+
+@pytest.mark.parametrize("name", ["fractal_sample", "selection_synthetic", "intervals_synthetic"])
+def test_fractal_trails_come_from_the_events(spark, sf_dir, name):
+    """They were made up without reading a table; now they equal their SQL over it, halves of the last digit included."""
+    duckdb = pytest.importorskip("duckdb")
+    from trailsearch.plans import catalog
+
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{sf_dir}/events.parquet'")
+    got = catalog.QUERIES[name](spark, sf_dir)
+    want = con.sql(catalog.SQL[name])
+    assert sorted(tuple(r) for r in got.select(*want.columns).collect()) == sorted(want.fetchall())
