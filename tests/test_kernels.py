@@ -162,3 +162,20 @@ def test_displaced_takes_each_middle_from_its_own_noise():
     halve(0, 12, 0.4)
     assert np.array_equal(K.displaced(v[0], v[-1], 13, 0.4, 0.5, v.__getitem__), want)
     assert K.displaced(v[0], v[0], 1, 0.4, 0.5, v.__getitem__).tolist() == [v[0].tolist()]
+
+
+def test_sums_run_from_point_to_point():
+    """Means on a threshold fall to the side of a plain running sum (interpolated sums fell to the other)."""
+    from trailsearch.functions import batch as B
+
+    rng = np.random.default_rng(5)
+    for _ in range(20):
+        n, x = rng.integers(1, 20, 7), rng.random((7, 2))
+        b = B.Boxes(n, x, x, np.array([0, 7]), np.array([0]), np.array([n.sum()]), (np.array([0]), np.array([7])))
+        k, at = int(rng.integers(1, n.sum() + 1)), rng.random((1, 2))
+        gap = K.gaps(x, x, at[0], at[0])
+        f, c = np.concatenate(([0.0], np.cumsum(np.repeat(gap, n)))), np.concatenate(([0], np.cumsum(n)))
+        want = min((f[a + k] - f[a]) / k for a in {*c[:-1].tolist(), *(c[1:] - k).tolist()} if 0 <= a <= c[-1] - k)
+        assert K.least_norms(n, gap[None], np.array([k]))[0] == max(0.0, want)
+        assert B.least_norms(b, B.Query(np.array([k]), at, at), np.array([0]))[0] == max(0.0, want)
+        assert K.aligned_windows(n, gap, k)[1].min() == max(0.0, want)
