@@ -179,3 +179,22 @@ def test_sums_run_from_point_to_point():
         assert K.least_norms(n, gap[None], np.array([k]))[0] == max(0.0, want)
         assert B.least_norms(b, B.Query(np.array([k]), at, at), np.array([0]))[0] == max(0.0, want)
         assert K.aligned_windows(n, gap, k)[1].min() == max(0.0, want)
+
+
+def test_short_sequence_keeps_its_answer_where_the_sql_bound_loses_it():
+    """A query of 3 points on a sequence of 2: the SQL slides the query's boxes and passes the distance, the engine does not."""
+    duckdb = pytest.importorskip("duckdb")
+    from trailsearch.functions import batch as B
+    from trailsearch.operators.bounds import norms
+    from trailsearch.plans import oracle as o
+
+    q, s = np.array([[0.5, 0, 0], [1, 0, 0], [1, 0, 0]]), np.array([[0.0, 0, 0], [1, 0, 0]])
+    row = lambda i, k, start, n, x: f"('{i}', {k}, {start}, {n}, {x}::DOUBLE, {x}::DOUBLE, 0::DOUBLE, 0::DOUBLE, 0::DOUBLE, 0::DOUBLE)"
+    con, names = duckdb.connect(), "(seq_id, mbr_no, start, n, lo0, hi0, lo1, hi1, lo2, hi2)"
+    con.sql(f"CREATE TABLE qbox AS SELECT * FROM (VALUES {row('q', 1, 1, 1, 0.5)}, {row('q', 2, 2, 2, 1)}) AS t{names}")
+    con.sql(f"CREATE TABLE box AS SELECT * FROM (VALUES {row('s', 1, 1, 1, 0)}, {row('s', 2, 2, 1, 1)}) AS t{names}")
+    con.sql("CREATE TABLE box_p AS SELECT seq_id, start AS pos, mbr_no AS run FROM box")
+    by_sql = con.sql("WITH " + ", ".join([o.gaps(), o.stretches(), o.BOUNDS]) + " SELECT bn FROM bounds").fetchall()[0][0]
+    b = B.Boxes(np.array([1, 1]), s, s, np.array([0, 2]), np.array([0]), np.array([2]), (np.array([0]), np.array([2])))
+    exact = K.sliding_means(q, s).min()
+    assert norms(b, B.Query(np.array([1, 2]), q[:2], q[:2]), np.array([0]))[0] <= exact == 0.25 < by_sql
