@@ -36,3 +36,8 @@ def test_interval_measures_of_the_sql(spark, short_dir):
     assert got == want and want
     got, _ = both(spark, short_dir, "si_pruning", "scan <= total")
     assert set(got) == {"(True,)"}
+
+
+def test_interval_summary_of_the_sql(spark, short_dir):
+    got, want = both(spark, short_dir, "intervals_events", "view, eps, si_rate, pairs")
+    assert got == want and want
