@@ -24,7 +24,7 @@ def both(spark, sf_dir, name, columns="*"):
     return sorted(map(repr, got)), sorted(map(repr, want))
 
 
-@pytest.mark.parametrize("name", ["si_approx", "si_playback", "stored_search", "pruning_rate"])
+@pytest.mark.parametrize("name", ["si_approx", "si_playback", "stored_search", "pruning_rate", "pruning_rollup"])
 def test_rows_of_the_sql(spark, short_dir, name):
     got, want = both(spark, short_dir, name)
     assert got == want and want
