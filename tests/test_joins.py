@@ -4,7 +4,7 @@ import numpy as np
 from pyspark.sql import functions as F
 
 from trailsearch.functions import kernels as K
-from trailsearch.functions import scan
+from trailsearch.functions import means, scan
 from trailsearch.operators import bounds, cut, distance, joins
 from trailsearch.plans import catalog, index, search, workload
 from trailsearch.sources import files
@@ -71,3 +71,29 @@ def test_pairs_kept_box_by_box_are_those_of_both_bounds(spark):
     for eps in (0.02, 0.1):
         want = bounds.sequence_bounds(boxes, asked, eps=eps).where("qlen <= slen")
         assert sorted(map(tuple, bounds.kept(boxes, asked, eps).collect())) == sorted((r["query_id"], r["seq_id"]) for r in want.collect())
+
+
+def test_blocks_of_a_self_join_are_not_copied_for_each_of_their_partners(spark):
+    p = files.fractal(spark, 40, 10, 40).cache()
+    plan = search.self_join(p, cut.cut(p), 0.3, block=50)._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "sequence(0" not in plan  # a block is one value, read where it lies
+
+
+def test_stretches_that_may_be_near_hold_all_that_are(spark):
+    rng = np.random.default_rng(5)
+    seqs = sorted((np.clip(rng.random(3) + rng.normal(0, 0.04, (n, 3)).cumsum(0), 0, 1) for n in (1, 2, 3, 9, 9, 40, 41, 70, 130, 200)), key=len)
+    seqs[4][3, 1], seqs[7][5, 0] = np.nan, np.inf  # nothing is said about these
+    s = means.sums(np.concatenate(seqs), np.array([len(x) for x in seqs]))
+    answers = measured = 0
+    for i, q in enumerate(seqs):
+        for eps in (0.1, 0.4):
+            base, since = int(s.first[i]), i
+            near = means.near_sequences(s, i, s, since, eps)
+            seq, at = means.near_places(s, i, s, near, eps, means.halves(s, len(q), base), base)
+            hit, mean = means.least_means(s, i, s, at, eps)
+            got = {(int(seq[h]), int(at[h] - s.first[seq[h]])): m for h, m in zip(hit, mean, strict=True)}
+            every = [(j, o, m) for j in range(i, len(seqs)) for o, m in enumerate(K.sliding_means(q, seqs[j]))]
+            want = {(j, o): m for j, o, m in every if m <= eps}
+            assert got.keys() == want.keys() and all(abs(got[x] - want[x]) < 1e-12 for x in want)
+            answers, measured = answers + len(want), measured + len(at)
+    assert answers > 50 and measured < 20 * answers
