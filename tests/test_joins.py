@@ -4,8 +4,8 @@ import numpy as np
 from pyspark.sql import functions as F
 
 from trailsearch.functions import kernels as K
-from trailsearch.functions import means, scan
-from trailsearch.operators import bounds, cut, distance, joins
+from trailsearch.functions import batch, means, scan
+from trailsearch.operators import bounds, cut, distance, joins, packed
 from trailsearch.plans import catalog, index, search, workload
 from trailsearch.sources import files
 
@@ -97,3 +97,66 @@ def test_stretches_that_may_be_near_hold_all_that_are(spark):
             assert got.keys() == want.keys() and all(abs(got[x] - want[x]) < 1e-12 for x in want)
             answers, measured = answers + len(want), measured + len(at)
     assert answers > 50 and measured < 20 * answers
+
+
+def _word_like(rng, n: int) -> np.ndarray:
+    return rng.integers(0, 4, (n, 3)) / 4.0
+
+
+def test_many_queries_looked_up_together_keep_what_each_keeps():
+    rng = np.random.default_rng(7)
+
+    def boxes(seqs):
+        x, size = np.concatenate(seqs), np.array([len(s) for s in seqs])
+        first = np.concatenate(([0], np.cumsum(size)))
+        at = np.flatnonzero(K.greedy_cut(x, first, 0.3, 16))
+        ends = np.searchsorted(at, first)
+        return batch.Boxes(np.diff(np.append(at, len(x))), np.minimum.reduceat(x, at), np.maximum.reduceat(x, at), ends, np.zeros(len(size), np.int64), size, (ends[:-1], ends[1:]))
+
+    seqs = [_word_like(rng, n) for n in rng.integers(3, 60, 80)]
+    b, q = boxes(seqs), boxes([s[2:9] for s in seqs[:10] if len(s) > 9] + [_word_like(rng, 5), rng.random((6, 3))])
+    queries = [q.query(i) for i in range(q.size)]
+    for eps in (1e-9, 0.005, 0.2):
+        got = batch.kept_by_all(b, queries, eps)
+        for j, one in enumerate(queries):
+            assert np.flatnonzero(got[:, j]).tolist() == sorted(batch.kept(b, one, eps).tolist())
+        assert 0 < got.sum() < got.size
+
+
+def test_stretches_begin_only_where_a_point_of_the_query_has_one_near():
+    rng = np.random.default_rng(8)
+    x = _word_like(rng, 4000)
+    x[700:706], x[3990:3996] = x[100:106], x[100:106]
+    line = scan.Line(x)
+    for limit in (1e-9, 1e-3):
+        q = x[100:106] + limit / 10
+        starts = line.starts(q, limit)
+        every = np.arange(len(x) - len(q) + 1)
+        want = scan.least_means(q, x, every, limit)
+        got = scan.least_means(q, x, starts[starts <= every[-1]], limit)
+        good = lambda r: [(s, m) for s, m in zip(*r, strict=True) if m <= limit]
+        assert good(got) == good(want) and len(good(want)) >= 3 and len(starts) < 400
+    assert line.starts(x[100:106], 5.0) is None and line.starts(np.full((2, 3), np.nan), 1e-9) is None
+
+
+def test_packed_rows_are_cut_where_they_lie(spark):
+    p = files.fractal(spark, 12, 3, 260).cache()
+    for chunk, reach in ((1 << 16, 4096), (40, 6)):
+        rows = packed.pack_points(p, 1, 1 << 40)
+        got = packed.cut_rows(rows, cut.PAD, 8, reach=reach, chunk=chunk)
+        want = packed.pack_boxes(cut.cut(p, max_points=8, chunk=chunk), reach, chunk).select(*got.columns)
+        assert sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
+    plan = cut.cut(rows, max_points=8)._jdf.queryExecution().analyzed().toString()
+    assert plan.count("MapInArrow") == 2 and "Repartition" not in plan  # one of them makes the trails
+
+
+def test_pairs_kept_may_come_as_a_row_per_sequence(spark):
+    p = files.fractal(spark, 30, 20, 70).cache()
+    q = workload.draw_queries(p, 4, 1, 8, 30).cache()
+    rows, asked = packed.pack_boxes(cut.cut(p, max_points=8)).cache(), cut.held(q, max_points=8)
+    for eps in (0.005, 0.1):
+        lists = bounds.kept(rows, asked, eps, listed=True)
+        pairs = lists.select(F.explode("wanted").alias("query_id"), "seq_id")
+        assert sorted(map(tuple, pairs.collect())) == sorted(map(tuple, bounds.kept(rows, asked, eps).collect()))
+        some = distance.sequence_distance(p, q, 0.1, lists).collect()
+        assert sorted(some) == sorted(distance.sequence_distance(p, q, 0.1, pairs).collect()) and some
